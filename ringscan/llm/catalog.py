@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
-from . import decontaminate
+from . import decontaminate, neardup, quality, substrings, tokens
 
 QUERIES = {
+    "op1_substring_dedup": substrings.op1_substring_dedup,
+    "op2_token_shards": tokens.op2_token_shards,
     "op3_decontaminate": decontaminate.op3_decontaminate,
+    "op6_minmax_neardup": neardup.op6_minmax_neardup,
+    "op10_quality": quality.op10_quality,
 }
 
 ORACLES = {
+    "op1_substring_dedup": substrings.ORACLE,
     "op3_decontaminate": decontaminate.ORACLE,
+    "op6_minmax_neardup": neardup.ORACLE,
 }
