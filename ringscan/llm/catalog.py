@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from . import decontaminate, neardup, quality, substrings, tokens
+from . import decontaminate, licenses, neardup, packing, quality, substrings, tokens, wordpiece
 
 QUERIES = {
     "op1_substring_dedup": substrings.op1_substring_dedup,
     "op2_token_shards": tokens.op2_token_shards,
     "op3_decontaminate": decontaminate.op3_decontaminate,
+    "op4_packing": packing.op4_packing,
+    "op5_licenses": licenses.op5_licenses,
     "op6_minmax_neardup": neardup.op6_minmax_neardup,
+    "op7_token_counts": wordpiece.op7_token_counts,
     "op10_quality": quality.op10_quality,
 }
 

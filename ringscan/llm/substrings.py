@@ -44,6 +44,16 @@ def segments(words: K.Words) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
     return row[head], at[head], np.diff(np.append(head, len(at))), low[head]
 
 
+def anchored(words: K.Words, first: np.ndarray, n: np.ndarray, anchor: np.ndarray) -> np.ndarray:
+    """How often each segment's anchor occurs in it: more than once in periodic text."""
+    if not len(first):
+        return np.zeros(0, np.int64)
+    size = n + LENGTH - ANCHOR
+    heads = np.cumsum(size) - size
+    at = np.arange(int(size.sum())) - np.repeat(heads - first, size)
+    return np.add.reduceat((K.windows(words.hash, ANCHOR)[at] == np.repeat(anchor, size)).astype(np.int64), heads)
+
+
 def _located(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in K.slices(batches):
         words = K.Words(*K.flat(batch.column(1)))
@@ -52,7 +62,7 @@ def _located(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         edge = K.windows(words.hash, LENGTH)
         same = K.mix((edge[first] if len(first) else edge[:0]) + K.mix((edge[first + n - 1] if len(first) else edge[:0]) + n.astype(np.uint64))) + sums[first + n + LENGTH - 1] - sums[first]
         ids = batch.column(0).to_numpy(zero_copy_only=False)
-        yield pa.RecordBatch.from_arrays([pa.array(anchor.view(np.int64)), pa.array(same.view(np.int64)), pa.array(ids[row].astype(np.int64)), pa.array(first - words.first[row], pa.int64()), pa.array(n, pa.int64())], names=["h", "s", "doc_id", "at", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array(anchor.view(np.int64)), pa.array(same.view(np.int64)), pa.array(ids[row].astype(np.int64)), pa.array(first - words.first[row], pa.int64()), pa.array(n, pa.int64()), pa.array(anchored(words, first, n, anchor), pa.int64())], names=["h", "s", "doc_id", "at", "n", "m"])
 
 
 def _payload(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -104,8 +114,8 @@ def _searched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def repeated(docs: DataFrame) -> DataFrame:
     """(doc_id, hits): the word indexes at which a repeated window of the document starts."""
     text = keyed(docs)
-    found = written(text.mapInArrow(_located, "h long, s long, doc_id long, at long, n long"), "segments")
-    twice = found.groupBy("h").agg(F.count("*").alias("k")).where("k > 1").select("h")
+    found = written(text.mapInArrow(_located, "h long, s long, doc_id long, at long, n long, m long"), "segments")
+    twice = found.groupBy("h").agg(F.sum("m").alias("k")).where("k > 1").select("h")
     alive = written(found.join(twice, "h", "left_semi"), "alive")
     entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "at", "n")).alias("r"))
     asked = entry.groupBy("r.doc_id").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
