@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ringscan.llm import common, decontaminate
+from ringscan.llm import common, decontaminate, neardup, packing, substrings, toxicity
 
 STAGES = [
+    ("toxicity", toxicity.stage),
+    ("near_dedup", neardup.stage),
+    ("substring_dedup", substrings.stage),
     ("decontaminate", decontaminate.stage),
+    ("packing", packing.stage),
 ]
 
 ORACLE_SQL = None

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, licenses, neardup, packing, quality, substrings, tokens, wordpiece
+from . import decontaminate, licenses, neardup, packing, pages, quality, substrings, tokens, toxicity, wordpiece
 
 QUERIES = {
     "op1_substring_dedup": substrings.op1_substring_dedup,
@@ -12,6 +12,8 @@ QUERIES = {
     "op5_licenses": licenses.op5_licenses,
     "op6_minmax_neardup": neardup.op6_minmax_neardup,
     "op7_token_counts": wordpiece.op7_token_counts,
+    "op8_toxicity": toxicity.op8_toxicity,
+    "op9_page_text": pages.op9_page_text,
     "op10_quality": quality.op10_quality,
 }
 

@@ -39,8 +39,9 @@ def scan(docs: DataFrame, known: dict[str, str] = TEMPLATES) -> DataFrame:
     """(doc_id, licenses, n_windows): the licences of each document with a verified window, sorted."""
     spark = docs.sparkSession
     lines = keyed(docs).select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
-    # a line without any template's rarest stem cannot hold four fifths of its shingles: skipped before windows are cut
-    words = lines.where(F.col("line").rlike("(?i)licen[sc]e")).selectExpr("doc_id", "filter(split(lower(line), '[^a-z0-9.]+'), x -> x <> '') AS w").where("size(w) > 0")
+    # a line that shares no shingle with any template cannot contain one: it is left out before windows are cut
+    some = F.broadcast(templates(spark, known).agg(F.flatten(F.collect_list("ts")).alias("every")))
+    words = lines.selectExpr("doc_id", "filter(split(lower(line), '[^a-z0-9.]+'), x -> x <> '') AS w").where("size(w) > 0").join(some, F.lit(True), "inner").where(f"arrays_overlap({_shingles('w')}, every)").select("doc_id", "w")
     cut = words.selectExpr("doc_id", f"explode(transform(sequence(0, greatest(0, (size(w) - 1) div {STEP})), i -> slice(w, i * {STEP} + 1, {WINDOW}))) AS w")
     hashed = cut.selectExpr("doc_id", f"array_distinct({_shingles('w')}) AS s")
     bands = lambda col: f"flatten(transform(sequence(1, {BANDS}), b -> transform(slice(array_sort(transform({col}, h -> xxhash64(h, b))), 1, 4), m -> xxhash64(m, b))))"
