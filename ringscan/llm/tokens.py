@@ -86,7 +86,7 @@ class ShardWriter:
 
     def close(self) -> None:
         self.flush()
-        ends = [a for _, a in self.index[1:]] + [self.at]
+        ends = [*[a for _, a in self.index[1:]], self.at][: len(self.index)]
         where = self.at
         self.out.write(b"".join(k + struct.pack("<qI", a, e - a) for (k, a), e in zip(self.index, ends, strict=True)))
         bits = max(64, len(self.keys) * BLOOM_BITS // 8 * 8 + 8)
