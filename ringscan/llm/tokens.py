@@ -1,6 +1,6 @@
 """Token ids of a public byte-level BPE, and sorted-string-table shards of token ids.
 
-Token ids: a slice's distinct texts only are encoded.  A shard is one file: blocks of documents
+Token ids: texts are cut into units at white space, and a task's distinct units only are encoded.  A shard is one file: blocks of documents
 in ascending key order, a sparse block index, a Bloom filter and a footer.  In a block every key
 is stored as the count of its leading bytes shared with the key before it and the rest (keys are
 8 big-endian bytes), with the number of ids and the ids as little-endian 2-byte integers.
@@ -17,6 +17,9 @@ refused (this format is for vocabularies of at most 65,536 ids).
 from __future__ import annotations
 
 import functools
+import itertools
+import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -37,6 +40,7 @@ FOOTER, MAGIC, BLOCK_BYTES, BLOOM_BITS = struct.Struct("<qqqqqq8s"), b"SSTOKEN1"
 
 @functools.lru_cache(maxsize=2)
 def tokenizer(name: str = VOCABULARY):
+    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are parallel already
     from ringscan import _tokenizer_assets
     from tokenizers import Tokenizer
 
@@ -45,11 +49,63 @@ def tokenizer(name: str = VOCABULARY):
     return own
 
 
+#: White space as the pre-tokenizer's pattern has it (fixed values).
+_WHITE = "\t-\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
+#: A unit: a run of white space and the run of other characters after it, cut again between a letter and
+#: a full stop or the like.  The pattern of a byte-level BPE never joins characters across a unit's end,
+#: so the ids of units, one after the other, are the ids of the text.
+_UNIT = re.compile(f"[{_WHITE}]*[^{_WHITE}.,;:!?]*[A-Za-z\xdf-\xf6\xf8-\xff](?![^{_WHITE}.,;:!?])|[{_WHITE}]*[^{_WHITE}]+|[{_WHITE}]+")
+#: Units that a task keeps with their ids before it starts anew.
+KEPT_UNITS = 1 << 19
+
+
+class _Units(dict):
+    """Places of units in the table of ids; new ones are noted."""
+
+    def __missing__(self, unit: str) -> int:
+        self[unit] = place = len(self)
+        return place
+
+
+class Encoder:
+    """Encodes texts of a byte-level BPE by their distinct units."""
+
+    def __init__(self, name: str):
+        self.own = tokenizer(name)
+        self._clear()
+
+    def _clear(self) -> None:
+        self.place, self.known = _Units(), 0
+        self.ids, self.first = np.zeros(0, np.uint32), np.zeros(1, np.int64)
+
+    def _learn(self) -> None:
+        new = list(itertools.islice(self.place, self.known, None))
+        got = [x.ids for x in self.own.encode_batch_fast(new, add_special_tokens=False)]
+        self.ids = np.concatenate([self.ids, np.fromiter(itertools.chain.from_iterable(got), np.uint32)])
+        self.first = np.concatenate([self.first, self.first[-1] + np.cumsum(np.fromiter(map(len, got), np.int64, len(got)), dtype=np.int64)])
+        self.known = len(self.place)
+
+    def __call__(self, texts: list[str]) -> list[np.ndarray]:
+        at = [np.fromiter(map(self.place.__getitem__, _UNIT.findall(t)), np.int64) for t in texts]
+        if len(self.place) > self.known:
+            self._learn()
+        out = []
+        for a in at:
+            first, n = self.first[a], self.first[a + 1] - self.first[a]
+            out.append(self.ids[np.arange(int(n.sum())) + np.repeat(first - np.cumsum(n) + n, n)])
+        if self.known > KEPT_UNITS or len(self.ids) > 4 * KEPT_UNITS:
+            self._clear()
+        return out
+
+
+@functools.lru_cache(maxsize=2)
+def encoder(name: str = VOCABULARY) -> Encoder:
+    return Encoder(name)
+
+
 def encoded(texts: list[str], name: str = VOCABULARY) -> list[np.ndarray]:
-    """Ids of each text; equal texts are encoded once."""
-    place = {t: i for i, t in enumerate(dict.fromkeys(texts))}
-    ids = [np.array(x.ids, np.uint32) for x in tokenizer(name).encode_batch_fast(list(place), add_special_tokens=False)]
-    return [ids[place[t]] for t in texts]
+    """Ids of each text."""
+    return encoder(name)(texts)
 
 
 def _key(doc_id: int) -> bytes:
