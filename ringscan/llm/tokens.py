@@ -56,7 +56,7 @@ _WHITE = "\t-\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3
 #: so the ids of units, one after the other, are the ids of the text.
 _UNIT = re.compile(f"[{_WHITE}]*[^{_WHITE}.,;:!?]*[A-Za-z\xdf-\xf6\xf8-\xff](?![^{_WHITE}.,;:!?])|[{_WHITE}]*[^{_WHITE}]+|[{_WHITE}]+")
 #: Units that a task keeps with their ids before it starts anew.
-KEPT_UNITS = 1 << 19
+KEPT_UNITS = 1 << 20
 
 
 class _Units(dict):
