@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keyed, table
+from .common import keyed, table, written
 
 #: (name, vote) in terms of the measures; null abstains.
 RULES = (
@@ -71,7 +71,7 @@ def accuracies(votes: DataFrame) -> DataFrame:
 
 def judged(docs: DataFrame) -> DataFrame:
     """Measures, base_failed, p_good and the verdict of each document."""
-    votes = voted(measured(docs))
+    votes = voted(written(measured(docs), "measures"))  # read twice, measured once
     model = F.broadcast(accuracies(votes))  # one row
     odds = f"aggregate(sequence(1, {len(RULES)}), ln(prior / (1D - prior)), (q, j) -> q + CASE WHEN votes[j - 1] IS NULL THEN 0D WHEN votes[j - 1] = 1 THEN ln(acc[j - 1] / (1D - acc[j - 1])) ELSE -ln(acc[j - 1] / (1D - acc[j - 1])) END)"
     failed = "n_words < 20 OR 100 * n_repeat_words > 30 * n_words"
