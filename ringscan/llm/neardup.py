@@ -4,9 +4,10 @@ Under each of ``PERMUTATIONS`` permutations both the smallest and the largest sh
 kept, so half as many evaluations give a signature of twice as many values.  Bands take the
 minima (or the maxima) of four permutations: 32 bands of four values find a pair of similarity
 0.75 with probability 1 - (1 - 0.75**4)**32, which is over 0.99999.  Equal shingle sets are one
-class from the start.  In each band's bucket the members are first verified against the bucket's
-smallest class, one partner a member; what this leaves in other components than the bucket's own
-is then verified against the whole bucket.  Links are confirmed on full shingle sets.
+class from the start.  In each band's bucket the members are verified against pivots, the
+likeliest centres of their groups, one partner a member and round; the classes of buckets that
+still hold several components (texts with a common passage, mostly) are then verified where
+they share one of their rarest shingles.  Links are confirmed on full shingle sets.
 
 Defined results: null texts and texts without words have an empty set and no link; fewer than
 five words are one shingle; repeated rows are in one class; an empty table gives no rows.
@@ -27,6 +28,8 @@ from . import kernels as K
 from .common import keyed, table, written
 
 SHINGLE, PERMUTATIONS, ROWS = 5, 64, 4
+#: Rounds in which one pivot of each bucket meets the bucket, before what is left is met by its rarest shingles.
+ROUNDS = 2
 _MULT = (K.mix(np.arange(1, PERMUTATIONS + 1, dtype=np.uint64)) | np.uint64(1)).tolist()
 
 
@@ -82,6 +85,35 @@ def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(a, "u1").join(b, "u2").withColumn("i", common).where("100 * i >= 75 * (size(sa) + size(sb) - i)").select("u1", "u2")
 
 
+def _labelled(rows: DataFrame, links: DataFrame) -> DataFrame:
+    own = star.run(links)
+    return rows.join(own, rows.cls == own.user, "left").select("band", "key", "cls", "n", "central", F.coalesce("comp", "cls").alias("comp"))
+
+
+def _mixed(here: DataFrame, *key: str) -> DataFrame:
+    """The rows of buckets that hold several components, with the bucket's commonest one as ``main``."""
+    sizes = here.groupBy(*key, "comp").agg(F.count("*").alias("c"))
+    main = sizes.groupBy(*key).agg(F.max_by("comp", F.struct("c", -F.col("comp"))).alias("main"), F.count("*").alias("k")).where("k > 1").select(*key, "main")
+    return here.join(main, [*key])
+
+
+def _prefix_pairs(rest: DataFrame, sets: DataFrame) -> DataFrame:
+    """Pairs of classes of different components that share one of their rarest shingles.
+
+    Of n shingles a link shares 75 % at least, so it shares one of the n - ceil(0.75 n) + 1 rarest of
+    either side: no link is lost.  A passage common to many texts is never among the rarest.
+    """
+    every = sets.join(rest.select("cls"), "cls", "left_semi").select("cls", F.explode("s").alias("sh"))
+    often = every.groupBy("sh").agg(F.count("*").alias("c")).where("c > 1")
+    own = every.join(often, "sh").groupBy("cls").agg(F.sort_array(F.collect_list(F.struct("c", "sh"))).alias("l"))
+    # shingles of no other class come first in the order, and need no row
+    room = "greatest(0, CAST(n - (3 * n + 3) div 4 + 1 - (n - size(l)) AS INT))"
+    rare = written(rest.join(own, "cls").selectExpr("cls", "n", "comp", f"explode(slice(l, 1, {room})) AS e").selectExpr("e.sh AS sh", "cls", "n", "comp"), "prefix")
+    mixed = _mixed(rare, "sh")
+    stray = mixed.where("comp <> main").selectExpr("sh", "cls AS x", "n AS nx", "comp AS cx")
+    return stray.join(mixed, "sh").where("cx <> comp AND 100 * least(n, nx) >= 75 * greatest(n, nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
+
+
 def components(docs: DataFrame) -> DataFrame:
     """One row per document: its set's size and the smallest document reachable over links."""
     signed = written(keyed(docs).mapInArrow(_signed, "doc_id long, n_shingles long, s1 long, s2 long, bands array<long>"), "signed")
@@ -89,24 +121,29 @@ def components(docs: DataFrame) -> DataFrame:
     member = signed.join(classes, ["s1", "s2", "n_shingles"], "left").select("doc_id", "n_shingles", F.coalesce("cls", "doc_id").alias("cls"))
     rep = signed.join(classes.select("cls"), signed.doc_id == F.col("cls"), "left_semi").dropDuplicates(["doc_id"])
     banded = rep.selectExpr("doc_id AS cls", "n_shingles AS n", "posexplode(bands) AS (band, key)")
-    shared = banded.groupBy("band", "key").agg(F.count("*").alias("c"), F.min("cls").alias("pivot")).where("c > 1")
-    rows = written(banded.join(shared.select("band", "key", "pivot"), ["band", "key"]), "buckets")
-    # the partner that shares most buckets is the likeliest link
-    tally = rows.where("cls <> pivot").groupBy("cls", "pivot").agg(F.count("*").alias("c"))
-    first = tally.groupBy("cls").agg(F.max_by("pivot", F.struct("c", -F.col("pivot"))).alias("pivot")).selectExpr("pivot AS u1", "cls AS u2")
-    wanted = rows.select("cls").distinct()
-    text = keyed(docs).join(wanted.select(F.col("cls").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    shared = banded.groupBy("band", "key").agg(F.count("*").alias("c")).where("c > 1")
+    rows = written(banded.join(shared, ["band", "key"]), "buckets")
+    # the class with the largest buckets is the likeliest centre of its group, and every bucket's first pivot
+    central = rows.groupBy("cls").agg(F.sum("c").alias("central"))
+    text = keyed(docs).join(central.select(F.col("cls").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
     sets = written(text.mapInArrow(_sets, "cls long, s array<long>"), "sets")
-    linked = written(_links(first, sets), "links")
-    own = star.run(linked)
-    here = rows.join(own, rows.cls == own.user, "left").select("band", "key", "cls", "n", F.coalesce("comp", "cls").alias("comp"))
-    # what is not in the bucket's commonest component meets all the bucket
-    sizes = here.groupBy("band", "key", "comp").agg(F.count("*").alias("c"))
-    main = sizes.groupBy("band", "key").agg(F.max_by("comp", F.struct("c", -F.col("comp"))).alias("main"), F.count("*").alias("k")).where("k > 1").select("band", "key", "main")
-    mixed = here.join(main, ["band", "key"])
-    stray = mixed.where("comp <> main").selectExpr("band", "key", "cls AS x", "n AS nx", "comp AS cx")
-    pairs = stray.join(mixed.drop("main"), ["band", "key"]).where("cx <> comp AND 100 * least(n, nx) >= 75 * greatest(n, nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
-    last = star.run(linked.union(_links(pairs, sets)))
+    rows = written(rows.drop("c").join(central, "cls"), "ranked")
+    rank = F.struct("central", -F.col("cls"))
+    pivots = rows.groupBy("band", "key").agg(F.max_by("cls", rank).alias("pivot"))
+    tally = rows.join(pivots, ["band", "key"]).where("cls <> pivot").groupBy("cls", "pivot").agg(F.count("*").alias("c"), F.max("central").alias("central"))
+    first = tally.groupBy("cls").agg(F.max_by("pivot", F.struct("c", -F.col("pivot"))).alias("pivot")).selectExpr("pivot AS u1", "cls AS u2")
+    links = written(_links(first, sets), "links")
+    for _ in range(ROUNDS):
+        # one pivot of the rarer components meets its whole bucket, and is settled there
+        rows = written(_mixed(_labelled(rows, links), "band", "key"), "mixed")
+        pivots = rows.groupBy("band", "key").agg(F.max_by(F.struct("cls", "n", "comp"), F.struct(F.col("comp") != F.col("main"), "central", -F.col("cls"))).alias("p"))
+        met = rows.join(pivots, ["band", "key"])
+        pairs = met.where("comp <> p.comp AND 100 * least(n, p.n) >= 75 * greatest(n, p.n)").selectExpr("least(p.cls, cls) AS u1", "greatest(p.cls, cls) AS u2").distinct()
+        rows = met.where("cls <> p.cls").select("band", "key", "cls", "n", "central")
+        links = written(links.union(_links(pairs, sets)), "links")
+    rest = written(_mixed(_labelled(rows, links), "band", "key").select("cls", "n", "comp").distinct(), "rest")
+    links = written(links.union(_links(_prefix_pairs(rest, sets), sets)), "links")
+    last = star.run(links)
     return member.join(last, member.cls == last.user, "left").select("doc_id", "n_shingles", F.coalesce("comp", "cls").alias("component_id"))
 
 
