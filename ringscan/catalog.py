@@ -5,14 +5,14 @@ from __future__ import annotations
 from ringscan import sources as src
 from ringscan.components import star
 from ringscan.detect import rings
-from ringscan.graph import keyed, prefilter, pruned, selective, stats
+from ringscan.graph import bucketed, keyed, prefilter, pruned, selective, stats
 from ringscan.measure import comm
 from ringscan.signup import ewma
-from ringscan.simulate import planted
+from ringscan.simulate import planted, strategies
 from ringscan.validate import checks
 
 LOGS = {"events": src.events_log, "lineitem": src.lineitem_log, "planted": planted.logins}
-BUILDERS = {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build}
+BUILDERS = {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build, "bucketed": bucketed.build}
 #: The tree keeps components of more members than this (the full-size value is 100).
 M = 50
 
@@ -60,6 +60,8 @@ QUERIES = {
     **{f"edges_{b}_{log}": _edges(log, b) for b in BUILDERS for log in LOGS},
     **{f"weight_distribution_{log}": (lambda f: lambda s, d: stats.weight_distribution(keyed.build(f(s, d), 1)))(f) for log, f in LOGS.items()},
     **{f"pairs_generated_{log}": (lambda f: lambda s, d: stats.pairs_generated(f(s, d)))(f) for log, f in LOGS.items()},
+    "strategy_random_logins": lambda s, d: strategies.random_assignment(s),
+    "strategy_random_degrees": lambda s, d: strategies.mean_degrees(strategies.random_assignment(s)),
     "edges_ip_weight": lambda s, d: pruned.build(src.events_log(s, d), weight="ip"),
     "edges_ipday_weight": lambda s, d: keyed.build(src.events_log(s, d), weight="ipday"),
     "degrees_events": lambda s, d: stats.degrees(_edges("events")(s, d)),
@@ -119,7 +121,14 @@ we AS (SELECT al.ip, al.day AS start, coalesce(min(z.day) FILTER (WHERE z.y <= b
 w AS (SELECT ip, start, until, CAST(until - start AS BIGINT) AS days FROM (SELECT *, max(until) OVER (PARTITION BY ip ORDER BY start ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS p FROM we) WHERE p IS NULL OR start >= p)"""
 _ROUNDED = "CAST(round({}, 6) AS DOUBLE)"
 
+_DRAWN_SQL = """SELECT u AS "user", CAST('0x' || substr(md5(u || '|' || day), 1, 8) AS BIGINT) % 500 AS ip, day FROM (SELECT unnest(range(0, 10000)) AS u), (SELECT unnest(range(1, 11)) AS day)"""
+
 ORACLES = {
+    "strategy_random_logins": f"SELECT *, ip AS asn FROM ({_DRAWN_SQL})",
+    "strategy_random_degrees": f"""WITH x AS (SELECT DISTINCT "user" AS u, ip FROM ({_DRAWN_SQL})),
+e AS (SELECT count(*) AS w FROM x a JOIN x b ON a.ip = b.ip AND a.u < b.u GROUP BY a.u, b.u)
+SELECT t, count(*) FILTER (WHERE w >= t) AS n_edges, round(2.0 * count(*) FILTER (WHERE w >= t) / 10000, 4) AS mean_degree, 2 * count(*) FILTER (WHERE w >= t) > 10000 AS above_critical
+FROM e, (SELECT unnest(range(1, 5)) AS t) GROUP BY t""",
     **{f"edges_{b}_{log}": f"{_with(log)} SELECT * FROM e WHERE w >= 2" for b in BUILDERS for log in LOGS},
     **{f"weight_distribution_{log}": f"{_with(log)} SELECT w, count(*) AS n_edges FROM e GROUP BY w" for log in LOGS},
     **{f"pairs_generated_{log}": f"WITH {_DRAW}, l AS ({_LOG_SQL[log]}) SELECT count(*) AS n_keys, CAST(sum(c) AS BIGINT) AS n_records, max(c) AS hottest, CAST(sum(c * (c - 1) // 2) AS BIGINT) AS n_pairs FROM (SELECT count(DISTINCT u) AS c FROM l GROUP BY ip, day)" for log in LOGS},

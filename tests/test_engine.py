@@ -42,3 +42,16 @@ def test_worked_tree_gives_a_d_e():
 def test_forecast_by_hand(spark):
     s = spark.sql("SELECT 1L AS ip, date_add(DATE'2024-01-01', CAST(id AS INT)) AS day, element_at(array(2L, 4L, 0L, 20L), CAST(id AS INT) + 1) AS y FROM range(4)")
     assert [(r.y, r.s, r.r) for r in ewma.forecast(s).orderBy("day").collect()] == [(4, 2.0, 2.0), (0, 3.0, 0.0), (20, 1.5, 20 / 1.5)]
+
+
+def test_bucket_filter_loses_no_edge(spark):
+    from ringscan.graph import bucketed, keyed
+
+    rows = [(u, ip, d, ip % 5) for u in range(12) for ip in range(8) for d in range(2) if (u * ip + d) % 3 != 1]
+    logins = spark.createDataFrame([*rows, *rows[:9], (None, 1, 1, 1)], "user long, ip long, day long, asn long")
+    for weight in ("as", "ip", "ipday"):
+        want = sorted(map(tuple, keyed.build(logins, 2, weight).collect()))
+        # few buckets let more pairs through, never fewer edges
+        assert all(sorted(map(tuple, bucketed.build(logins, 2, weight, b).collect())) == want for b in (1, 16, 1 << 20))
+        assert want
+    assert bucketed.build(logins.limit(0)).count() == 0
