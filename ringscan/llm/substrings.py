@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import keyed, table, written
+from .common import dropped, keyed, table, written
 from .fmindex import FMIndex
 
 LENGTH, ANCHOR = 35, 12
@@ -117,6 +117,7 @@ def repeated(docs: DataFrame) -> DataFrame:
     found = written(text.mapInArrow(_located, "h long, s long, doc_id long, at long, n long, m long"), "segments")
     twice = found.groupBy("h").agg(F.sum("m").alias("k")).where("k > 1").select("h")
     alive = written(found.join(twice, "h", "left_semi"), "alive")
+    dropped(found)
     entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "at", "n")).alias("r"))
     asked = entry.groupBy("r.doc_id").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
     payload = text.join(asked, "doc_id").select("doc_id", "text", "own").mapInArrow(_payload, "h long, s long, c long, w binary").dropDuplicates(["h", "s"])
