@@ -126,8 +126,10 @@ def fitted(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS):
                     own = set(terms(text or ""))
                     seen[v].update(own)
                     seen[v].update({w[:k] + "*" for w in own for k in STEMS if len(w) >= k})
-        every = [t for t in seen[0] | seen[1] if seen[0][t] <= 3 * seen[1][t]]
-        yield pa.RecordBatch.from_arrays([pa.array(every, pa.string()), pa.array([seen[0][t] for t in every], pa.int64()), pa.array([seen[1][t] for t in every], pa.int64())], names=["term", "neg", "pos"])
+        every = list(seen[0] | seen[1])  # a part's counts say nothing of the sums: no term is left out here
+        for i in range(0, len(every), 50_000):
+            some = every[i : i + 50_000]
+            yield pa.RecordBatch.from_arrays([pa.array(some, pa.string()), pa.array([seen[0][t] for t in some], pa.int64()), pa.array([seen[1][t] for t in some], pa.int64())], names=["term", "neg", "pos"])
 
     found = sample.repartition(8).mapInArrow(count, "term string, neg long, pos long").groupBy("term").agg(F.sum("neg").alias("neg"), F.sum("pos").alias("pos"))
     best = found.where("pos >= 5 AND pos > 3 * neg").withColumn("w", F.expr("ln((pos + 0.5) / (neg + 0.5))")).orderBy(F.desc(F.expr("w * pos")), "term").limit(LEXICON).collect()
