@@ -35,6 +35,16 @@ def terms(text: str) -> list[str]:
     return _WORD.findall(text.lower())
 
 
+def close(hits: list[int], others: list[int], reach: int = 5) -> int:
+    """How many of the sorted positions ``hits`` have one of the sorted positions ``others`` within reach."""
+    if not others:
+        return 0
+    at, to = np.array(hits), np.array(others)
+    after = np.searchsorted(to, at)
+    left, right = to[np.maximum(after - 1, 0)], to[np.minimum(after, len(to) - 1)]
+    return int(np.sum(np.minimum(abs(at - left), abs(at - right)) <= reach))
+
+
 def features(text: str, lexicon: dict[str, float]) -> list[float]:
     words = terms(text)
     n, hits, weight, top = max(1, len(words)), [], 0.0, 0.0
@@ -45,8 +55,7 @@ def features(text: str, lexicon: dict[str, float]) -> list[float]:
             hits.append(i)
             weight += v
             top = max(top, v)
-    you = [i for i, w in enumerate(words) if w in SECOND] if hits else []
-    near = sum(any(abs(i - j) <= 5 for j in you) for i in hits[:200]) if you else 0
+    near = close(hits, [i for i, w in enumerate(words) if w in SECOND]) if hits else 0
     size = max(1, len(text))
     upper = sum(map(str.isupper, text)) / size
     return [len(hits), len(hits) / n, weight, weight / n, top, near, near / n, len(set(words[i] for i in hits)), upper, text.count("!") / size, text.count("?") / size, sum(map(text.count, "#*$%&@")) / size, len(_ODD.findall(text)) / n, np.log1p(len(words))]
