@@ -1,7 +1,9 @@
-"""Connected components by contraction on an edge table: neighbours' minimum, then pointer jumping.
+"""Connected components by contraction on an edge table: hooking to smaller labels, then pointer jumping.
 
-Each round every vertex takes the smallest label among itself and its neighbours, and labels are
-then followed one step (label of the label), so paths shorten by more than half a round.  Rounds
+Each round every vertex takes the smallest label among itself and its neighbours, and hands it to
+the vertex that its label names, so that a whole class moves when one member meets a smaller one.
+Labels are then followed one step (label of the label).  Labels only fall, and when none does both
+ends of every edge have the same, so rounds go on until then, without a limit.  Rounds
 are cut off from their lineage by reliable checkpoints in the shared folder; the driver sees one
 boolean a round.
 """
@@ -19,17 +21,18 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
-def run(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def run(edges: DataFrame) -> DataFrame:
     """(user, comp) for the ends of the edges (u1, u2)."""
     both = checkpointed(edges.selectExpr("u1 AS a", "u2 AS b").union(edges.selectExpr("u2 AS a", "u1 AS b")).distinct())
     labels = checkpointed(both.groupBy("a").agg(F.min("b").alias("m")).selectExpr("a AS user", "least(a, m) AS comp"))
-    for _ in range(max_rounds):
+    while True:
         near = both.join(labels, both.b == labels.user).groupBy("a").agg(F.min("comp").alias("n"))
-        step = labels.join(near, labels.user == near.a, "left").selectExpr("user", "comp AS was", "least(comp, n) AS comp")
+        step = labels.join(near, labels.user == near.a, "left").selectExpr("user", "comp AS was", "n")
+        hook = step.groupBy("was").agg(F.min("n").alias("h")).withColumnRenamed("was", "hooked")
+        step = step.join(hook, step.user == hook.hooked, "left").selectExpr("user", "was", "least(was, n, h) AS comp")
         parent = labels.selectExpr("user AS p", "comp AS up")
         nxt = checkpointed(step.join(parent, step.comp == parent.p, "left").selectExpr("user", "was", "least(comp, up) AS comp"))
         changed = nxt.where("was <> comp").limit(1).count()
         labels = nxt.select("user", "comp")
         if not changed:
             return labels
-    raise RuntimeError(f"components not stable after {max_rounds} rounds")
