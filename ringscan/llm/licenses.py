@@ -1,52 +1,107 @@
 """License scans in SQL functions only.
 
-A text's lines are cut into overlapping windows of words.  A window's min-hash bands retrieve
-templates; with single-row bands over every shingle minimum of ``BANDS`` permutations a window that
-holds a template's words meets it with high probability; exact shingle containment verifies it.
+A text's words are cut into overlapping windows, wherever its lines end.  Notices are sorted by
+length into classes (powers of two); a class of ``c`` words has windows of ``2 * c`` words in steps
+of ``c``, so that any passage of a notice's length lies whole in one.  Windows meet notices by every
+shingle that they share, so none is lost before exact shingle containment verifies it.
+Where two notices share ``CONTAINED`` of their shingles (versions of one header), a window must also
+hold a shingle that tells the one from the other.
 
 Defined results: null and empty texts have no licence; repeated rows are judged alike; an empty
-table gives no rows; a window is never longer than ``WINDOW`` words, so long lines cost in proportion.
+table gives no rows; a notice needs two words; comment marks and punctuation between words don't count.
 """
 
 from __future__ import annotations
 
+import re
+from collections.abc import Iterable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import keyed, table
 
-#: Short licence notices in use.
+#: Licence notices, grants, file headers and tags in use.
 TEMPLATES = {
-    "apache-2.0": "Licensed under the Apache License, Version 2.0.",
-    "mit": "Released under the MIT License.",
-    "gpl-3.0": "This work is licensed under the GNU General Public License, version 3.",
-    "cc-by-nc-4.0": "Licensed under CC BY-NC 4.0.",
+    "apache-2.0": (
+        "Licensed under the Apache License, Version 2.0.",
+        'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at',
+        "SPDX-License-Identifier: Apache-2.0",
+    ),
+    "mit": (
+        "Released under the MIT License.",
+        "Licensed under the MIT License.",
+        'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:',
+        "SPDX-License-Identifier: MIT",
+    ),
+    "isc": (
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+        "SPDX-License-Identifier: ISC",
+    ),
+    "bsd": (
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
+        "SPDX-License-Identifier: BSD-2-Clause",
+        "SPDX-License-Identifier: BSD-3-Clause",
+    ),
+    "gpl-2.0": (
+        "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
+        "SPDX-License-Identifier: GPL-2.0",
+    ),
+    "gpl-3.0": (
+        "This work is licensed under the GNU General Public License, version 3.",
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "SPDX-License-Identifier: GPL-3.0",
+    ),
+    "lgpl-2.1": (
+        "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
+        "SPDX-License-Identifier: LGPL-2.1",
+    ),
+    "agpl-3.0": (
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "SPDX-License-Identifier: AGPL-3.0",
+    ),
+    "mpl-2.0": (
+        "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at",
+        "SPDX-License-Identifier: MPL-2.0",
+    ),
+    "cc-by-4.0": ("Licensed under CC BY 4.0.", "This work is licensed under a Creative Commons Attribution 4.0 International License.", "SPDX-License-Identifier: CC-BY-4.0"),
+    "cc-by-sa-4.0": ("Licensed under CC BY-SA 4.0.", "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.", "SPDX-License-Identifier: CC-BY-SA-4.0"),
+    "cc-by-nc-sa-4.0": ("Licensed under CC BY-NC-SA 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial-ShareAlike 4.0 International License.", "SPDX-License-Identifier: CC-BY-NC-SA-4.0"),
+    "cc-by-nc-nd-4.0": ("Licensed under CC BY-NC-ND 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial-NoDerivatives 4.0 International License.", "SPDX-License-Identifier: CC-BY-NC-ND-4.0"),
+    "cc-by-nd-4.0": ("Licensed under CC BY-ND 4.0.", "This work is licensed under a Creative Commons Attribution-NoDerivatives 4.0 International License.", "SPDX-License-Identifier: CC-BY-ND-4.0"),
+    "cc-by-nc-4.0": ("Licensed under CC BY-NC 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.", "SPDX-License-Identifier: CC-BY-NC-4.0"),
 }
-#: A window holds the longest template; steps of half a window let any template lie whole in one.
-WINDOW, STEP, SHINGLE, BANDS, CONTAINED = 24, 12, 2, 8, 0.8
-
-
-def _shingles(words: str) -> str:
-    return f"CASE WHEN size({words}) < {SHINGLE} THEN transform({words}, x -> xxhash64(x)) ELSE transform(sequence(1, size({words}) - {SHINGLE - 1}), i -> xxhash64(array_join(slice({words}, i, {SHINGLE}), ' '))) END"
+CONTAINED = 0.8
+#: What parts words: all but letters, digits and full stops inside a word.
+_BETWEEN = r"(?:[^a-z0-9.]|[.](?![a-z0-9])|(?<![a-z0-9])[.])+"
 
 
-def templates(spark, known: dict[str, str] = TEMPLATES) -> DataFrame:
-    df = spark.createDataFrame(sorted(known.items()), "license string, notice string")
-    return df.selectExpr("license", "filter(split(lower(notice), '[^a-z0-9.]+'), x -> x <> '') AS tw").selectExpr("license", f"array_distinct({_shingles('tw')}) AS ts")
+def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> DataFrame:
+    """(shingle, notices) with a row for each shingle of the notices; a notice has its licence, class, size and what tells it from others."""
+    every = []
+    for name, notices in sorted(known.items()):
+        for notice in [notices] if isinstance(notices, str) else notices:
+            words = [w for w in re.split(_BETWEEN, notice.lower()) if w]
+            if len(words) < 2:
+                raise ValueError(f"a notice needs two words: {notice!r}")
+            every.append((name, 1 << (len(words) - 1).bit_length(), set(zip(words, words[1:], strict=False))))
+    rows = []
+    for i, (name, width, own) in enumerate(every):
+        near = [own - s for n, _, s in every if n != name and len(own & s) >= CONTAINED * len(own) and own - s]
+        rows += [(a, b, i, name, width, len(own), [j for j, only in enumerate(near) if (a, b) in only], len(near)) for a, b in sorted(own)]
+    df = spark.createDataFrame(rows, "a string, b string, notice int, license string, width int, size int, apart array<int>, n_apart int")
+    return df.selectExpr("xxhash64(a, b) AS shingle", "struct(notice, license, width, size, apart, n_apart) AS n").groupBy("shingle").agg(F.collect_list("n").alias("notices"))
 
 
-def scan(docs: DataFrame, known: dict[str, str] = TEMPLATES) -> DataFrame:
-    """(doc_id, licenses, n_windows): the licences of each document with a verified window, sorted."""
-    spark = docs.sparkSession
-    lines = keyed(docs).select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
-    # a line that shares no shingle with any template cannot contain one: it is left out before windows are cut
-    some = F.broadcast(templates(spark, known).agg(F.flatten(F.collect_list("ts")).alias("every")))
-    words = lines.selectExpr("doc_id", "filter(split(lower(line), '[^a-z0-9.]+'), x -> x <> '') AS w").where("size(w) > 0").join(some, F.lit(True), "inner").where(f"arrays_overlap({_shingles('w')}, every)").select("doc_id", "w")
-    cut = words.selectExpr("doc_id", f"explode(transform(sequence(0, greatest(0, (size(w) - 1) div {STEP})), i -> slice(w, i * {STEP} + 1, {WINDOW}))) AS w")
-    hashed = cut.selectExpr("doc_id", f"array_distinct({_shingles('w')}) AS s")
-    bands = lambda col: f"flatten(transform(sequence(1, {BANDS}), b -> transform(slice(array_sort(transform({col}, h -> xxhash64(h, b))), 1, 4), m -> xxhash64(m, b))))"
-    own = F.broadcast(templates(spark, known).selectExpr("license", "ts", f"explode({bands('ts')}) AS band"))  # a fixed list
-    met = hashed.selectExpr("doc_id", "s", f"explode({bands('s')}) AS band").join(own, "band").where(f"size(array_intersect(ts, s)) >= {CONTAINED} * size(ts)")
+def scan(docs: DataFrame, known: dict[str, str | Iterable[str]] = TEMPLATES) -> DataFrame:
+    """(doc_id, licenses, n_licenses): the licences of each document with a verified window, sorted."""
+    words = keyed(docs).select("doc_id", F.expr("xxhash64(text)").alias("row"), F.split(F.lower("text"), _BETWEEN).alias("w")).where("size(w) > 1")
+    pairs = words.selectExpr("doc_id", "row", "posexplode(zip_with(slice(w, 1, size(w) - 1), slice(w, 2, size(w) - 1), (a, b) -> xxhash64(a, b))) AS (at, shingle)")
+    hits = pairs.join(F.broadcast(templates(docs.sparkSession, known)), "shingle").selectExpr("doc_id", "row", "at", "shingle", "inline(notices)")
+    # a word lies in the window that starts in its own step and in the one before
+    cut = hits.selectExpr("doc_id", "row", "shingle", "notice", "license", "size", "apart", "n_apart", "explode(array(at div width, at div width - 1)) AS window")
+    held = cut.groupBy("doc_id", "row", "notice", "license", "size", "n_apart", "window").agg(F.collect_set("shingle").alias("s"), F.collect_set("apart").alias("apart"))
+    met = held.where(f"size(s) >= {CONTAINED} * size AND size(array_distinct(flatten(apart))) = n_apart")
     found = met.groupBy("doc_id").agg(F.array_sort(F.collect_set("license")).alias("licenses"))
     return keyed(docs).select("doc_id").join(found, "doc_id", "left").select("doc_id", F.coalesce(F.array_join("licenses", ","), F.lit("")).alias("licenses"), F.coalesce(F.size("licenses"), F.lit(0)).cast("long").alias("n_licenses"))
 
