@@ -18,3 +18,8 @@ def test_own_notice_of_any_length_at_any_place(spark):
     notice = " ".join(f"term{i}" for i in range(77))
     texts = [" ".join(f"w{i}" for i in range(n)) + " " + notice for n in (0, 5, 64, 127, 200)]
     assert found(spark, texts, known={"own": notice}) == ["own"] * 5
+
+
+def test_wrapped_notices(spark):
+    header = "# Licensed under the\n# Apache License,\n# Version 2.0."
+    assert found(spark, ["Released under\nthe MIT License.", header, "x\n" * 50 + header]) == ["mit", "apache-2.0", "apache-2.0"]
