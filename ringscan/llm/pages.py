@@ -4,7 +4,7 @@ Pages are sorted by host and URL path, and each is paired with its neighbour of
 Their text blocks are aligned by longest common subsequence and shared blocks are deleted, unless
 the pair is a copy of one page (over half of the text is shared).  Marked-up boilerplate (menus,
 headers, footers, asides, forms, scripts, adverts, comments) is left out by its tags and classes;
-blocks inside an article or main element are content whatever the neighbour holds.
+the alignment decides in the same way on blocks inside and outside of article and main elements.
 
 Defined results: null or empty html gives an empty text; a page alone on its host is only stripped
 of marked boilerplate; repeated rows are copies of a page, so nothing is deleted between them.
@@ -105,13 +105,12 @@ def shared(a: list[str], b: list[str]) -> set[int]:
 
 
 def main_text(own: list[tuple[bool, str]], partner: list[tuple[bool, str]] | None) -> str:
-    marked = any(a for a, _ in own)
     gone: set[int] = set()
     if partner:
         gone = shared([t for _, t in own], [t for _, t in partner])
         if 2 * sum(len(own[i][1]) for i in gone) > sum(len(t) for _, t in own):
             gone = set()
-    return " ".join(t for i, (a, t) in enumerate(own) if a or not marked and i not in gone)
+    return " ".join(t for i, (_, t) in enumerate(own) if i not in gone)
 
 
 def extracted(pages: DataFrame) -> DataFrame:
