@@ -1,21 +1,24 @@
 """Main text of web pages: nearest-URL page differencing over text blocks.
 
-Pages are sorted by host and URL path, and each is paired with its neighbour of the same host.
-Their text blocks are aligned by longest common subsequence and shared blocks are deleted, unless
-the pair is a copy of one page (over half of the text is shared).  Marked-up boilerplate (menus,
+Pages are sorted by host and URL path, and each is paired with its neighbour of the same host that
+is no copy of it.  Their text blocks are aligned by longest common subsequence and shared blocks are
+deleted; copies share over half of their text, and much of the rest.  Marked-up boilerplate (menus,
 headers, footers, asides, forms, scripts, adverts, comments) is left out by its tags and classes;
 the alignment decides in the same way on blocks inside and outside of article and main elements.
 
 Defined results: null or empty html gives an empty text; a page alone on its host is only stripped
-of marked boilerplate; repeated rows are copies of a page, so nothing is deleted between them.
+of marked boilerplate; repeated rows are copies of a page, so nothing is deleted between them,
+but what they share with the next different page is.
 """
 
 from __future__ import annotations
 
 import bisect
 import html
+import itertools
 import re
-from collections.abc import Iterator
+from collections import Counter
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -104,13 +107,53 @@ def shared(a: list[str], b: list[str]) -> set[int]:
     return out
 
 
+def compared(own: list[tuple[bool, str]], partner: list[tuple[bool, str]]) -> tuple[set[int], bool]:
+    """(indexes of own's blocks shared with the partner, whether the two are copies of one page).
+
+    Copies share over half of the text of both, and what they don't share is empty on one side or
+    half the same in pairs of words: a menu longer than two bodies doesn't make these copies."""
+    gone = shared([t for _, t in own], [t for _, t in partner])
+    both = sum(len(own[i][1]) for i in gone)
+    if 2 * both <= max(sum(len(t) for _, t in own), sum(len(t) for _, t in partner)):
+        return gone, False
+    left = Counter(t for _, t in partner) - Counter(own[i][1] for i in gone)
+    a, b = _pairs(t for i, (_, t) in enumerate(own) if i not in gone), _pairs(left.elements())
+    return gone, 2 * len(a & b) >= min(len(a), len(b))
+
+
+def _pairs(texts: Iterable[str]) -> set[tuple[str, ...]]:
+    return {p for t in texts for w in [t.split()] for p in (zip(w, w[1:], strict=False) if len(w) > 1 else [tuple(w)])}
+
+
 def main_text(own: list[tuple[bool, str]], partner: list[tuple[bool, str]] | None) -> str:
-    gone: set[int] = set()
-    if partner:
-        gone = shared([t for _, t in own], [t for _, t in partner])
-        if 2 * sum(len(own[i][1]) for i in gone) > sum(len(t) for _, t in own):
-            gone = set()
-    return " ".join(t for i, (_, t) in enumerate(own) if i not in gone)
+    gone, copy = compared(own, partner) if partner else (set(), False)
+    return " ".join(t for i, (_, t) in enumerate(own) if copy or i not in gone)
+
+
+def texts(pages: Iterable[tuple]) -> Iterator[tuple[int, str, str]]:
+    """(page_id, url, text) of sorted pages (page_id, url, html, host): the partner is the last page before that is no copy, or else the first after."""
+    waiting: list[tuple] = []  # the copies that a host begins with
+    last: tuple | None = None  # host, blocks, partner
+    for page_id, url, page, host in pages:
+        own = blocks(page)
+        if last is None or last[0] != host:
+            yield from ((i, u, main_text(b, None)) for i, u, b in waiting)
+            waiting, last = [(page_id, url, own)], (host, own, None)
+            continue
+        if waiting:
+            first = waiting[0][2]
+            if own == first or compared(own, first)[1]:
+                own = first if own == first else own
+                waiting.append((page_id, url, own))
+                last = (host, own, None)
+                continue
+            yield from ((i, u, main_text(b, own)) for i, u, b in waiting)
+            waiting, partner = [], last[1]
+        else:
+            partner = last[2] if compared(own, last[1])[1] else last[1]
+        yield page_id, url, main_text(own, partner)
+        last = (host, own, partner)
+    yield from ((i, u, main_text(b, None)) for i, u, b in waiting)
 
 
 def extracted(pages: DataFrame) -> DataFrame:
@@ -119,22 +162,14 @@ def extracted(pages: DataFrame) -> DataFrame:
     rows = rows.withColumn("host", F.coalesce(F.expr("lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1))"), F.lit(""))).withColumn("path", F.coalesce(F.expr("regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)', 1)"), F.lit("")))
 
     def pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple | None = None  # page_id, url, host, blocks, partner
-        for batch in batches:
-            done = []
-            for page_id, url, page, host in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-                own = blocks(page)
-                partner = last[3] if last and last[2] == host else None
-                if last:
-                    done.append((last[0], last[1], main_text(last[3], last[4] or (own if last[2] == host else None))))
-                last = (page_id, url, host, own, partner)
-            yield _rows(done)
-        if last:
-            yield _rows([(last[0], last[1], main_text(last[3], last[4]))])
+        rows_ = (r for batch in batches for r in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True))
+        done = texts(rows_)
+        while some := list(itertools.islice(done, 1000)):
+            yield _rows(some)
 
     def _rows(done: list[tuple]) -> pa.RecordBatch:
-        ids, urls, texts = zip(*done, strict=True) if done else ((), (), ())
-        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
+        ids, urls, found = zip(*done, strict=True)
+        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(found, pa.string())], names=["page_id", "url", "text"])
 
     parts = max(1, rows.rdd.getNumPartitions())
     return rows.repartitionByRange(parts, "host", "path", "page_id").sortWithinPartitions("host", "path", "page_id").mapInArrow(pair, "page_id long, url string, text string")

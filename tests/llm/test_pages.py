@@ -6,3 +6,12 @@ def test_the_partner_decides_inside_and_outside_an_article():
     a, b = page("the first"), page("number two")
     assert pages.main_text(a, b) == "Outside, the first the first has a text of some length"
     assert pages.main_text(a, None) == "Outside, the first the first has a text of some length Call us"
+
+
+def test_a_long_menu_makes_no_copies_and_copies_take_the_next_page():
+    menu = "<p>Home and all our many pages</p><p>Imprint, privacy and some other long lines</p>"
+    page = lambda own: f"{menu}<p>{own}</p>"
+    rows = [(1, "u1", page("Short body one"), "h"), (2, "u2", page("Short body one"), "h"), (3, "u3", page("Another text here"), "h"), (4, "u4", page("Another text here"), "h"), (5, "u5", page("Alone"), "g")]
+    got = [t for _, _, t in pages.texts(rows)]
+    assert got[:4] == ["Short body one"] * 2 + ["Another text here"] * 2
+    assert got[4].startswith("Home") and got[4].endswith("Alone")
