@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,12 +16,12 @@ def fixed(edges: DataFrame, t: int, m: int = 100) -> DataFrame:
     return c.join(c.groupBy("comp").agg(F.count("*").alias("size")).where(f"size > {m}"), "comp").select("user", "comp", "size")
 
 
-def hierarchy(edges: DataFrame, m: int = 100, t_start: int = 2, t_max: int = 64) -> DataFrame:
-    """Members of all tree nodes: (level, comp, user, size, parent).  All siblings of a level come from one pass."""
+def hierarchy(edges: DataFrame, m: int = 100, t_start: int = 2) -> DataFrame:
+    """Members of all tree nodes: (level, comp, user, size, parent), until no component is left.  All siblings of a level come from one pass."""
     spark, out = edges.sparkSession, None
     live = star.checkpointed(edges.where(f"w >= {t_start}"))
     parents = None
-    for t in range(t_start, t_max):
+    for t in itertools.count(t_start):
         now = fixed(live, t, m).withColumn("level", F.lit(t))
         now = star.checkpointed(now.join(parents, "user") if parents is not None else now.withColumn("parent", F.lit(None).cast("long")))
         if not now.limit(1).count():

@@ -19,6 +19,6 @@ def naming(members: DataFrame, names: DataFrame) -> DataFrame:
 
 
 def signup_dates(members: DataFrame, dates: DataFrame, cutoff: str) -> DataFrame:
-    """Share of detected users older than the cutoff over the population's share."""
+    """Shares of detected users and of the population older than the cutoff (not divided)."""
     x = dates.join(members.select("user", F.lit(1).alias("d")), "user", "left").withColumn("old", F.expr(f"CASE WHEN day < DATE'{cutoff}' THEN 1D ELSE 0D END"))
     return x.agg(F.round(F.avg(F.expr("CASE WHEN d = 1 THEN old END")), 6).alias("detected_old"), F.round(F.avg("old"), 6).alias("population_old"))
