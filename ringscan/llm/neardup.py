@@ -7,7 +7,7 @@ minima (or the maxima) of four permutations: 32 bands of four values find a pair
 class from the start.  In each band's bucket the members are verified against pivots, the
 likeliest centres of their groups, one partner a member and round; the classes of buckets that
 still hold several components (texts with a common passage, mostly) are then verified where
-they share one of their rarest shingles.  Links are confirmed on full shingle sets.
+they share one of their rarest shingles, early enough in both orders for a link.  Links are confirmed on full shingle sets.
 
 Defined results: null texts and texts without words have an empty set and no link; fewer than
 five words are one shingle; repeated rows are in one class; an empty table gives no rows.
@@ -91,27 +91,30 @@ def _labelled(rows: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def _mixed(here: DataFrame, *key: str) -> DataFrame:
-    """The rows of buckets that hold several components, with the bucket's commonest one as ``main``."""
-    sizes = here.groupBy(*key, "comp").agg(F.count("*").alias("c"))
-    main = sizes.groupBy(*key).agg(F.max_by("comp", F.struct("c", -F.col("comp"))).alias("main"), F.count("*").alias("k")).where("k > 1").select(*key, "main")
+    """The rows of buckets that hold several components, with the bucket's commonest one as ``main`` and its smallest set's size ``low``."""
+    sizes = here.groupBy(*key, "comp").agg(F.count("*").alias("c"), F.min("n").alias("low"))
+    main = sizes.groupBy(*key).agg(F.max_by("comp", F.struct("c", -F.col("comp"))).alias("main"), F.count("*").alias("k"), F.min("low").alias("low")).where("k > 1").drop("k")
     return here.join(main, [*key])
 
 
 def _prefix_pairs(rest: DataFrame, sets: DataFrame) -> DataFrame:
-    """Pairs of classes of different components that share one of their rarest shingles.
+    """Pairs of classes of different components whose first shared shingle, rarest first, leaves room for a link.
 
-    Of n shingles a link shares 75 % at least, so it shares one of the n - ceil(0.75 n) + 1 rarest of
-    either side: no link is lost.  A passage common to many texts is never among the rarest.
+    A link of sets of n and m shingles shares 3 / 7 * (n + m) of them at least, so the first that both share is
+    followed by that many less one in either order: no link is lost.  A passage common to many texts is never
+    among the rarest, and a text that differs from its group's centre in a seventh of its shingles has only
+    those before its bound, so that strays of a large group don't meet the group.
     """
     every = sets.join(rest.select("cls"), "cls", "left_semi").select("cls", F.explode("s").alias("sh"))
     often = every.groupBy("sh").agg(F.count("*").alias("c")).where("c > 1")
     own = every.join(often, "sh").groupBy("cls").agg(F.sort_array(F.collect_list(F.struct("c", "sh"))).alias("l"))
     # shingles of no other class come first in the order, and need no row
     room = "greatest(0, CAST(n - (3 * n + 3) div 4 + 1 - (n - size(l)) AS INT))"
-    rare = written(rest.join(own, "cls").selectExpr("cls", "n", "comp", f"explode(slice(l, 1, {room})) AS e").selectExpr("e.sh AS sh", "cls", "n", "comp"), "prefix")
-    mixed = _mixed(rare, "sh")
-    stray = mixed.where("comp <> main").selectExpr("sh", "cls AS x", "n AS nx", "comp AS cx")
-    return stray.join(mixed, "sh").where("cx <> comp AND 100 * least(n, nx) >= 75 * greatest(n, nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
+    rare = rest.join(own, "cls").selectExpr("cls", "n", "comp", "n - size(l) AS only", f"posexplode(slice(l, 1, {room})) AS (at, e)")
+    # what leaves no room even for the smallest set under its shingle meets none of them
+    mixed = _mixed(written(rare.selectExpr("e.sh AS sh", "cls", "n", "comp", "n - only - at AS after"), "prefix"), "sh").where("7 * after >= 3 * (n + low)")
+    stray = mixed.where("comp <> main").selectExpr("sh", "cls AS x", "n AS nx", "comp AS cx", "after AS ax")
+    return stray.join(mixed, "sh").where("cx <> comp AND 7 * least(after, ax) >= 3 * (n + nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
 
 
 def components(docs: DataFrame) -> DataFrame:
@@ -135,7 +138,7 @@ def components(docs: DataFrame) -> DataFrame:
     links = written(_links(first, sets), "links")
     for _ in range(ROUNDS):
         # one pivot of the rarer components meets its whole bucket, and is settled there
-        rows = written(_mixed(_labelled(rows, links), "band", "key"), "mixed")
+        rows = written(_mixed(_labelled(rows, links), "band", "key").drop("low"), "mixed")
         pivots = rows.groupBy("band", "key").agg(F.max_by(F.struct("cls", "n", "comp"), F.struct(F.col("comp") != F.col("main"), "central", -F.col("cls"))).alias("p"))
         met = rows.join(pivots, ["band", "key"])
         pairs = met.where("comp <> p.comp AND 100 * least(n, p.n) >= 75 * greatest(n, p.n)").selectExpr("least(p.cls, cls) AS u1", "greatest(p.cls, cls) AS u2").distinct()
