@@ -1,36 +1,49 @@
-"""Queries of the engine's own methods, with the SQL that gives the same rows."""
+"""Queries of the engine's own methods; ``oracles`` holds the SQL that gives the same rows."""
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
+
+from ringscan import features, reports
 from ringscan import sources as src
-from ringscan.components import star
-from ringscan.detect import rings
-from ringscan.graph import bucketed, keyed, prefilter, pruned, selective, stats
-from ringscan.measure import comm
+from ringscan.components import forest, merge, star
+from ringscan.detect import baselines, rings
+from ringscan.graph import brute, bucketed, combine, keyed, placement, planner, prefilter, pruned, rowwise, selective, stats, summary
+from ringscan.measure import comm, totals
+from ringscan.oracles import ORACLES, M
+from ringscan.respond import actions
 from ringscan.signup import ewma
-from ringscan.simulate import planted, strategies
+from ringscan.simulate import planted, random_graph, strategies
 from ringscan.validate import checks
 
-LOGS = {"events": src.events_log, "lineitem": src.lineitem_log, "planted": planted.logins}
-BUILDERS = {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build, "bucketed": bucketed.build}
-#: The tree keeps components of more members than this (the full-size value is 100).
-M = 50
+LOGS = {
+    "events": src.events_log,
+    "lineitem": src.lineitem_log,
+    "parts": src.parts_log,
+    "documents": src.documents_log,
+    "planted": planted.logins,
+    "roamers": lambda s, d: planted.logins(s, d, roamers=True),
+    "one_as": lambda s, d: planted.logins(s, d, one_as=True),
+    "prefiltered": planted.prefiltered,
+}
+BUILDERS = {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build, "bucketed": bucketed.build, "rowwise": rowwise.build, "auto": planner.build}
 
 
-def _edges(log: str, builder: str = "pruned"):
-    return lambda spark, d: BUILDERS[builder](LOGS[log](spark, d))
+def _edges(log: str, builder: str = "pruned", **how):
+    return lambda spark, d: BUILDERS[builder](LOGS[log](spark, d), **how)
 
 
-def _rings(spark, d):
-    return rings.rings(_edges("planted")(spark, d), planted.emails(spark, d), M)
+def _strong(log: str, t: int):
+    return lambda spark, d: _edges(log)(spark, d).where(f"w >= {t}")
 
 
-def _series(spark, d):
-    return ewma.daily_counts(src.signup_log(spark, d, burst=True))
+def _named(query, **names: str):
+    """The query's rows with other column names; names that are also words of SQL stay out of the SQL's way."""
 
+    def shown(spark, d):
+        return query(spark, d).withColumnsRenamed(names)
 
-def _windows(spark, d):
-    return ewma.windows(_series(spark, d), src.signup_log(spark, d))
+    return shown
 
 
 def _texts(query, *days: str):
@@ -43,113 +56,269 @@ def _texts(query, *days: str):
     return shown
 
 
+# ------------------------------------------------------------------ rings
+def _tree(log: str = "planted", engine: str = "forest"):
+    return lambda spark, d: rings.hierarchy(_edges(log)(spark, d), M, engine=engine).drop("parent").withColumn("t", F.col("level").cast("long")).select("t", "comp", "user", "size")
+
+
+def _nodes(log: str = "planted", most: int | None = None):
+    def query(spark, d):
+        n = rings.scores(star.checkpointed(rings.hierarchy(_edges(log)(spark, d), M)), planted.emails(spark, d, most))
+        return n.withColumn("t", F.col("level").cast("long")).select("t", "comp", "parent", "size", "s1")
+
+    return query
+
+
+def _rings(log: str = "planted"):
+    return lambda spark, d: rings.rings(_edges(log)(spark, d), planted.emails(spark, d), M)
+
+
+def _of_rings(what, log: str = "planted"):
+    """what(members, spark, folder) of the rings, which are found once."""
+    return lambda spark, d: what(star.checkpointed(_rings(log)(spark, d)), spark, d)
+
+
 def _curve(log: str, top: int):
-    from functools import reduce
+    return lambda spark, d: strategies.curve(_edges(log)(spark, d), top).withColumn("largest", F.col("largest").cast("long"))
+
+
+def _sizes(log, runs: int, top: int = 6):
+    return lambda spark, d: strategies.curve(strategies.edges(log(spark, runs=runs)), top, runs)
+
+
+def _point(log):
+    return lambda spark, d: strategies.transition(_sizes(log, 1)(spark, d), 10_000)
+
+
+# ------------------------------------------------------------------ signups
+def _burst(spark, d):
+    return src.signup_log(spark, d, burst=True)
+
+
+def _series(spark, d):
+    return ewma.daily_counts(_burst(spark, d))
+
+
+def _alarms(rule: str = "both", log=_burst):
+    return _texts(lambda s, d: ewma.alarms(ewma.daily_counts(log(s, d)), src.signup_log(s, d), rule=rule), "day")
+
+
+def _windows(spark, d, **how):
+    return ewma.windows(_series(spark, d), src.signup_log(spark, d), **how)
+
+
+def _suspects(spark, d):
+    return ewma.suspects(_burst(spark, d), _windows(spark, d))
+
+
+def _windows_by_function(spark, d):
+    from ringscan.sql import register
+
+    register.register(spark)
+    bound = ewma.threshold(src.signup_log(spark, d)).first()["delta_e"]
+    return spark.sql(f"SELECT * FROM anomaly_windows(TABLE({{s}}) PARTITION BY (ip), {bound}D)", s=_series(spark, d))
+
+
+def _edges_by_function(spark, d):
+    from ringscan.sql import register
+
+    register.register(spark)
+    pairs = spark.sql("SELECT u1, u2, unit FROM ring_pairs(TABLE({l}) PARTITION BY (ip, day))", l=planted.logins(spark, d))
+    return pairs.distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where("w >= 2")
 
-    from pyspark.sql import functions as F
 
+# ------------------------------------------------------------------ validation
+def _dates(spark, d):
+    return src.read(spark, d, "orders").groupBy("o_custkey").agg(F.min("o_orderdate").alias("t")).selectExpr("o_custkey AS user", "to_date(t) AS day")
+
+
+def _fp_naming(m, spark, d):
+    return checks.naming_fp(m, planted.names(spark, d))
+
+
+def _fp_dates(m, spark, d):
+    return checks.signup_dates(m, _dates(spark, d), "1995-03-01")
+
+
+def _known_graph(m, spark, d):
+    return checks.overlap(m, checks.known_multi_as(planted.known(spark, d), planted.logins(spark, d)))
+
+
+def _known_signups(spark, d):
+    known = _burst(spark, d).where("user % 3 = 0").select("user").distinct()
+    return checks.overlap(_suspects(spark, d), checks.known_signed_up(known, _burst(spark, d), "2024-01-01", "2024-01-16"))
+
+
+def _known_documents(spark, d):
+    bad = src.read(spark, d, "labels").where("toxic = 1 OR quality = 0").selectExpr("doc_id AS user")
+    return checks.overlap(rings.fixed(_edges("documents")(spark, d), 2, 2), bad)
+
+
+def _months(spark, d):
+    def users(where: str):
+        return pruned.build(src.events_log(spark, d).where(where), 4).selectExpr("explode(array(u1, u2)) AS user").distinct()
+
+    return checks.month_overlap(users("day <= DATE'2024-01-15'"), users("day > DATE'2024-01-15'"))
+
+
+def _pages_names(spark, d):
+    p = src.read(spark, d, "pages")
+    return checks.naming(p.selectExpr("CAST(length(html) div 1000 AS BIGINT) AS ring", "page_id AS user"), p.selectExpr("page_id AS user", "url AS name"), "runs")
+
+
+def _totals(spark, d):
+    truth = planted.truth(spark, d)
+    return totals.totals(_suspects(spark, d), truth, _windows(spark, d), src.read(spark, d, "supplier").selectExpr("s_suppkey AS ip"))
+
+
+def _throttled(spark, d):
+    return actions.throttle(_burst(spark, d), ewma.forecast(_series(spark, d)), _windows(spark, d))
+
+
+def _merged(mode: str):
+    def query(spark, d):
+        s = src.events_log(spark, d).selectExpr("user % 10 AS pid", "ip", "day").distinct()
+        return summary.merge(s, mode).selectExpr("ip", "CAST(day AS STRING) AS day", "array_join(transform(pids, x -> CAST(x AS STRING)), ',') AS pids")
+
+    return query
+
+
+def _skew(spark, d):
+    l, ring = planted.logins(spark, d), planted.truth(spark, d).where("ring = 0")
+    show = lambda placed, name: placement.skew(placed).select(F.lit(name).alias("placement"), "*")
+    return show(placement.hashed(l, 40), "hashed").unionByName(show(placement.strategic(l, ring, 40, 8), "strategic"))
+
+
+def _asof(spark, d):
+    l = src.events_log(spark, d).select("user", "ip", "day")
+    n = spark.range(300).selectExpr("id div 3 AS ip", "date_add(DATE'2024-01-05', CAST(7 * (id % 3) AS INT)) AS since", "id div 3 + 100 * (id % 3) AS asn")
+    return features.asn_asof(l, n)
+
+
+def _both(how: str):
     def query(spark, d):
-        e = star.checkpointed(_edges(log)(spark, d))
-        one = lambda t: star.run(e.where(f"w >= {t}")).groupBy("comp").agg(F.count("*").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0)).alias("largest")).selectExpr(f"CAST({t} AS BIGINT) AS t", "largest")
-        return reduce(lambda a, b: a.union(b), [one(t) for t in range(2, top + 1)])
+        l = src.events_log(spark, d)
+        return combine.combined([keyed.build(l, 1), keyed.build(l, 1, "ipday")], how)
 
     return query
 
 
 QUERIES = {
-    **{f"edges_{b}_{log}": _edges(log, b) for b in BUILDERS for log in LOGS},
-    **{f"weight_distribution_{log}": (lambda f: lambda s, d: stats.weight_distribution(keyed.build(f(s, d), 1)))(f) for log, f in LOGS.items()},
-    **{f"pairs_generated_{log}": (lambda f: lambda s, d: stats.pairs_generated(f(s, d)))(f) for log, f in LOGS.items()},
-    "strategy_random_logins": lambda s, d: strategies.random_assignment(s),
-    "strategy_random_degrees": lambda s, d: strategies.mean_degrees(strategies.random_assignment(s)),
-    "edges_ip_weight": lambda s, d: pruned.build(src.events_log(s, d), weight="ip"),
-    "edges_ipday_weight": lambda s, d: keyed.build(src.events_log(s, d), weight="ipday"),
+    # graph
+    **{f"edges_{b}_{log}": _edges(log, b) for b in BUILDERS for log in ("events", "lineitem", "planted")},
+    "edges_brute_events": lambda s, d: brute.build(src.events_log(s, d)),
+    "edges_keyed_moving_all": _edges("events", "keyed", local_dedup=False),
+    "edges_selective_literal": _edges("events", "selective", side="both", records="whole"),
+    "edges_selective_upper": _edges("events", "selective", side="upper"),
+    "edges_selective_any_key": _edges("events", "selective", ship=1),
+    "edges_selective_by_as": _edges("events", "selective", prune="as"),
+    "edges_parts": _edges("parts"),
+    "edges_documents": _edges("documents"),
+    "edges_prefiltered": lambda s, d: pruned.build(prefilter.multi_as(planted.prefiltered(s, d))),
+    "edges_prefix_weight": _edges("one_as", "pruned", weight="prefix"),
+    "edges_one_as": _edges("one_as"),
+    "edges_ip_weight": _edges("events", "pruned", weight="ip"),
+    "edges_ipday_weight": _edges("events", "keyed", weight="ipday"),
+    "edges_combined_sum": _both("sum"),
+    "edges_combined_max": _both("max"),
+    "edges_table_function": _edges_by_function,
+    **{f"weight_distribution_{log}": (lambda f: lambda s, d: stats.weight_distribution(keyed.build(f(s, d), 1)))(LOGS[log]) for log in ("events", "lineitem", "planted", "parts", "documents")},
+    **{f"pairs_generated_{log}": (lambda f: lambda s, d: stats.pairs_generated(f(s, d)))(LOGS[log]) for log in ("events", "lineitem", "planted", "parts", "documents")},
+    **{f"plan_{log}": (lambda f: lambda s, d: planner.estimate(f(s, d)))(LOGS[log]) for log in ("events", "lineitem", "planted", "prefiltered", "parts")},
+    "edges_kept": lambda s, d: stats.kept(keyed.build(src.lineitem_log(s, d), 1)),
+    "dedup_gain": lambda s, d: keyed.dedup_gain(planted.logins(s, d)),
     "degrees_events": lambda s, d: stats.degrees(_edges("events")(s, d)),
-    "prefilter_multi_as": _texts(lambda s, d: prefilter.multi_as(src.lineitem_log(s, d)), "day"),
+    "prefilter_multi_as": lambda s, d: prefilter.multi_as(planted.prefiltered(s, d)),
+    "prefilter_gain": lambda s, d: totals.prefilter_gain(planted.prefiltered(s, d), prefilter.multi_as(planted.prefiltered(s, d))),
     "comm_summary_keys": lambda s, d: comm.summary_keys(src.lineitem_log(s, d)),
     "comm_selected_records": lambda s, d: comm.selected_records(src.lineitem_log(s, d)),
-    "components_star_planted": lambda s, d: star.run(_edges("planted")(s, d).where("w >= 3")),
+    **{f"summary_merge_{m}": _merged(m) for m in ("shuffle", "tree", "single")},
+    "skew_hashed_vs_strategic": _skew,
+    # components
+    **{
+        f"components_{name}_{log}": (lambda f, log, t: lambda s, d: f(_strong(log, t)(s, d)))(f, log, t)
+        for log, t in (("planted", 3), ("events", 5))
+        for name, f in {"star": lambda e: star.run(e, small=0), "contraction": star.run, "single": merge.single, "merge": merge.run, "all_to_one": lambda e: merge.run(e, fan_in=8)}.items()
+        if (name, log) != ("all_to_one", "events")
+    },
+    "components_isolated": lambda s, d: star.run(_strong("planted", 3)(s, d), include=src.read(s, d, "customer").selectExpr("c_custkey AS user")),
+    "forest_sizes": lambda s, d: forest.max_spanning(_edges("planted")(s, d)).selectExpr("explode(sequence(2L, w)) AS t").groupBy("t").agg(F.count("*").alias("n_edges")),
+    "dendrogram": lambda s, d: forest.dendrogram(forest.max_spanning(_edges("planted")(s, d))),
+    # detection
     "transition_curve_events": _curve("events", 7),
-    "ring_tree": lambda s, d: rings.hierarchy(_edges("planted")(s, d), M).drop("parent").withColumnRenamed("level", "t"),
-    "ring_members": _rings,
-    "hist_email_size": lambda s, d: rings.histogram(_rings(s, d), planted.emails(s, d)),
-    "peakness": lambda s, d: rings.peakness(rings.histogram(_rings(s, d), planted.emails(s, d))),
-    "naming_score_planted": lambda s, d: checks.naming(_rings(s, d), planted.names(s, d)),
-    "overlap_graph": lambda s, d: checks.overlap(_rings(s, d), planted.known(s, d)),
-    "fp_signup_dates": lambda s, d: checks.signup_dates(planted.truth(s, d), src.read(s, d, "orders").groupBy("o_custkey").agg({"o_orderdate": "min"}).selectExpr("o_custkey AS user", "to_date(`min(o_orderdate)`) AS day"), "1995-03-01"),
+    "transition_curve_lineitem": _curve("lineitem", 7),
+    "ring_tree": _tree(),
+    "ring_tree_levels": _tree(engine="levels"),
+    "ring_fixed_threshold": lambda s, d: rings.fixed(_edges("planted")(s, d), 3, M).select("user", "comp", "size"),
+    "ring_nodes": _nodes("roamers"),
+    "ring_members": _rings(),
+    "ring_members_roamers": _rings("roamers"),
+    "ring_totals": _of_rings(lambda m, s, d: totals.ring_totals(m, rings.ring_ips(m, planted.logins(s, d)))),
+    "ring_ips": _of_rings(lambda m, s, d: rings.ring_ips(m, planted.logins(s, d))),
+    "ring_top_ips": _of_rings(lambda m, s, d: reports.top_ips(m, planted.logins(s, d))),
+    "group_sizes": _of_rings(lambda m, s, d: totals.group_sizes(m)),
+    "confidence_profile": lambda s, d: rings.confidence_profile(_nodes("roamers")(s, d)),
+    "evaders_by_mail": lambda s, d: _nodes(most=3)(s, d).drop("parent"),
+    "hist_emails_per_day": _of_rings(lambda m, s, d: rings.emails_per_day(m, planted.emails(s, d))),
+    "hist_emails_per_user": _of_rings(lambda m, s, d: rings.emails_per_day(m, planted.emails(s, d), "user_mean")),
+    "hist_email_size": _of_rings(lambda m, s, d: rings.histogram(m, planted.emails(s, d))),
+    "peakness": _of_rings(lambda m, s, d: rings.peakness(rings.histogram(m, planted.emails(s, d)))),
+    "peakness_peaks": _of_rings(lambda m, s, d: rings.peakness(rings.histogram(m, planted.emails(s, d)), mode="peaks")),
+    "peakness_share": _of_rings(lambda m, s, d: totals.peakness_over(rings.peakness(rings.histogram(m, planted.emails(s, d))))),
+    "base_rate_events": lambda s, d: totals.base_rate(src.event_mails(s, d)),
+    "baseline_per_account": lambda s, d: baselines.per_account(src.event_mails(s, d)),
+    "baseline_aggressive": lambda s, d: baselines.aggressive_senders(src.event_mails(s, d)),
+    "baseline_minhash": lambda s, d: baselines.minhash_clusters(planted.logins(s, d)),
+    "accounts_per_bot": lambda s, d: totals.accounts_per_bot(planted.logins(s, d), planted.truth(s, d)),
+    # validation
+    "naming_score_planted": _of_rings(lambda m, s, d: checks.naming(m, planted.names(s, d))),
+    "naming_score_pages": _pages_names,
+    "fp_naming": _of_rings(_fp_naming),
+    "fp_signup_dates": _of_rings(_fp_dates),
+    "fp_estimate": _of_rings(lambda m, s, d: checks.fp_estimate(_fp_naming(m, s, d), _fp_dates(m, s, d))),
+    "overlap_graph": _of_rings(_known_graph),
+    "overlap_signup": _known_signups,
+    "overlap_documents": _known_documents,
+    "month_overlap": _months,
+    "truth_planted": _of_rings(lambda m, s, d: checks.against_truth(m, planted.truth(s, d))),
+    "detection_totals": _totals,
+    # signups
     "signup_series": _texts(_series, "day"),
+    "signup_series_monthly": _texts(lambda s, d: ewma.daily_counts(src.first_orders(s, d), "month"), "day"),
     "ewma_forecast": _texts(lambda s, d: ewma.forecast(_series(s, d)), "day"),
-    "signup_alarms": _texts(lambda s, d: ewma.alarms(_series(s, d), src.signup_log(s, d)), "day"),
+    "ewma_forecast_window": _texts(lambda s, d: ewma.forecast(_series(s, d), engine="window"), "day"),
+    "ewma_forecast_pandas": _texts(lambda s, d: ewma.forecast(_series(s, d), engine="pandas"), "day"),
+    "signup_alarms": _alarms(),
+    "signup_alarms_abs": _alarms("abs"),
+    "signup_alarms_rel": _alarms("rel"),
+    "signup_alarms_natural": _alarms(log=src.signup_log),
+    "signup_alarms_slow_build": _alarms(log=src.ramp_log),
     "anomaly_windows": _texts(_windows, "start", "until"),
-    "signup_suspects": lambda s, d: ewma.suspects(src.signup_log(s, d, burst=True), _windows(s, d)),
+    "anomaly_windows_frozen": _texts(lambda s, d: _windows(s, d, freeze=True), "start", "until"),
+    "anomaly_windows_forecast": _texts(lambda s, d: _windows(s, d, level="forecast"), "start", "until"),
+    "anomaly_windows_table_function": _texts(_windows_by_function, "start", "until"),
+    "signup_suspects": _suspects,
+    "signup_summary": lambda s, d: ewma.summary(_windows(s, d), _suspects(s, d)),
+    "cdf_window_days": lambda s, d: ewma.cdf(_windows(s, d), "days"),
+    "cdf_accounts_per_ip": lambda s, d: ewma.cdf(ewma.accounts_per_ip(_suspects(s, d)), "n_accounts"),
+    "signup_throttled": _texts(_throttled, "day"),
+    "blocklist": lambda s, d: actions.blocklist(_suspects(s, d), planted.truth(s, d)),
+    "ip_actions": lambda s, d: actions.ip_actions(_windows(s, d), _windows(s, d).where("ip % 2 = 0")),
+    # simulations
+    "strategy_random_logins": lambda s, d: strategies.random_assignment(s),
+    "strategy_queue_logins": lambda s, d: strategies.queue_batch(s),
+    "strategy_single_logins": lambda s, d: strategies.queue_single(s),
+    "strategy_random_degrees": lambda s, d: strategies.mean_degrees(strategies.random_assignment(s)),
+    "transition_curve_random": _sizes(strategies.random_assignment, 1),
+    "transition_curve_queue": _sizes(strategies.queue_batch, 1),
+    "transition_curve_single": _sizes(strategies.queue_single, 2),
+    "transition_point_random": _point(strategies.random_assignment),
+    "transition_point_queue": _point(strategies.queue_batch),
+    "transition_point_single": _point(strategies.queue_single),
+    "random_graph_regime": lambda s, d: random_graph.regime(random_graph.gnp(s, 20_000, 1.5 / 20_000), 20_000),
+    # tables around the methods
+    "login_report": _texts(lambda s, d: reports.login_report(src.events_log(s, d)), "day"),
+    "network_asof": _texts(_asof, "day"),
 }
 
-_LOG_SQL = {
-    "events": """SELECT DISTINCT user_id AS u, CAST(json_extract_string(props, '$.k') AS BIGINT) AS ip, CAST(ts AS DATE) AS day, CAST(json_extract_string(props, '$.k') AS BIGINT) % 25 AS asn FROM events""",
-    "lineitem": """SELECT DISTINCT o_custkey AS u, l_suppkey AS ip, CAST(date_trunc('week', l_shipdate) AS DATE) AS day, CAST(s_nationkey AS BIGINT) AS asn FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey""",
-    "planted": """SELECT u, CASE WHEN g < 2 THEN g * 1000 + r % b ELSE 100000 + r % n END AS ip, d AS day, CASE WHEN g < 2 THEN g * 1000 + r % b ELSE 5000 + (r % n) % 50 END AS asn FROM draw
-        UNION SELECT u, 1000 + (r // 64) % b, d, 1000 + (r // 64) % b FROM draw WHERE g = 0 AND u % 25 = 0 AND d <= 2""",
-}
-_DRAW = """draw AS (SELECT c_custkey AS u, c_custkey % 5 AS g, d, CAST('0x' || substr(md5(c_custkey || '|' || d), 1, 8) AS BIGINT) AS r, n, CASE WHEN n <= 150 THEN 8 WHEN n <= 1500 THEN 18 ELSE 40 END AS b
-    FROM customer, (SELECT unnest(range(1, 11)) AS d), (SELECT count(*) AS n FROM customer))"""
-
-
-def _with(log: str, unit: str = "asn") -> str:
-    return f"WITH RECURSIVE {_DRAW}, l AS ({_LOG_SQL[log]}), e AS (SELECT a.u AS u1, b.u AS u2, count(DISTINCT a.{unit}) AS w FROM l a JOIN l b ON a.ip = b.ip AND a.day = b.day AND a.u < b.u GROUP BY 1, 2)"
-
-
-_MAIL = "mail AS (SELECT c_custkey AS u, d, CASE WHEN c_custkey % 5 < 2 THEN 4 + c_custkey % 3 ELSE 1 + c_custkey % 2 END AS n, CASE WHEN c_custkey % 5 < 2 THEN 3000 + 10 * (c_custkey % 7) ELSE 500 + CAST('0x' || substr(md5(c_custkey || '|' || d), 1, 8) AS BIGINT) % 60000 END AS size FROM customer, (SELECT unnest(range(1, 31)) AS d))"
-
-
-def _closure(t: int) -> str:
-    return f"s{t} AS (SELECT u1 AS a, u2 AS b FROM e WHERE w >= {t} UNION SELECT u2, u1 FROM e WHERE w >= {t}), r{t} AS (SELECT DISTINCT a AS u, a AS c FROM s{t} UNION SELECT s.b, r.c FROM r{t} r JOIN s{t} s ON s.a = r.u), c{t} AS (SELECT u, min(c) AS comp FROM r{t} GROUP BY u)"
-
-
-_TREE = f"{_with('planted')}, {', '.join(map(_closure, (2, 3, 4)))}, " + "tree AS (" + " UNION ALL ".join(f"SELECT {t} AS t, comp, u, count(*) OVER (PARTITION BY comp) AS size FROM c{t}" for t in (2, 3, 4)) + f"), big AS (SELECT * FROM tree WHERE size > {M})"
-# the rings of the planted log are the parts into which its root splits at three
-_RING = f"{_TREE}, ring AS (SELECT comp AS ring, u FROM big WHERE t = 3), {_MAIL}"
-_SIGN = """l0 AS (SELECT event_id AS u, CAST(json_extract_string(props, '$.k') AS BIGINT) AS ip, CAST(ts AS DATE) AS day FROM events WHERE event_type = 'signup'),
-x AS (SELECT 1000000000 + id AS u, (id // 80) % 5 AS ip, DATE '2024-01-12' + CAST(id // 400 AS INT) AS day FROM (SELECT unnest(range(800)) AS id)),
-l AS (SELECT * FROM l0 UNION ALL SELECT * FROM x WHERE day = DATE '2024-01-12' OR ip >= 2),
-n AS (SELECT ip, day, count(*) AS y FROM l GROUP BY ALL),
-s AS (SELECT ip, day, coalesce(y, 0) AS y FROM (SELECT * FROM (SELECT DISTINCT ip FROM n) i, (SELECT CAST(unnest(generate_series(min(day), max(day), INTERVAL 1 DAY)) AS DATE) AS day FROM n) g) LEFT JOIN n USING (ip, day)),
-o AS (SELECT *, row_number() OVER (PARTITION BY ip ORDER BY day) AS k FROM s),
-f AS (SELECT ip, day, y, k, CAST(y AS DOUBLE) AS s, CAST(y AS DOUBLE) AS nx FROM o WHERE k = 1 UNION ALL SELECT o.ip, o.day, o.y, o.k, f.nx, 0.5 * o.y + 0.5 * f.nx FROM f JOIN o ON o.ip = f.ip AND o.k = f.k + 1),
-fc AS (SELECT ip, day, y, s, y - s AS e, y / greatest(s, 1.0) AS r FROM f WHERE k > 1),
-al AS (SELECT * FROM fc WHERE e > (SELECT 2 * quantile_cont(y, 0.99) FROM (SELECT count(*) AS y FROM l0 GROUP BY ip, day)) AND r > 4),
-we AS (SELECT al.ip, al.day AS start, coalesce(min(z.day) FILTER (WHERE z.y <= b.y), max(z.day) + 1) AS until FROM al JOIN s b ON b.ip = al.ip AND b.day = al.day - 1 JOIN s z ON z.ip = al.ip AND z.day > al.day GROUP BY al.ip, al.day),
-w AS (SELECT ip, start, until, CAST(until - start AS BIGINT) AS days FROM (SELECT *, max(until) OVER (PARTITION BY ip ORDER BY start ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS p FROM we) WHERE p IS NULL OR start >= p)"""
-_ROUNDED = "CAST(round({}, 6) AS DOUBLE)"
-
-_DRAWN_SQL = """SELECT u AS "user", CAST('0x' || substr(md5(u || '|' || day), 1, 8) AS BIGINT) % 500 AS ip, day FROM (SELECT unnest(range(0, 10000)) AS u), (SELECT unnest(range(1, 11)) AS day)"""
-
-ORACLES = {
-    "strategy_random_logins": f"SELECT *, ip AS asn FROM ({_DRAWN_SQL})",
-    "strategy_random_degrees": f"""WITH x AS (SELECT DISTINCT "user" AS u, ip FROM ({_DRAWN_SQL})),
-e AS (SELECT count(*) AS w FROM x a JOIN x b ON a.ip = b.ip AND a.u < b.u GROUP BY a.u, b.u)
-SELECT t, count(*) FILTER (WHERE w >= t) AS n_edges, round(2.0 * count(*) FILTER (WHERE w >= t) / 10000, 4) AS mean_degree, 2 * count(*) FILTER (WHERE w >= t) > 10000 AS above_critical
-FROM e, (SELECT unnest(range(1, 5)) AS t) GROUP BY t""",
-    **{f"edges_{b}_{log}": f"{_with(log)} SELECT * FROM e WHERE w >= 2" for b in BUILDERS for log in LOGS},
-    **{f"weight_distribution_{log}": f"{_with(log)} SELECT w, count(*) AS n_edges FROM e GROUP BY w" for log in LOGS},
-    **{f"pairs_generated_{log}": f"WITH {_DRAW}, l AS ({_LOG_SQL[log]}) SELECT count(*) AS n_keys, CAST(sum(c) AS BIGINT) AS n_records, max(c) AS hottest, CAST(sum(c * (c - 1) // 2) AS BIGINT) AS n_pairs FROM (SELECT count(DISTINCT u) AS c FROM l GROUP BY ip, day)" for log in LOGS},
-    "edges_ip_weight": f"{_with('events', 'ip')} SELECT * FROM e WHERE w >= 2",
-    "edges_ipday_weight": f"WITH l AS ({_LOG_SQL['events']}) SELECT a.u AS u1, b.u AS u2, count(*) AS w FROM l a JOIN l b ON a.ip = b.ip AND a.day = b.day AND a.u < b.u GROUP BY 1, 2 HAVING count(*) >= 2",
-    "degrees_events": f"{_with('events')} SELECT user, count(*) AS degree FROM (SELECT u1 AS user FROM e WHERE w >= 2 UNION ALL SELECT u2 FROM e WHERE w >= 2) GROUP BY 1".replace("AS user", 'AS "user"').replace("SELECT user", 'SELECT "user"'),
-    "prefilter_multi_as": f"""WITH l AS ({_LOG_SQL['lineitem']}) SELECT u AS "user", ip, CAST(CAST(day AS DATE) AS VARCHAR) AS day, asn FROM l WHERE u IN (SELECT u FROM l GROUP BY u HAVING count(DISTINCT asn) >= 2)""",
-    "comm_summary_keys": f"WITH l AS ({_LOG_SQL['lineitem']}) " + " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS parts, count(*) AS n_keys FROM (SELECT DISTINCT u % {p}, ip, day FROM l)" for p in (10, 40, 240)),
-    "comm_selected_records": f"WITH l AS ({_LOG_SQL['lineitem']}) " + " UNION ALL ".join(f"SELECT CAST({p} AS BIGINT) AS parts, CAST(sum(k) AS BIGINT) AS n_records FROM (SELECT a.u, s.p, count(*) AS c FROM l a JOIN (SELECT DISTINCT u % {p} AS p, ip, day FROM l) s ON a.ip = s.ip AND a.day = s.day AND s.p <> a.u % {p} GROUP BY ALL HAVING count(*) >= 2) JOIN (SELECT u, count(*) AS k FROM l GROUP BY u) USING (u)" for p in (10, 40)),
-    "components_star_planted": f"""{_with('planted')}, {_closure(3)} SELECT u AS "user", comp FROM c3""",
-    "transition_curve_events": f"{_with('events')}, {', '.join(_closure(t) for t in range(2, 8))} " + " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS t, coalesce(max(n), 0) AS largest FROM (SELECT count(*) AS n FROM c{t} GROUP BY comp)" for t in range(2, 8)),
-    "ring_tree": f"""{_TREE} SELECT t, comp, u AS "user", size FROM big""",
-    "ring_members": f"""{_RING} SELECT ring, u AS "user" FROM ring""",
-    "hist_email_size": f"{_RING} SELECT ring, bin, {_ROUNDED.format('n / sum(n) OVER (PARTITION BY ring)')} AS mass FROM (SELECT ring, CAST(floor(size / 500) AS BIGINT) AS bin, CAST(sum(n) AS DOUBLE) AS n FROM ring JOIN mail USING (u) GROUP BY 1, 2)",
-    "peakness": f"{_RING}, h AS (SELECT ring, bin, round(n / sum(n) OVER (PARTITION BY ring), 6) AS m FROM (SELECT ring, CAST(floor(size / 500) AS BIGINT) AS bin, CAST(sum(n) AS DOUBLE) AS n FROM ring JOIN mail USING (u) GROUP BY 1, 2)), t AS (SELECT ring, bin AS top FROM h QUALIFY row_number() OVER (PARTITION BY ring ORDER BY m DESC, bin) = 1) SELECT ring, {_ROUNDED.format('sum(m)')} AS s2 FROM h JOIN t USING (ring) WHERE abs(bin - top) <= 1 GROUP BY ring",
-    "naming_score_planted": f"{_RING}, t AS (SELECT ring, regexp_replace(substr(nm, 2), '[0-9a-f]', 'h', 'g') AS t, substr(nm, 1, 1) AS a FROM (SELECT ring, CASE WHEN u % 5 = 0 THEN 'w' || substr(md5(CAST(u AS VARCHAR)), 1, 16) WHEN u % 5 = 1 THEN 'x' || substr(md5(CAST(u AS VARCHAR)), 1, 15) ELSE c_name END AS nm FROM ring JOIN customer ON c_custkey = u)) SELECT ring, CAST(sum(c) AS BIGINT) AS n, {_ROUNDED.format('max(c) / sum(c)')} AS score FROM (SELECT ring, a, t, count(*) AS c FROM t GROUP BY ALL) GROUP BY ring",
-    "overlap_graph": f"{_RING}, k AS (SELECT u FROM draw WHERE d = 1 AND ((g < 2 AND r % 10 < 8) OR (g >= 2 AND u % 97 = 3))), c AS (SELECT (SELECT count(*) FROM ring) AS n_detected, (SELECT count(*) FROM k) AS n_known, (SELECT count(*) FROM ring JOIN k USING (u)) AS n_both) SELECT *, {_ROUNDED.format('n_both / n_detected')} AS known_share, {_ROUNDED.format('1 - n_both / n_detected')} AS new_share, {_ROUNDED.format('n_both / n_known')} AS recall FROM c",
-    "fp_signup_dates": f"WITH p AS (SELECT o_custkey AS u, CASE WHEN CAST(min(o_orderdate) AS DATE) < DATE '1995-03-01' THEN 1.0 ELSE 0.0 END AS old FROM orders GROUP BY 1) SELECT {_ROUNDED.format('avg(old) FILTER (WHERE u % 5 < 2)')} AS detected_old, {_ROUNDED.format('avg(old)')} AS population_old FROM p",
-    "signup_series": f"WITH RECURSIVE {_SIGN} SELECT * REPLACE (CAST(CAST(day AS DATE) AS VARCHAR) AS day) FROM s",
-    "ewma_forecast": f"WITH RECURSIVE {_SIGN} SELECT * REPLACE (CAST(CAST(day AS DATE) AS VARCHAR) AS day) FROM fc",
-    "signup_alarms": f"WITH RECURSIVE {_SIGN} SELECT * REPLACE (CAST(CAST(day AS DATE) AS VARCHAR) AS day) FROM al",
-    "anomaly_windows": f"WITH RECURSIVE {_SIGN} SELECT * REPLACE (CAST(CAST(start AS DATE) AS VARCHAR) AS start, CAST(CAST(until AS DATE) AS VARCHAR) AS until) FROM w",
-    "signup_suspects": f"""WITH RECURSIVE {_SIGN} SELECT DISTINCT l.u AS "user", l.ip FROM l JOIN w ON l.ip = w.ip AND l.day >= w.start AND l.day < w.until""",
-}
+__all__ = ["LOGS", "M", "ORACLES", "QUERIES"]

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import units, weighed
 
@@ -13,7 +14,18 @@ def pairs(logins: DataFrame, weight: str = "as") -> DataFrame:
     return a.join(b, ["ip", "day"]).where("u1 < u2").select("u1", "u2", "unit")
 
 
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as", partitions: int | None = None) -> DataFrame:
-    """Edges (u1, u2, w).  A unit that two address-days share counts once, so the count is over distinct units."""
-    x = logins.repartition(partitions, "ip", "day") if partitions else logins
-    return weighed(pairs(x, weight).distinct(), w_min)
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", local_dedup: bool = True) -> DataFrame:
+    """Edges (u1, u2, w).  A unit that two address-days share counts once, so the count is over distinct units.
+
+    With ``local_dedup`` a task drops its own repeated pairs of one unit before they move (a partial aggregate);
+    without, every pair moves."""
+    made = pairs(logins, weight)
+    if not local_dedup:
+        made = made.repartition("u1", "u2")
+    return weighed(made.distinct(), w_min)
+
+
+def dedup_gain(logins: DataFrame, weight: str = "as") -> DataFrame:
+    """One row: pairs made, pairs left when repeated pairs of one unit are dropped, and the share saved."""
+    n = pairs(logins, weight).groupBy("u1", "u2", "unit").agg(F.count("*").alias("c")).agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n_made"), F.count("*").alias("n_distinct"))
+    return n.selectExpr("n_made", "n_distinct", "round(1 - n_distinct / n_made, 6) AS saved")

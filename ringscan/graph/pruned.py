@@ -1,29 +1,39 @@
-"""Pruned flow: address-days of one user and users left with too few of them go before pairs are made."""
+"""Pruned flow: address-days of one user and users left with too few of them go before pairs are made.
+
+Each round is written once (checkpoint), so that no round reads the log again.  Address-days of more users
+than ``block`` are cut into blocks by a hash of the user; only their rows are copied, once for each
+block that theirs meets.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import keyed
+from ringscan.components.star import checkpointed
+
 from .common import units, weighed
 
+#: Users of one address-day that meet in one task.
+BLOCK = 2000
+
 
 def survivors(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2) -> DataFrame:
+    """The records (user, ip, day, unit, c) that can still make an edge; c counts the users of the address-day."""
     x = units(logins, weight)
-    for _ in range(rounds):
-        x = x.join(x.groupBy("ip", "day").agg(F.count("*").alias("c")).where("c > 1").drop("c"), ["ip", "day"], "left_semi")
-        x = x.join(x.groupBy("user").agg(F.countDistinct("unit").alias("c")).where(f"c >= {w_min}").drop("c"), "user", "left_semi")
-    return x
-
-
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2, blocks: int = 8) -> DataFrame:
-    """Edges (u1, u2, w).  Users of an address-day are cut into blocks by hash; block pairs (i <= j) meet, so a hot one is spread over many tasks."""
-    x = survivors(logins, w_min, weight, rounds).withColumn("i", F.expr(f"pmod(hash(user), {blocks})"))
-    left = x.selectExpr("user AS ua", "ip", "day", "unit", "i", f"explode(sequence(i, {blocks - 1})) AS j")
+    for i in range(rounds + 1):
+        shared = x.groupBy("ip", "day").agg(F.count("*").alias("c")).where("c > 1")
+        x = x.join(shared, ["ip", "day"])
+        if i == rounds:
+            return x
+        wide = x.groupBy("user").agg(F.countDistinct("unit").alias("n")).where(f"n >= {w_min}").select("user")
+        x = checkpointed(x.drop("c").join(wide, "user", "left_semi")) if w_min > 1 else x.drop("c")
+
+
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2, block: int = BLOCK) -> DataFrame:
+    """Edges (u1, u2, w)."""
+    x = survivors(logins, w_min, weight, rounds).withColumn("b", F.expr(f"CAST(ceil(c / {block}) AS INT)")).withColumn("i", F.expr("CAST(pmod(hash(user), b) AS INT)"))
+    left = x.selectExpr("user AS ua", "ip", "day", "unit", "i", "explode(sequence(i, b - 1)) AS j")
     right = x.selectExpr("user AS ub", "ip", "day", "i AS j", "explode(sequence(0, i)) AS i")
     met = left.join(right, ["ip", "day", "i", "j"]).where("i < j OR ua < ub").selectExpr("least(ua, ub) AS u1", "greatest(ua, ub) AS u2", "unit")
     return weighed(met.distinct(), w_min)
-
-
-__all__ = ["build", "keyed", "survivors"]

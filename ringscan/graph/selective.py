@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ringscan.components.star import checkpointed
+
 from .common import units, weighed
 
 
@@ -13,23 +15,38 @@ def summaries(x: DataFrame) -> DataFrame:
     return x.select("pid", "ip", "day").distinct()
 
 
-def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "as", side: str = "parity", records: str = "matching") -> DataFrame:
-    """Records labelled with the place they go to.  side: both, upper or parity; records: matching or whole lists."""
-    x = units(logins, weight).withColumn("pid", F.expr(f"pmod(user, {parts})"))
+def _chosen(x: DataFrame, w_min: int, side: str, records: str, prune: str) -> DataFrame:
     s = summaries(x).withColumnRenamed("pid", "dest")
     rule = {"both": "pid <> dest", "upper": "dest < pid", "parity": "(dest < pid) = ((pid + dest) % 2 = 0) AND dest <> pid"}[side]
     match = x.join(s, ["ip", "day"]).where(rule)
-    chosen = match.groupBy("user", "dest").agg(F.count("*").alias("c")).where(f"c >= {w_min}").select("user", "dest")
+    if w_min <= 1:
+        users = match.select("user", "dest").distinct()
+    else:
+        count = {"keys": F.count("*"), "as": F.countDistinct("unit")}[prune]
+        users = match.groupBy("user", "dest").agg(count.alias("c")).where(f"c >= {w_min}").select("user", "dest")
     if records == "whole":
-        return x.join(chosen, "user")
-    return match.join(chosen, ["user", "dest"], "left_semi")
-
-
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40, side: str = "parity", records: str = "matching") -> DataFrame:
-    """Edges (u1, u2, w): remote records and the place's own meet on (place, address-day)."""
-    x = units(logins, weight).withColumn("dest", F.expr(f"pmod(user, {parts})"))
-    remote = shipped(logins, parts, w_min, weight, side, records).select("user", "ip", "day", "unit", "dest")
-    own = x.selectExpr("user AS v", "ip", "day", "dest")
-    far = remote.join(own, ["dest", "ip", "day"]).selectExpr("least(user, v) AS u1", "greatest(user, v) AS u2", "unit")
-    near = x.join(own, ["dest", "ip", "day"]).where("user < v").selectExpr("user AS u1", "v AS u2", "unit")
-    return weighed(far.union(near).distinct(), w_min)
+        return x.join(users, "user")
+    return match if w_min <= 1 else match.join(users, ["user", "dest"], "left_semi")
+
+
+def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "as", side: str = "parity", records: str = "matching", prune: str = "keys") -> DataFrame:
+    """Records labelled with the place they go to.
+
+    side: ``both`` places get the other's, or the ``upper`` one's go to the lower, or ``parity`` deals this evenly.
+    records: those ``matching`` the place's summary, or a user's ``whole`` list.  prune: a user is chosen by w_min
+    shared ``keys``, or (tighter) by w_min units (``as``) among them; w_min 1 chooses by any shared key."""
+    x = units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)"))
+    return _chosen(x, w_min, side, records, prune)
+
+
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40, side: str = "parity", records: str = "matching", prune: str = "keys", ship: int | None = None) -> DataFrame:
+    """Edges (u1, u2, w): remote records and the place's own meet on (place, address-day).
+
+    ``ship`` is the threshold of the selection where it isn't w_min (1: every user that shares anything)."""
+    x = checkpointed(units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
+    remote = _chosen(x, w_min if ship is None else ship, side, records, prune).select("user", "ip", "day", "unit", "dest")
+    own = x.selectExpr("user AS v", "ip", "day", "pid AS dest")
+    # one meeting of shipped and own records with the place's own
+    here = remote.selectExpr("*", "true AS far").unionByName(x.selectExpr("user", "ip", "day", "unit", "pid AS dest", "false AS far"))
+    met = here.join(own, ["dest", "ip", "day"]).where("far OR user < v").selectExpr("least(user, v) AS u1", "greatest(user, v) AS u2", "unit")
+    return weighed(met.distinct(), w_min)

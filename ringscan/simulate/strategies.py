@@ -1,25 +1,100 @@
-"""Simulated logins of accounts that a botmaster deals to bots, and the mean degree of their graph by threshold."""
+"""Simulated logins of accounts that a botmaster deals to bots, several runs side by side.
+
+Bots keep their address.  Accounts and addresses of run r are shifted by r * SHIFT, so that all runs are
+one log and one job; the run of a user is its quotient.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ringscan.components import forest
 from ringscan.graph import keyed
 
+SHIFT = 10_000_000
+
+
+def draw(*parts: str) -> str:
+    """SQL for a 32-bit number drawn by hash from the parts."""
+    return f"CAST(conv(substr(md5(concat_ws('|', {', '.join(parts)})), 1, 8), 16, 10) AS BIGINT)"
+
+
+def random_assignment(spark: SparkSession, accounts: int = 10_000, bots: int = 500, days: int = 10, runs: int = 1) -> DataFrame:
+    """Every account logs in once a day from a bot drawn at random."""
+    who = spark.range(runs * accounts).selectExpr(f"id div {accounts} AS run", f"id % {accounts} AS a").selectExpr("run", "a", f"explode(sequence(1, {days})) AS day")
+    return who.selectExpr(f"run * {SHIFT} + a AS user", f"run * {SHIFT} + {draw('a', 'day', 'run')} % {bots} AS ip", "CAST(day AS BIGINT) AS day").withColumn("asn", F.col("ip"))
+
+
+def queue_batch(spark: SparkSession, accounts: int = 10_000, bots: int = 500, days: int = 10, k: int = 20, runs: int = 1) -> DataFrame:
+    """Accounts wait in a fixed order; each day the bots come in a random order, and each takes the next k once."""
+    order = spark.range(runs * bots).selectExpr(f"id div {bots} AS run", f"id % {bots} AS bot").selectExpr("run", "bot", f"explode(sequence(1, {days})) AS day")
+    place = F.expr(f"row_number() OVER (PARTITION BY run, day ORDER BY {draw('bot', 'day', 'run')}, bot) - 1")
+    taken = order.withColumn("place", place).selectExpr("run", "bot", "day", f"explode(sequence(place * {k}, place * {k} + {k - 1})) AS a").where(f"a < {accounts}")
+    return taken.selectExpr(f"run * {SHIFT} + a AS user", f"run * {SHIFT} + bot AS ip", "CAST(day AS BIGINT) AS day").withColumn("asn", F.col("ip"))
+
+
+def queue_single(spark: SparkSession, accounts: int = 10_000, bots: int = 500, days: int = 10, online: float = 60.0, service: float = 3.0, seed: int = 7, runs: int = 1) -> DataFrame:
+    """One account a request: used accounts go to the queue's end, bots come as a Poisson stream (each once a day
+    on average) and stay for an exponential time (minutes).  A run is one sequence of events, so runs are the groups."""
+
+    def play(key, pdf):
+        import heapq
 
-def random_assignment(spark: SparkSession, accounts: int = 10_000, bots: int = 500, days: int = 10) -> DataFrame:
-    """Every account logs in once a day from a bot drawn at random (by hash); bots keep their address."""
-    who = spark.range(accounts).selectExpr("id AS user", f"explode(sequence(1, {days})) AS day")
-    drawn = "CAST(conv(substr(md5(concat(user, '|', day)), 1, 8), 16, 10) AS BIGINT)"
-    return who.selectExpr("user", f"{drawn} % {bots} AS ip", "CAST(day AS BIGINT) AS day").withColumn("asn", F.col("ip"))
+        import numpy as np
+        import pandas as pd
+
+        run = int(key[0])
+        rng = np.random.default_rng([seed, run])
+        came = np.cumsum(rng.exponential(1440.0 / bots, int(bots * days * 1.3) + 50))
+        came = came[came < 1440.0 * days]
+        leaves = came + rng.exponential(online, len(came))
+        bot = rng.integers(0, bots, len(came))
+        asks = [(t, i) for i, t in enumerate(came.tolist())]
+        heapq.heapify(asks)
+        head, rows = 0, []
+        while asks:
+            t, i = heapq.heappop(asks)
+            rows.append((run * SHIFT + head, run * SHIFT + int(bot[i]), int(t // 1440) + 1))
+            head = (head + 1) % accounts
+            if t + service < leaves[i]:
+                heapq.heappush(asks, (t + service, i))
+        return pd.DataFrame(rows, columns=["user", "ip", "day"]).drop_duplicates()
+
+    groups = spark.range(runs).withColumnRenamed("id", "run")
+    return groups.groupBy("run").applyInPandas(play, "user long, ip long, day long").withColumn("asn", F.col("ip"))
+
+
+def edges(logins: DataFrame, w_min: int = 2) -> DataFrame:
+    """Edges by distinct addresses shared at any time."""
+    return keyed.build(logins.withColumn("day", F.lit(0).cast("long")).distinct(), w_min, "ip")
 
 
 def mean_degrees(logins: DataFrame, accounts: int = 10_000, top: int = 4) -> DataFrame:
-    """Mean degree of the graph of edges of weight t and more, by t; the weight is of distinct addresses shared at any time.
+    """Mean degree of the graph of edges of weight t and more, by t.
 
     Above a mean degree of one a random graph has a giant component, below it has none.
     """
-    edges = keyed.build(logins.withColumn("day", F.lit(0).cast("long")).distinct(), 1, "ip")
-    at = edges.selectExpr(f"explode(sequence(1, {top})) AS t", "w").groupBy("t").agg(F.count(F.expr("IF(w >= t, 1, NULL)")).alias("n_edges"))
+    at = edges(logins, 1).selectExpr(f"explode(sequence(1, {top})) AS t", "w").groupBy("t").agg(F.count(F.expr("IF(w >= t, 1, NULL)")).alias("n_edges"))
     return at.selectExpr("CAST(t AS BIGINT) AS t", "n_edges", f"round(2.0D * n_edges / {accounts}, 4) AS mean_degree", f"2 * n_edges > {accounts} AS above_critical")
+
+
+def curve(weighted: DataFrame, top: int, runs: int = 1, t_start: int = 2) -> DataFrame:
+    """(t, largest): size of the largest component at each threshold, the mean over runs; 0 where nothing is linked."""
+    spark = weighted.sparkSession
+    at = forest.levels(forest.max_spanning(weighted.where(f"w >= {t_start}")), t_start)
+    grid = spark.range(t_start, top + 1).withColumnRenamed("id", "t")
+    if at is None:  # a forest too large for one task is searched level by level
+        from functools import reduce
+
+        from ringscan.components import star
+
+        at = reduce(DataFrame.unionByName, [star.run(weighted.where(f"w >= {t}")).withColumn("level", F.lit(t)) for t in range(t_start, top + 1)])
+    sizes = at.groupBy("level", "comp").agg(F.count("*").alias("n")).groupBy("level", F.expr(f"comp div {SHIFT}").alias("run")).agg(F.max("n").alias("n"))
+    mean = sizes.groupBy(F.col("level").cast("long").alias("t")).agg(F.sum("n").alias("n"))
+    return grid.join(F.broadcast(mean), "t", "left").selectExpr("t", f"round(coalesce(n, 0) / {runs}, 4) AS largest")
+
+
+def transition(sizes: DataFrame, accounts: int, giant: float = 0.5) -> DataFrame:
+    """One row t: the highest threshold at which the largest component holds that share of the accounts."""
+    return sizes.where(f"largest >= {giant * accounts}").agg(F.max("t").alias("t"))

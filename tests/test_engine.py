@@ -34,9 +34,10 @@ def test_components(spark):
     assert {tuple(r) for r in star.run(e).collect()} == {(1, 1), (2, 1), (3, 1), (7, 7), (8, 7), (9, 7)}
 
 
-def test_worked_tree_gives_a_d_e():
+def test_worked_tree_gives_a_d_e(spark):
     nodes = [(2, 0, None, 1000), (3, 1, 0, 500), (3, 2, 0, 490), (4, 3, 1, 450), (4, 4, 2, 240), (4, 5, 2, 230)]
-    assert rings.grouped(nodes) == [(3, 1), (4, 4), (4, 5)]
+    tree = spark.createDataFrame(nodes, "level int, comp long, parent long, size long")
+    assert {tuple(r) for r in rings.grouped(tree).collect()} == {(3, 1), (4, 4), (4, 5)}
 
 
 def test_forecast_by_hand(spark):
