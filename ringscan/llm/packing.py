@@ -26,7 +26,9 @@ from . import kernels as K
 from .common import keyed, table, written
 from .tokens import VOCABULARY, encoded
 
-LIMIT, GRID, RANK_GROUPS = 2048, 8, 32
+LIMIT, GRID = 2048, 8
+#: Pieces that are ranked in one task, about: a length class has as many groups as that needs.
+RANKED = 100_000
 
 
 def price(sizes: np.ndarray, value: np.ndarray, room: int) -> tuple[float, np.ndarray]:
@@ -119,8 +121,10 @@ def packed(docs: DataFrame, name: str = VOCABULARY, end: int = 1, limit: int = L
     """Pieces with their sequence_id and offset."""
     spark = docs.sparkSession
     kind = F.ceil(F.col("length") / grid).cast("int")
-    found = written(cut(docs, name, end, limit).withColumn("kind", kind).withColumn("part", F.expr(f"pmod(hash(doc_id, start), {RANK_GROUPS})")), "pieces")
-    groups = {(r.kind, r.part): r.n for r in found.groupBy("kind", "part").agg(F.count("*").alias("n")).collect()}  # at most limit / grid * RANK_GROUPS rows
+    found = written(cut(docs, name, end, limit).withColumn("kind", kind), "pieces")
+    parts = found.groupBy("kind").agg(F.expr(f"CAST(greatest(8, ceil(count(*) / {RANKED})) AS INT)").alias("parts"))  # at most limit / grid rows
+    found = found.join(F.broadcast(parts), "kind").withColumn("part", F.expr("pmod(hash(doc_id, start, ids_crc32), parts)")).drop("parts")
+    groups = {(r.kind, r.part): r.n for r in found.groupBy("kind", "part").agg(F.count("*").alias("n")).collect()}  # a row for RANKED pieces, and for each class
     before, total = [], Counter()
     for (k, p), n in sorted(groups.items()):
         before.append((k, p, total[k]))

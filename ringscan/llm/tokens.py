@@ -3,15 +3,16 @@
 Token ids: texts are cut into units at white space, and a task's distinct units only are encoded.  A shard is one file: blocks of documents
 in ascending key order, a sparse block index, a Bloom filter and a footer.  In a block every key
 is stored as the count of its leading bytes shared with the key before it and the rest (keys are
-8 big-endian bytes), with the number of ids and the ids as little-endian 2-byte integers.
+9 bytes: 0 for null or 1, then 8 big-endian bytes), with the number of ids and the ids as little-endian
+integers of 2 bytes, or of 4 where the vocabulary has more than 65,536 ids.
 
-Layout: blocks | index | Bloom bits | footer.  Index entry: first key (8 bytes), offset (8),
+Layout: blocks | index | Bloom bits | footer.  Index entry: first key (9 bytes), offset (8),
 length (4).  Footer (fixed): documents, tokens, index offset, index entries, Bloom offset, Bloom
-bytes, magic.  A lookup reads the footer, the Bloom filter and index, and one block.
+bytes, bytes of an id, magic.  A lookup reads the footer, the Bloom filter and index, and one block.
 
 Defined results: null texts are empty texts; an empty text has the end id alone; repeated rows
-are kept, next to each other; an empty table gives no shards and no rows; ids above 65535 are
-refused (this format is for vocabularies of at most 65,536 ids).
+are kept, next to each other; rows with a null id are kept and come first; an empty table gives
+no shards and no rows.
 """
 
 from __future__ import annotations
@@ -35,7 +36,8 @@ from .common import keyed, scratch, table
 
 #: The default vocabulary file; a parameter everywhere.
 VOCABULARY = "byte_bpe_50k.json"
-FOOTER, MAGIC, BLOCK_BYTES, BLOOM_BITS = struct.Struct("<qqqqqq8s"), b"SSTOKEN1", 1 << 16, 10
+FOOTER, MAGIC, BLOCK_BYTES, BLOOM_BITS = struct.Struct("<qqqqqqq8s"), b"SSTOKEN2", 1 << 16, 10
+KEY, ENTRY = 9, 21
 
 
 @functools.lru_cache(maxsize=2)
@@ -44,9 +46,7 @@ def tokenizer(name: str = VOCABULARY):
     from ringscan import _tokenizer_assets
     from tokenizers import Tokenizer
 
-    own = Tokenizer.from_file(name if "/" in name else _tokenizer_assets.path(name))
-    own.encode_special_tokens = True
-    return own
+    return Tokenizer.from_file(name if "/" in name else _tokenizer_assets.path(name))
 
 
 #: White space as the pre-tokenizer's pattern has it (fixed values).
@@ -72,6 +72,9 @@ class Encoder:
 
     def __init__(self, name: str):
         self.own = tokenizer(name)
+        added = [t.content for t in self.own.get_added_tokens_decoder().values()]
+        # the library finds added tokens before it cuts a text: texts that hold one are encoded whole
+        self.added = re.compile("|".join(map(re.escape, added))) if added else None
         self._clear()
 
     def _clear(self) -> None:
@@ -86,11 +89,15 @@ class Encoder:
         self.known = len(self.place)
 
     def __call__(self, texts: list[str]) -> list[np.ndarray]:
-        at = [np.fromiter(map(self.place.__getitem__, _UNIT.findall(t)), np.int64) for t in texts]
+        whole = {i: self.own.encode(t, add_special_tokens=False).ids for i, t in enumerate(texts) if self.added and self.added.search(t)}
+        at = [np.fromiter(map(self.place.__getitem__, () if i in whole else _UNIT.findall(t)), np.int64) for i, t in enumerate(texts)]
         if len(self.place) > self.known:
             self._learn()
         out = []
-        for a in at:
+        for i, a in enumerate(at):
+            if i in whole:
+                out.append(np.array(whole[i], np.uint32))
+                continue
             first, n = self.first[a], self.first[a + 1] - self.first[a]
             out.append(self.ids[np.arange(int(n.sum())) + np.repeat(first - np.cumsum(n) + n, n)])
         if self.known > KEPT_UNITS or len(self.ids) > 4 * KEPT_UNITS:
@@ -108,8 +115,17 @@ def encoded(texts: list[str], name: str = VOCABULARY) -> list[np.ndarray]:
     return encoder(name)(texts)
 
 
-def _key(doc_id: int) -> bytes:
-    return struct.pack(">Q", doc_id + (1 << 63))
+def _key(doc_id: int | None) -> bytes:
+    return bytes(KEY) if doc_id is None else b"\x01" + struct.pack(">Q", doc_id + (1 << 63))
+
+
+def _id(key: bytes) -> int | None:
+    return struct.unpack(">Q", key[1:])[0] - (1 << 63) if key[0] else None
+
+
+def _width(name: str) -> int:
+    """Bytes of an id in a shard."""
+    return 2 if tokenizer(name).get_vocab_size() <= 1 << 16 else 4
 
 
 def _bloom(keys: np.ndarray, bits: int) -> np.ndarray:
@@ -119,18 +135,21 @@ def _bloom(keys: np.ndarray, bits: int) -> np.ndarray:
 
 
 class ShardWriter:
-    def __init__(self, out):
+    def __init__(self, out, width: int = 2):
         self.out, self.at, self.index, self.block, self.before, self.keys, self.tokens = out, 0, [], bytearray(), b"", [], 0
+        self.width = width
 
-    def add(self, doc_id: int, ids: np.ndarray) -> None:
+    def add(self, doc_id: int | None, ids: np.ndarray) -> None:
+        if len(ids) and int(ids.max()) >> (8 * self.width):
+            raise ValueError(f"an id above {self.width} bytes")
         key = _key(doc_id)
         if not self.block:
             self.index.append((key, self.at))
             self.before = b""
         shared = next((i for i, (a, b) in enumerate(zip(key, self.before, strict=False)) if a != b), min(len(key), len(self.before)))
-        self.block += bytes([shared]) + key[shared:] + struct.pack("<I", len(ids)) + ids.astype("<u2").tobytes()
+        self.block += bytes([shared]) + key[shared:] + struct.pack("<I", len(ids)) + ids.astype(f"<u{self.width}").tobytes()
         self.before, self.tokens = key, self.tokens + len(ids)
-        self.keys.append(doc_id)
+        self.keys.append(doc_id or 0)
         if len(self.block) >= BLOCK_BYTES:
             self.flush()
 
@@ -150,7 +169,7 @@ class ShardWriter:
         flags[_bloom(np.array(self.keys, np.int64), bits).ravel()] = 1
         bloom = np.packbits(flags).tobytes()
         self.out.write(bloom)
-        self.out.write(FOOTER.pack(len(self.keys), self.tokens, where, len(self.index), where + 20 * len(self.index), len(bloom), MAGIC))
+        self.out.write(FOOTER.pack(len(self.keys), self.tokens, where, len(self.index), where + ENTRY * len(self.index), len(bloom), self.width, MAGIC))
 
 
 class Shard:
@@ -159,34 +178,34 @@ class Shard:
     def __init__(self, source):
         self.source, size = source, source.size()
         source.seek(size - FOOTER.size)
-        self.n_docs, self.n_tokens, at, n, self._bloom_at, self._bloom_size, magic = FOOTER.unpack(source.read(FOOTER.size))
+        self.n_docs, self.n_tokens, at, n, self._bloom_at, self._bloom_size, self.width, magic = FOOTER.unpack(source.read(FOOTER.size))
         if magic != MAGIC:
             raise ValueError("not a token shard")
         source.seek(at)
-        raw = source.read(20 * n)
-        self.index = [(raw[i : i + 8], *struct.unpack("<qI", raw[i + 8 : i + 20])) for i in range(0, len(raw), 20)]
+        raw = source.read(ENTRY * n)
+        self.index = [(raw[i : i + KEY], *struct.unpack("<qI", raw[i + KEY : i + ENTRY])) for i in range(0, len(raw), ENTRY)]
 
-    def _block(self, i: int) -> Iterator[tuple[int, np.ndarray]]:
+    def _block(self, i: int) -> Iterator[tuple[int | None, np.ndarray]]:
         _, at, size = self.index[i]
         self.source.seek(at)
         raw, p, key = self.source.read(size), 0, b""
         while p < size:
             shared = raw[p]
-            key = key[:shared] + raw[p + 1 : p + 9 - shared]
-            p += 9 - shared
+            key = key[:shared] + raw[p + 1 : p + 1 + KEY - shared]
+            p += 1 + KEY - shared
             (n,) = struct.unpack_from("<I", raw, p)
-            yield struct.unpack(">Q", key)[0] - (1 << 63), np.frombuffer(raw, "<u2", n, p + 4)
-            p += 4 + 2 * n
+            yield _id(key), np.frombuffer(raw, f"<u{self.width}", n, p + 4)
+            p += 4 + self.width * n
 
-    def __iter__(self) -> Iterator[tuple[int, np.ndarray]]:
+    def __iter__(self) -> Iterator[tuple[int | None, np.ndarray]]:
         for i in range(len(self.index)):
             yield from self._block(i)
 
-    def get(self, doc_id: int) -> list[np.ndarray]:
+    def get(self, doc_id: int | None) -> list[np.ndarray]:
         """The ids of every row with this key."""
         self.source.seek(self._bloom_at)
         bits = np.unpackbits(np.frombuffer(self.source.read(self._bloom_size), np.uint8))
-        if not bits[_bloom(np.array([doc_id], np.int64), len(bits)).ravel()].all():
+        if not bits[_bloom(np.array([doc_id or 0], np.int64), len(bits)).ravel()].all():
             return []
         import bisect
 
@@ -198,6 +217,11 @@ class Shard:
         return out
 
 
+def _files(folder: str) -> tuple[pafs.FileSystem, str]:
+    """The file system of a folder.  One without a scheme is on this machine: only tasks of a local session may use it."""
+    return pafs.FileSystem.from_uri(folder if ":" in folder else f"file://{folder}")
+
+
 def write_shards(docs: DataFrame, folder: str, name: str = VOCABULARY, end: int = 0) -> DataFrame:
     """Writes shards of ascending document ranges; returns (shard, path, n_docs, n_tokens), materialised as small Parquet.
 
@@ -212,11 +236,11 @@ def write_shards(docs: DataFrame, folder: str, name: str = VOCABULARY, end: int
         from pyspark import TaskContext
 
         shard = TaskContext.get().partitionId()
-        fs, base = pafs.FileSystem.from_uri(folder if ":" in folder else f"file://{folder}")
+        fs, base = _files(folder)
         fs.create_dir(base, recursive=True)
         own, path, writer = f"{base}/.part-{uuid.uuid4().hex}", f"{base}/shard-{shard:06d}.sst", None
         out = fs.open_output_stream(own)
-        writer = ShardWriter(out)
+        writer = ShardWriter(out, _width(name))
         for batch in K.slices(batches):
             for d, ids in zip(batch.column(0).to_pylist(), encoded([t or "" for t in batch.column(1).to_pylist()], name), strict=True):
                 writer.add(d, np.append(ids, np.uint32(end)))
@@ -241,7 +265,7 @@ def read_shards(shards: DataFrame, folder: str) -> DataFrame:
         return spark.createDataFrame([], "doc_id long, start long, n_tokens long, ids_crc32 long")
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fs, _ = pafs.FileSystem.from_uri(folder if ":" in folder else f"file://{folder}")
+        fs, _ = _files(folder)
         for batch in batches:
             for path, start in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 rows = []
