@@ -6,8 +6,12 @@ anchors, so segments are dealt to shards by the anchor, and only those whose anc
 go on.  Equal segments are one entry with a multiplicity.  A shard's FM-index is searched
 backwards with all its segments; a window whose matches weigh two or more is repeated.
 
+A document's row is known by its id and its text's hash, so rows of one id with different texts don't
+mix.  Segments are equal by two 64-bit hashes, windows by the 64-bit hashes of their words one by one.
+
 Defined results: null and empty texts have no words; texts of fewer words than a window keep all;
-repeated rows are copies of each other, so their windows go; an empty table gives no rows.
+repeated rows are copies of each other, so their windows go; rows with a null id are judged like
+others; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -21,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import dropped, keyed, table, written
+from .common import ROW, dropped, matched, rows, table, written
 from .fmindex import FMIndex
 
 LENGTH, ANCHOR = 35, 12
@@ -61,15 +65,15 @@ def _located(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(K.mix(words.hash + np.uint64(7)))])
         edge = K.windows(words.hash, LENGTH)
         same = K.mix((edge[first] if len(first) else edge[:0]) + K.mix((edge[first + n - 1] if len(first) else edge[:0]) + n.astype(np.uint64))) + sums[first + n + LENGTH - 1] - sums[first]
-        ids = batch.column(0).to_numpy(zero_copy_only=False)
-        yield pa.RecordBatch.from_arrays([pa.array(anchor.view(np.int64)), pa.array(same.view(np.int64)), pa.array(ids[row].astype(np.int64)), pa.array(first - words.first[row], pa.int64()), pa.array(n, pa.int64()), pa.array(anchored(words, first, n, anchor), pa.int64())], names=["h", "s", "doc_id", "at", "n", "m"])
+        ids, hashes = (batch.column(i).to_numpy(zero_copy_only=False) for i in (2, 3))
+        yield pa.RecordBatch.from_arrays([pa.array(anchor.view(np.int64)), pa.array(same.view(np.int64)), pa.array(ids[row].astype(np.int64)), pa.array(hashes[row].astype(np.int64)), pa.array(first - words.first[row], pa.int64()), pa.array(n, pa.int64()), pa.array(anchored(words, first, n, anchor), pa.int64())], names=["h", "s", "key", "hash", "at", "n", "m"])
 
 
 def _payload(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in K.slices(batches):
         words = K.Words(*K.flat(batch.column(1)))
         h, s, c, w = [], [], [], []
-        for r, own in enumerate(batch.column(2).to_pylist()):
+        for r, own in enumerate(batch.column(4).to_pylist()):
             for x in own:
                 a = int(words.first[r]) + x["at"]
                 h.append(x["h"])
@@ -112,51 +116,50 @@ def _searched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def repeated(docs: DataFrame) -> DataFrame:
-    """(doc_id, hits): the word indexes at which a repeated window of the document starts."""
-    text = keyed(docs)
-    found = written(text.mapInArrow(_located, "h long, s long, doc_id long, at long, n long, m long"), "segments")
+    """(key, hash, hits): the word indexes at which a repeated window of the row starts."""
+    text = rows(docs)
+    found = written(text.mapInArrow(_located, "h long, s long, key long, hash long, at long, n long, m long"), "segments")
     twice = found.groupBy("h").agg(F.sum("m").alias("k")).where("k > 1").select("h")
     alive = written(found.join(twice, "h", "left_semi"), "alive")
     dropped(found)
-    entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "at", "n")).alias("r"))
-    asked = entry.groupBy("r.doc_id").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
-    payload = text.join(asked, "doc_id").select("doc_id", "text", "own").mapInArrow(_payload, "h long, s long, c long, w binary").dropDuplicates(["h", "s"])
+    entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("key", "hash", "at", "n")).alias("r"))
+    asked = entry.groupBy("r.key", "r.hash").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
+    payload = text.join(asked, ROW).select("doc_id", "text", *ROW, "own").mapInArrow(_payload, "h long, s long, c long, w binary").dropDuplicates(["h", "s"])
     shards = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     hits = payload.repartition(shards, "h").mapInArrow(_searched, "h long, s long, hits array<long>").where("size(hits) > 0")
-    places = alive.join(hits, ["h", "s"]).select("doc_id", F.expr("transform(hits, x -> x + at)").alias("p"))
-    return places.groupBy("doc_id").agg(F.array_sort(F.flatten(F.collect_set("p"))).alias("hits"))
+    places = alive.join(hits, ["h", "s"]).select(*ROW, F.expr("transform(hits, x -> x + at)").alias("p"))
+    return places.groupBy(*ROW).agg(F.array_sort(F.flatten(F.collect_set("p"))).alias("hits"))
 
 
 def removed(docs: DataFrame, kept_text: bool = False) -> DataFrame:
     """Per document: words, removed words, digest of the kept words, and (optionally) the kept text."""
-    text = keyed(docs)
-    both = text.join(repeated(docs), "doc_id", "left").select("doc_id", "text", "hits")
+    both = rows(docs).join(repeated(docs), ROW, "left").select("doc_id", "text", *ROW, "hits")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in K.slices(batches):
             words = K.Words(*K.flat(batch.column(1)))
             raw = words.raw.tobytes()
             n, gone, sha, kept = words.counts, np.zeros(batch.num_rows, np.int64), [], []
-            for r, hits in enumerate(batch.column(2).to_pylist()):
+            for r, hits in enumerate(batch.column(4).to_pylist()):
                 a, b = int(words.first[r]), int(words.last[r])
                 keep = ~K.cover(b - a, np.array(hits, np.int64), LENGTH) if hits else np.ones(b - a, bool)
                 gone[r] = (~keep).sum()
                 own = b" ".join(raw[s:e] for s, e in zip(words.start[a:b][keep].tolist(), words.end[a:b][keep].tolist(), strict=True))
                 sha.append(hashlib.sha256(own).hexdigest())
                 kept.append(own.decode("utf-8", "replace") if kept_text and hits else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(gone), pa.array(sha), pa.array(kept, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256", "kept_text"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(gone), pa.array(sha), pa.array(kept, pa.string()), batch.column(2), batch.column(3)], names=["doc_id", "n_words", "n_removed", "kept_sha256", "kept_text", "key", "hash"])
 
-    return both.mapInArrow(cut, "doc_id long, n_words long, n_removed long, kept_sha256 string, kept_text string")
+    return both.mapInArrow(cut, "doc_id long, n_words long, n_removed long, kept_sha256 string, kept_text string, key long, hash long")
 
 
 def op1_substring_dedup(spark, sf_dir: str) -> DataFrame:
-    return removed(table(spark, sf_dir, "documents")).drop("kept_text")
+    return removed(table(spark, sf_dir, "documents")).drop("kept_text", *ROW)
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated passages go; a document of which nothing is left goes too, others keep their row."""
-    cut = removed(docs, kept_text=True).where("n_removed > 0").dropDuplicates(["doc_id"]).selectExpr("doc_id", "n_words AS n_words_", "n_removed AS n_removed_", "kept_text AS kept_text_")
-    out = docs.join(cut, "doc_id", "left").where("n_removed_ IS NULL OR n_removed_ < n_words_").withColumn("text", F.coalesce("kept_text_", "text")).withColumn("n_chars", F.length("text").cast("long"))
+    cut = removed(docs, kept_text=True).where("n_removed > 0").dropDuplicates(ROW).selectExpr(*ROW, "n_words AS n_words_", "n_removed AS n_removed_", "kept_text AS kept_text_")
+    out = matched(docs, cut, "left").where("n_removed_ IS NULL OR n_removed_ < n_words_").withColumn("text", F.coalesce("kept_text_", "text")).withColumn("n_chars", F.length("text").cast("long"))
     return out.select(*docs.columns)
 
 
