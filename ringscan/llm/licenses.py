@@ -1,14 +1,20 @@
-"""License scans in SQL functions only.
+"""License scans by MinHash bands over overlapping text windows, in SQL functions only.
 
-A text's words are cut into overlapping windows, wherever its lines end.  Notices are sorted by
-length into classes (powers of two); a class of ``c`` words has windows of ``2 * c`` words in steps
-of ``c``, so that any passage of a notice's length lies whole in one.  Windows meet notices by every
-shingle that they share, so none is lost before exact shingle containment verifies it.
-Where two notices share ``CONTAINED`` of their shingles (versions of one header), a window must also
-hold a shingle that tells the one from the other.
+A text's words are cut into overlapping windows, wherever its lines end.  Notices are sorted by length into
+classes (powers of two); a class of ``c`` words has windows of ``2 * c`` words in steps of ``c``, so that any
+passage of a notice's length lies whole in one.  A window that holds CONTAINED of a notice's shingles has at
+least a similarity of 0.19 to it (0.8 * c / 2 common shingles in a union of 2 * c + 0.1 * c), and each band is the smallest
+hash of one permutation, so that BANDS bands meet with a probability of 1 - 0.81 ** 64, over 0.99999.  Only
+windows that hold a shingle which is some notice's smallest in a band can meet it in that band; bands are
+computed for these alone.  Notices whose band a window shares are verified by exact shingle containment.
+Where two notices share CONTAINED of their shingles (versions of one header), a window must also hold a
+shingle that tells the one from the other.
 
-Defined results: null and empty texts have no licence; repeated rows are judged alike; an empty
-table gives no rows; a notice needs two words; comment marks and punctuation between words don't count.
+Notices of up to 8 words have shingles of two words, longer ones of four.  All is done inside a document's row.
+
+Defined results: null and empty texts have no licence; repeated rows are judged alike, each for itself, and so are rows
+with a null id; an empty table gives no rows; a notice needs two words; comment marks and punctuation between
+words don't count.
 """
 
 from __future__ import annotations
@@ -71,39 +77,72 @@ TEMPLATES = {
     "cc-by-nd-4.0": ("Licensed under CC BY-ND 4.0.", "This work is licensed under a Creative Commons Attribution-NoDerivatives 4.0 International License.", "SPDX-License-Identifier: CC-BY-ND-4.0"),
     "cc-by-nc-4.0": ("Licensed under CC BY-NC 4.0.", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.", "SPDX-License-Identifier: CC-BY-NC-4.0"),
 }
-CONTAINED = 0.8
+CONTAINED, BANDS = 0.8, 64
+#: Words of a shingle, by the words of the notice.
+SHORT, LONG, UP_TO = 2, 4, 8
 #: What parts words: all but letters, digits and full stops inside a word.
 _BETWEEN = r"(?:[^a-z0-9.]|[.](?![a-z0-9])|(?<![a-z0-9])[.])+"
 
 
-def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> DataFrame:
-    """(shingle, notices) with a row for each shingle of the notices; a notice has its licence, class, size and what tells it from others."""
+def _lowest(shingles: str, value: str) -> str:
+    """Of each band, the smallest shingle hash (struct h, s) under the band's permutation, as ``value`` of it (b: the band)."""
+    return f"transform(sequence(0, {BANDS - 1}), b -> transform(array(array_min(transform({shingles}, s -> named_struct('h', xxhash64(s, b), 's', s)))), low -> {value})[0])"
+
+
+def _shingles(words: str, k: int) -> str:
+    return f"CASE WHEN size({words}) >= {k} THEN transform(sequence(1, size({words}) - {k - 1}), i -> xxhash64(slice({words}, i, {k}))) ELSE CAST(array() AS ARRAY<BIGINT>) END"
+
+
+def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> list:
+    """One row a notice (bounded by the list handed in): license, width, k, and its hashed shingles, the smallest of each band, bands,
+    and for every notice like it the shingles that tell them apart."""
     every = []
     for name, notices in sorted(known.items()):
         for notice in [notices] if isinstance(notices, str) else notices:
             words = [w for w in re.split(_BETWEEN, notice.lower()) if w]
             if len(words) < 2:
                 raise ValueError(f"a notice needs two words: {notice!r}")
-            every.append((name, 1 << (len(words) - 1).bit_length(), set(zip(words, words[1:], strict=False))))
+            k = SHORT if len(words) <= UP_TO else LONG
+            every.append((name, 1 << (len(words) - 1).bit_length(), k, {tuple(words[i : i + k]) for i in range(len(words) - k + 1)}))
     rows = []
-    for i, (name, width, own) in enumerate(every):
-        near = [own - s for n, _, s in every if n != name and len(own & s) >= CONTAINED * len(own) and own - s]
-        rows += [(a, b, i, name, width, len(own), [j for j, only in enumerate(near) if (a, b) in only], len(near)) for a, b in sorted(own)]
-    df = spark.createDataFrame(rows, "a string, b string, notice int, license string, width int, size int, apart array<int>, n_apart int")
-    return df.selectExpr("xxhash64(a, b) AS shingle", "struct(notice, license, width, size, apart, n_apart) AS n").groupBy("shingle").agg(F.collect_list("n").alias("notices"))
+    for name, width, k, own in every:
+        near = [sorted(map(list, own - s)) for n, _, j, s in every if n != name and j == k and len(own & s) >= CONTAINED * len(own) and own - s]
+        rows.append((name, width, k, sorted(map(list, own)), near))
+    df = spark.createDataFrame(rows, "license string, width int, k int, own array<array<string>>, near array<array<array<string>>>")
+    df = df.selectExpr("license", "width", "k", "transform(own, x -> xxhash64(x)) AS sh", "transform(near, a -> transform(a, x -> xxhash64(x))) AS apart")
+    return df.selectExpr("*", f"array_distinct({_lowest('sh', 'low.s')}) AS lowest", f"{_lowest('sh', 'xxhash64(low.h, b)')} AS bands").orderBy("license", "sh").collect()
+
+
+def _longs(values: Iterable[int]) -> str:
+    # the smallest 64-bit number has no literal of its own
+    return "CAST(array(" + ", ".join(f"{v}L" if v > -(1 << 63) else "-9223372036854775807L - 1L" for v in values) + ") AS ARRAY<BIGINT>)"
+
+
+def _windows(width: int, k: int, lowest: set[int]) -> str:
+    """The candidate windows of a class: the shingles of every window with one of the notices' smallest ones."""
+    places = f"filter(sequence(0, size(sh{k}) - 1), p -> array_contains(own, sh{k}[p]))"
+    starts = f"filter(array_distinct(flatten(transform({places}, p -> array(p div {width}, p div {width} - 1)))), j -> j >= 0)"
+    cut = f"transform({starts}, j -> named_struct('width', {width}, 'sh', slice(sh{k}, CAST(j * {width} + 1 AS INT), {2 * width - k + 1})))"
+    return f"transform(array(array_intersect(sh{k}, {_longs(sorted(lowest))})), own -> CASE WHEN size(own) > 0 THEN {cut} ELSE CAST(array() AS ARRAY<STRUCT<width: INT, sh: ARRAY<BIGINT>>>) END)[0]"
 
 
 def scan(docs: DataFrame, known: dict[str, str | Iterable[str]] = TEMPLATES) -> DataFrame:
     """(doc_id, licenses, n_licenses): the licences of each document with a verified window, sorted."""
-    words = keyed(docs).select("doc_id", F.expr("xxhash64(text)").alias("row"), F.split(F.lower("text"), _BETWEEN).alias("w")).where("size(w) > 1")
-    pairs = words.selectExpr("doc_id", "row", "posexplode(zip_with(slice(w, 1, size(w) - 1), slice(w, 2, size(w) - 1), (a, b) -> xxhash64(a, b))) AS (at, shingle)")
-    hits = pairs.join(F.broadcast(templates(docs.sparkSession, known)), "shingle").selectExpr("doc_id", "row", "at", "shingle", "inline(notices)")
-    # a word lies in the window that starts in its own step and in the one before
-    cut = hits.selectExpr("doc_id", "row", "shingle", "notice", "license", "size", "apart", "n_apart", "explode(array(at div width, at div width - 1)) AS window")
-    held = cut.groupBy("doc_id", "row", "notice", "license", "size", "n_apart", "window").agg(F.collect_set("shingle").alias("s"), F.collect_set("apart").alias("apart"))
-    met = held.where(f"size(s) >= {CONTAINED} * size AND size(array_distinct(flatten(apart))) = n_apart")
-    found = met.groupBy("doc_id").agg(F.array_sort(F.collect_set("license")).alias("licenses"))
-    return keyed(docs).select("doc_id").join(found, "doc_id", "left").select("doc_id", F.coalesce(F.array_join("licenses", ","), F.lit("")).alias("licenses"), F.coalesce(F.size("licenses"), F.lit(0)).cast("long").alias("n_licenses"))
+    notices = templates(docs.sparkSession, known)
+    words = keyed(docs).select("doc_id", F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), _BETWEEN), lambda w: w != "").alias("w"))
+    kinds = sorted({(r.width, r.k) for r in notices})
+    shingled = words.selectExpr("doc_id", *(f"{_shingles('w', k)} AS sh{k}" for k in sorted({k for _, k in kinds})))
+    cut = [_windows(width, k, {s for r in notices if (r.width, r.k) == (width, k) for s in r.lowest}) for width, k in kinds]
+    windows = shingled.selectExpr("doc_id", f"concat({', '.join(cut)}) AS windows")
+    banded = windows.selectExpr("doc_id", f"transform(windows, x -> named_struct('width', x.width, 'sh', x.sh, 'bands', {_lowest('x.sh', 'xxhash64(low.h, b)')})) AS windows")
+    met = [
+        f"CASE WHEN exists(windows, x -> x.width = {r.width} AND arrays_overlap(x.bands, {_longs(r.bands)}) AND size(array_intersect(x.sh, {_longs(r.sh)})) >= {CONTAINED * len(r.sh)}"
+        + "".join(f" AND arrays_overlap(x.sh, {_longs(a)})" for a in r.apart)
+        + f") THEN '{r.license.replace(chr(39), chr(92) + chr(39))}' END"
+        for r in notices
+    ]
+    found = f"CASE WHEN size(windows) = 0 THEN CAST(array() AS ARRAY<STRING>) ELSE array_sort(array_distinct(array_compact(array({', '.join(met)})))) END" if met else "CAST(array() AS ARRAY<STRING>)"
+    return banded.selectExpr("doc_id", f"{found} AS found").selectExpr("doc_id", "array_join(found, ',') AS licenses", "CAST(size(found) AS BIGINT) AS n_licenses")
 
 
 def op5_licenses(spark, sf_dir: str) -> DataFrame:
