@@ -10,7 +10,9 @@ still hold several components (texts with a common passage, mostly) are then ver
 they share one of their rarest shingles, early enough in both orders for a link.  Links are confirmed on full shingle sets.
 
 Defined results: null texts and texts without words have an empty set and no link; fewer than
-five words are one shingle; repeated rows are in one class; an empty table gives no rows.
+five words are one shingle; repeated rows are in one class; rows of one id with different texts are linked with each
+other, as they are one document by its id; a component of rows with null ids only has a null id; an empty table
+gives no rows.  Ids lie below ``SPARE``, from where on sets without an id of their own are numbered.
 """
 
 from __future__ import annotations
@@ -25,9 +27,10 @@ from pyspark.sql import functions as F
 from ringscan.components import star
 
 from . import kernels as K
-from .common import keyed, table, written
+from .common import ROW, matched, rows, table, written
 
 SHINGLE, PERMUTATIONS, ROWS = 5, 64, 4
+SPARE = 1 << 62
 #: Rounds in which one pivot of each bucket meets the bucket, before what is left is met by its rarest shingles.
 ROUNDS = 2
 _MULT = (K.mix(np.arange(1, PERMUTATIONS + 1, dtype=np.uint64)) | np.uint64(1)).tolist()
@@ -69,13 +72,13 @@ def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     low, high = K.mix(low * np.uint64(3) + np.minimum.reduceat(h, heads)), K.mix(high * np.uint64(3) + np.maximum.reduceat(h, heads))
                 bands[:, 2 * b], bands[:, 2 * b + 1] = low.view(np.int64), high.view(np.int64)
         lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum((n > 0) * bands.shape[1])]), pa.int32()), pa.array(bands.ravel(), pa.int64()))
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ident[:, 0]), pa.array(ident[:, 1]), lists], names=["doc_id", "n_shingles", "s1", "s2", "bands"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ident[:, 0]), pa.array(ident[:, 1]), lists, batch.column(2), batch.column(3)], names=["doc_id", "n_shingles", "s1", "s2", "bands", "key", "hash"])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in K.slices(batches):
         hashes, off = shingles(batch)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(off, pa.int32()), pa.array(hashes.view(np.int64)))], names=["cls", "s"])
+        yield pa.RecordBatch.from_arrays([batch.column(2), pa.ListArray.from_arrays(pa.array(off, pa.int32()), pa.array(hashes.view(np.int64)))], names=["cls", "s"])
 
 
 def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -117,37 +120,54 @@ def _prefix_pairs(rest: DataFrame, sets: DataFrame) -> DataFrame:
     return stray.join(mixed, "sh").where("cx <> comp AND 7 * least(after, ax) >= 3 * (n + nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
 
 
-def components(docs: DataFrame) -> DataFrame:
-    """One row per document: its set's size and the smallest document reachable over links."""
-    signed = written(keyed(docs).mapInArrow(_signed, "doc_id long, n_shingles long, s1 long, s2 long, bands array<long>"), "signed")
-    classes = signed.where("n_shingles > 0").groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("cls"))
-    member = signed.join(classes, ["s1", "s2", "n_shingles"], "left").select("doc_id", "n_shingles", F.coalesce("cls", "doc_id").alias("cls"))
-    rep = signed.join(classes.select("cls"), signed.doc_id == F.col("cls"), "left_semi").dropDuplicates(["doc_id"])
-    banded = rep.selectExpr("doc_id AS cls", "n_shingles AS n", "posexplode(bands) AS (band, key)")
+def _classes(signed: DataFrame) -> DataFrame:
+    """(s1, s2, n_shingles, doc_id, key, hash, cls): every different set with the row that stands for it (of the smallest id) and its number,
+    which is that id; where another set of the id has it already, and for rows without an id, a number of its own."""
+    sets = signed.where("n_shingles > 0").groupBy("s1", "s2", "n_shingles").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "key", "hash")).alias("r"))
+    sets = sets.selectExpr("s1", "s2", "n_shingles", "r.doc_id AS doc_id", "r.key AS key", "r.hash AS hash")
+    first = sets.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min(F.struct("n_shingles", "s1", "s2")).alias("f"))
+    own = sets.join(first, "doc_id", "left").withColumn("owner", F.expr("coalesce(f = struct(n_shingles, s1, s2), false)")).drop("f")
+    return written(own.withColumn("cls", F.expr(f"IF(owner, doc_id, {SPARE}L + monotonically_increasing_id())")), "classes")
+
+
+def _joined(docs: DataFrame) -> DataFrame:
+    """(doc_id, key, hash, n_shingles, comp): every row with its set's size and its component's number, which is null without shingles."""
+    text = rows(docs)
+    signed = written(text.mapInArrow(_signed, "doc_id long, n_shingles long, s1 long, s2 long, bands array<long>, key long, hash long"), "signed")
+    classes = _classes(signed)
+    rep = signed.select("key", "hash", "n_shingles", "bands").join(classes.select(*ROW, "cls"), ROW).dropDuplicates(["cls"])
+    banded = rep.selectExpr("cls", "n_shingles AS n", "posexplode(bands) AS (band, bucket)").withColumnRenamed("bucket", "key")
     shared = banded.groupBy("band", "key").agg(F.count("*").alias("c")).where("c > 1")
-    rows = written(banded.join(shared, ["band", "key"]), "buckets")
+    buckets = written(banded.join(shared, ["band", "key"]), "buckets")
     # the class with the largest buckets is the likeliest centre of its group, and every bucket's first pivot
-    central = rows.groupBy("cls").agg(F.sum("c").alias("central"))
-    text = keyed(docs).join(central.select(F.col("cls").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    sets = written(text.mapInArrow(_sets, "cls long, s array<long>"), "sets")
-    rows = written(rows.drop("c").join(central, "cls"), "ranked")
+    central = buckets.groupBy("cls").agg(F.sum("c").alias("central"))
+    asked = classes.select(*ROW, "cls").join(central.select("cls"), "cls", "left_semi")
+    sets = written(text.join(asked, ROW).dropDuplicates(ROW).select("doc_id", "text", "cls").mapInArrow(_sets, "cls long, s array<long>"), "sets")
+    buckets = written(buckets.drop("c").join(central, "cls"), "ranked")
     rank = F.struct("central", -F.col("cls"))
-    pivots = rows.groupBy("band", "key").agg(F.max_by("cls", rank).alias("pivot"))
-    tally = rows.join(pivots, ["band", "key"]).where("cls <> pivot").groupBy("cls", "pivot").agg(F.count("*").alias("c"), F.max("central").alias("central"))
+    pivots = buckets.groupBy("band", "key").agg(F.max_by("cls", rank).alias("pivot"))
+    tally = buckets.join(pivots, ["band", "key"]).where("cls <> pivot").groupBy("cls", "pivot").agg(F.count("*").alias("c"), F.max("central").alias("central"))
     first = tally.groupBy("cls").agg(F.max_by("pivot", F.struct("c", -F.col("pivot"))).alias("pivot")).selectExpr("pivot AS u1", "cls AS u2")
-    links = written(_links(first, sets), "links")
+    same_id = classes.where("doc_id IS NOT NULL AND NOT owner").selectExpr("doc_id AS u1", "cls AS u2")
+    links = written(_links(first, sets).union(same_id), "links")
     for _ in range(ROUNDS):
         # one pivot of the rarer components meets its whole bucket, and is settled there
-        rows = written(_mixed(_labelled(rows, links), "band", "key").drop("low"), "mixed")
-        pivots = rows.groupBy("band", "key").agg(F.max_by(F.struct("cls", "n", "comp"), F.struct(F.col("comp") != F.col("main"), "central", -F.col("cls"))).alias("p"))
-        met = rows.join(pivots, ["band", "key"])
+        buckets = written(_mixed(_labelled(buckets, links), "band", "key").drop("low"), "mixed")
+        pivots = buckets.groupBy("band", "key").agg(F.max_by(F.struct("cls", "n", "comp"), F.struct(F.col("comp") != F.col("main"), "central", -F.col("cls"))).alias("p"))
+        met = buckets.join(pivots, ["band", "key"])
         pairs = met.where("comp <> p.comp AND 100 * least(n, p.n) >= 75 * greatest(n, p.n)").selectExpr("least(p.cls, cls) AS u1", "greatest(p.cls, cls) AS u2").distinct()
-        rows = met.where("cls <> p.cls").select("band", "key", "cls", "n", "central")
+        buckets = met.where("cls <> p.cls").select("band", "key", "cls", "n", "central")
         links = written(links.union(_links(pairs, sets)), "links")
-    rest = written(_mixed(_labelled(rows, links), "band", "key").select("cls", "n", "comp").distinct(), "rest")
+    rest = written(_mixed(_labelled(buckets, links), "band", "key").select("cls", "n", "comp").distinct(), "rest")
     links = written(links.union(_links(_prefix_pairs(rest, sets), sets)), "links")
     last = star.run(links)
-    return member.join(last, member.cls == last.user, "left").select("doc_id", "n_shingles", F.coalesce("comp", "cls").alias("component_id"))
+    comp = classes.join(last, classes.cls == last.user, "left").select("s1", "s2", "n_shingles", F.coalesce("comp", "cls").alias("comp"))
+    return signed.select("doc_id", "key", "hash", "s1", "s2", "n_shingles").join(comp, ["s1", "s2", "n_shingles"], "left").select("doc_id", "key", "hash", "n_shingles", "comp")
+
+
+def components(docs: DataFrame) -> DataFrame:
+    """One row per document: its set's size and the smallest document reachable over links."""
+    return _joined(docs).selectExpr("doc_id", "n_shingles", f"CASE WHEN comp IS NULL THEN doc_id WHEN comp < {SPARE}L THEN comp END AS component_id")
 
 
 def op6_minmax_neardup(spark, sf_dir: str) -> DataFrame:
@@ -155,9 +175,12 @@ def op6_minmax_neardup(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component stays: the one with the smallest id (of repeated rows, one)."""
-    kept = components(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
+    """One document of each component stays: the one with the smallest id (of repeated rows, one; of one id's texts, that with
+    the smallest hash).  Texts without words have no component and stay, each once for an id."""
+    found = _joined(docs)
+    least = found.where("comp IS NOT NULL").groupBy("comp").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "key", "hash")).alias("r")).select("r.key", "r.hash")
+    kept = least.union(found.where("comp IS NULL").select(*ROW).distinct())
+    return matched(docs, kept, "left_semi").dropDuplicates(["row_key_", "row_hash_"]).select(*docs.columns)
 
 
 ORACLE = r"""
