@@ -6,7 +6,8 @@ rates.  Trees are fitted on a bounded sample of labelled rows (``FIT_ROWS``, by
 calibrated on rows that the trees haven't seen, and every document is scored on its whole text.
 
 Defined results: null and empty texts have the features of no words and the score these give;
-without labels of both kinds the score is 0 everywhere; repeated rows score alike.
+without labels of both kinds the score is 0 everywhere; repeated rows score alike, and rows with a null id like
+others; an empty table gives no rows; of several labels of a document the least counts; null labels don't.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .common import keyed, table
+from .common import ROW, keyed, matched, rows, table
 
 FIT_ROWS, LEXICON, TREES, DEPTH, RATE, BINS = 20_000, 4000, 60, 3, 0.2, 32
 #: Second-person words of four languages.
@@ -123,7 +124,7 @@ def fold(col: str = "doc_id"):
 
 def fitted(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS):
     """(lexicon, trees, knots), or None without labels of both kinds.  At most ``rows`` labelled rows are read for it."""
-    y = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("y")).where("doc_id IS NOT NULL AND y IN (0, 1)").dropDuplicates(["doc_id"])
+    y = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("y")).where("doc_id IS NOT NULL AND y IN (0, 1)").groupBy("doc_id").agg(F.min("y").alias("y"))
     chosen = y.where(fold() != 0).orderBy(F.expr("crc32(CAST(concat(doc_id, ' fit') AS BINARY))"), "doc_id").limit(rows)
     sample = keyed(docs).join(F.broadcast(chosen), "doc_id").selectExpr("doc_id", "text", "y", f"IF(crc32(CAST(CAST(doc_id AS STRING) AS BINARY)) % 5 = 1, 1, 0) AS held")
 
@@ -160,9 +161,8 @@ def fitted(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS):
     return lexicon, trees, isotonic(trees.margin(x[use]), v[use])
 
 
-def scored(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
-    """(doc_id, score)."""
-    sent = docs.sparkSession.sparkContext.broadcast(fitted(docs, labels, rows))
+def _scored(docs: DataFrame, labels: DataFrame, rows_: int) -> DataFrame:
+    sent = docs.sparkSession.sparkContext.broadcast(fitted(docs, labels, rows_))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = sent.value
@@ -171,9 +171,14 @@ def scored(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> DataFram
             if model:
                 lexicon, trees, (at, p) = model
                 out = np.interp(trees.margin(np.array([features(t or "", lexicon) for t in batch.column(1).to_pylist()])), at, p)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out)], names=["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out), batch.column(2), batch.column(3)], names=["doc_id", "score", "key", "hash"])
+
+    return rows(docs).mapInArrow(score, "doc_id long, score double, key long, hash long")
 
-    return keyed(docs).mapInArrow(score, "doc_id long, score double")
+
+def scored(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> DataFrame:
+    """(doc_id, score)."""
+    return _scored(docs, labels, rows).select("doc_id", "score")
 
 
 def op8_toxicity(spark, sf_dir: str) -> DataFrame:
@@ -183,5 +188,5 @@ def op8_toxicity(spark, sf_dir: str) -> DataFrame:
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a score of 0.5 or more go."""
-    bad = scored(docs, table(spark, sf_dir, "labels")).where("score >= 0.5").select("doc_id").distinct()
-    return docs.join(bad, "doc_id", "left_anti").select(*docs.columns)
+    bad = _scored(docs, table(spark, sf_dir, "labels"), FIT_ROWS).where("score >= 0.5").select(*ROW).distinct()
+    return matched(docs, bad, "left_anti").select(*docs.columns)
