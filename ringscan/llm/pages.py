@@ -1,60 +1,116 @@
 """Main text of web pages: nearest-URL page differencing over text blocks.
 
-Pages are sorted by host and URL path, and each is paired with its neighbour of the same host that
-is no copy of it.  Their text blocks are aligned by longest common subsequence and shared blocks are
-deleted; copies share over half of their text, and much of the rest.  Marked-up boilerplate (menus,
-headers, footers, asides, forms, scripts, adverts, comments) is left out by its tags and classes;
-the alignment decides in the same way on blocks inside and outside of article and main elements.
-
-Defined results: null or empty html gives an empty text; a page alone on its host is only stripped
-of marked boilerplate; repeated rows are copies of a page, so nothing is deleted between them,
-but what they share with the next different page is.
+Pages are sorted by host and URL path, and each is compared with the page before and the page after it on
+its host.  The text blocks of two pages are aligned by longest common subsequence.  Outside of article and
+main elements a block shared with either neighbour is deleted.  Inside of them authors repeat
+themselves, so only what both neighbours share and what stands in one run with the element's first or last block is
+template and deleted.  A neighbour that is a copy (over half of the text shared, and much of the rest) tells nothing.
+Marked-up boilerplate (menus, headers, footers, asides, forms, scripts, adverts, comments) is left out by
+its tags and classes before the comparison.
+
+The first and last page of a sorted partition meet their neighbours from the next partitions by a join, so the result
+doesn't depend on how pages are dealt.
+
+Defined results: null or empty html gives an empty text; a page alone on its host is only stripped of
+marked boilerplate; repeated rows are copies of a page, so nothing is deleted between them; rows with null ids or
+urls (no host) are pages like others; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import bisect
 import html
-import itertools
 import re
 from collections import Counter
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, written
 
-#: Elements that are never main text, elements that end a block, words of boilerplate classes.
+#: Elements that are never main text, elements that end a block, elements without content,
+#: elements whose start closes an open paragraph, and elements that a paragraph outside of them doesn't see.
 DROP = frozenset("nav header footer aside form script style noscript template svg iframe button select option textarea head dialog menu object".split())
 BLOCK = frozenset("p div article main section h1 h2 h3 h4 h5 h6 li ul ol dl dt dd table tr td th blockquote pre br hr figure figcaption body html address details summary tbody thead caption".split())
 VOID = frozenset("br hr img input meta link area base col embed source track wbr".split())
-MARKED = re.compile(r"(?i)(?:^|[\s_-])(?:ad|ads|advert\w*|banner|sponsor\w*|promo\w*|nav\w*|menu\w*|header|footer|sidebar\w*|side|aside|breadcrumb\w*|cookie\w*|consent|notice\w*|popup|modal|comment\w*|reply|replies|disqus|respond|share|sharing|social|related|newsletter|subscribe|widget\w*|copyright|legal|login|search)(?:$|[\s_-])")
+CLOSES_P = frozenset("p div article aside main nav section header footer form h1 h2 h3 h4 h5 h6 ul ol dl table blockquote pre hr figure figcaption address details dialog menu".split())
+SCOPE = frozenset("td th caption button object template html".split())
+#: Words of classes, ids and roles that mark boilerplate anywhere, and those that do so outside of article and main only.
+_ANY = r"ad|ads|advert\w*|banner|sponsor\w*|promo\w*|cookie\w*|consent|notice\w*|popup|modal|comment\w*|reply|replies|disqus|respond|newsletter|subscribe|nav|navbar|menu|sidebar\w*|breadcrumb\w*"
+_OUTSIDE = r"nav\w*|menu\w*|header|footer|side|aside|share|sharing|social|related|widget\w*|copyright|legal|login|search"
+MARKED = {inside: re.compile(rf"(?i)(?:^|[\s_-])(?:{words})(?:$|[\s_-])") for inside, words in ((True, _ANY), (False, f"{_ANY}|{_OUTSIDE}"))}
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?\]\]>|<![^>]*>|<\?[^>]*>|</?[a-zA-Z][^\s/>]*(?:\"[^\"]*\"|'[^']*'|[^>\"'])*>", re.S)
 _NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
 _CLASS = re.compile(r"""(?i)\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""")
 _HIDDEN = re.compile(r"""(?i)\shidden(?:\s|>|=)|display\s*:\s*none""")
+_RAW = {n: re.compile(rf"(?i)</{n}\s*>") for n in ("script", "style", "textarea")}
+#: Pairs of equal blocks up to which an alignment lists them.
+LISTED = 1 << 20
+
+Blocks = list[tuple[bool, str]]
+
+
+class _Open:
+    """The open elements; what is asked of them is kept as counts, so no question scans them."""
+
+    def __init__(self):
+        self.stack: list[tuple[str, bool, bool]] = []
+        self.names: Counter[str] = Counter()
+        self.dropped = self.article = 0
+        self.paragraphs: list[int] = []
+        self.scopes: list[int] = []
+
+    def push(self, name: str, dropped: bool) -> None:
+        article = name in ("article", "main")
+        for places, own in ((self.paragraphs, name == "p"), (self.scopes, name in SCOPE)):
+            if own:
+                places.append(len(self.stack))
+        self.stack.append((name, dropped, article))
+        self.names[name] += 1
+        self.dropped += dropped
+        self.article += article
+
+    def pop(self) -> str:
+        name, dropped, article = self.stack.pop()
+        self.names[name] -= 1
+        self.dropped -= dropped
+        self.article -= article
+        for places in (self.paragraphs, self.scopes):
+            if places and places[-1] == len(self.stack):
+                places.pop()
+        return name
+
+    def close(self, name: str) -> None:
+        if self.names[name]:
+            while self.pop() != name:
+                pass
 
+    def end_paragraph(self) -> None:
+        """Closes a paragraph left open, however many elements are open inside it."""
+        if self.paragraphs and self.paragraphs[-1] > (self.scopes[-1] if self.scopes else -1):
+            self.close("p")
 
-def blocks(page: str) -> list[tuple[bool, str]]:
+
+def blocks(page: str) -> Blocks:
     """(inside article or main, text) of each unmarked block, in page order."""
-    out: list[tuple[bool, str]] = []
-    stack: list[tuple[str, bool, bool]] = []  # name, dropped, article
-    text: list[str] = []
-    dropped = article = False
+    out: Blocks = []
+    at_, text, within = _Open(), [], False
 
     def end() -> None:
         if text:
             if own := " ".join(html.unescape("".join(text)).split()):
-                out.append((article, own))
+                out.append((within, own))
             text.clear()
 
     at = 0
     for m in _TOKEN.finditer(page):
         if m.start() < at:
             continue
-        if m.start() > at and not dropped:
+        if m.start() > at and not at_.dropped:
+            within = at_.article > 0
             text.append(page[at : m.start()])
         at = m.end()
         tag = m.group()
@@ -64,31 +120,25 @@ def blocks(page: str) -> list[tuple[bool, str]]:
         if name in BLOCK or name in DROP:
             end()
         if tag[1] == "/":
-            if any(n == name for n, _, _ in stack):
-                while stack.pop()[0] != name:
-                    pass
-        elif name in ("script", "style", "textarea"):
-            close = re.compile(rf"(?i)</{name}\s*>").search(page, at)
+            at_.close(name)
+        elif name in _RAW:
+            close = _RAW[name].search(page, at)
             at = close.end() if close else len(page)
-            continue
-        elif name not in VOID and not tag.endswith("/>"):
-            if name == "p" and stack and any(n == "p" for n, _, _ in stack[-3:]):
-                while stack.pop()[0] != "p":
-                    pass
-            marked = name in DROP and not (name == "header" and any(a for _, _, a in stack)) or any(MARKED.search(a or b or c) for a, b, c in _CLASS.findall(tag)) or bool(_HIDDEN.search(tag))
-            stack.append((name, marked and name not in ("html", "body"), name in ("article", "main")))
-        dropped, article = any(d for _, d, _ in stack), any(a for _, _, a in stack)
-    if at < len(page) and not dropped:
+        else:
+            if name in CLOSES_P:
+                at_.end_paragraph()
+            if name not in VOID and not tag.endswith("/>"):
+                marked = name in DROP and not (name == "header" and at_.article) or any(MARKED[at_.article > 0].search(a or b or c) for a, b, c in _CLASS.findall(tag)) or bool(_HIDDEN.search(tag))
+                at_.push(name, marked and name not in ("html", "body"))
+    if at < len(page) and not at_.dropped:
+        within = at_.article > 0
         text.append(page[at:])
     end()
     return out
 
 
-def shared(a: list[str], b: list[str]) -> set[int]:
-    """Indexes of a in a longest common subsequence of a and b (Hunt and Szymanski's method)."""
-    where: dict[str, list[int]] = {}
-    for j, x in enumerate(b):
-        where.setdefault(x, []).append(j)
+def _listed(a: list[str], b: list[str], where: dict[str, list[int]]) -> list[int]:
+    """Places of a in a longest common subsequence, by the pairs of equal lines (Hunt and Szymanski's method)."""
     ends: list[int] = []
     links: list[tuple] = []
     for i, x in enumerate(a):
@@ -100,14 +150,69 @@ def shared(a: list[str], b: list[str]) -> set[int]:
                 links.append(link)
             else:
                 ends[k], links[k] = j, link
-    out, at = set(), links[-1] if links else None
+    out, at = [], links[-1] if links else None
     while at:
-        out.add(at[0])
+        out.append(at[0])
         at = at[1]
     return out
 
 
-def compared(own: list[tuple[bool, str]], partner: list[tuple[bool, str]]) -> tuple[set[int], bool]:
+def _lengths(a: list[str], b: list[str]) -> np.ndarray:
+    """Length of a longest common subsequence of a and every prefix of b: one row of bits, a line of a at a time."""
+    n, full = len(b), (1 << len(b)) - 1
+    where: dict[str, int] = {}
+    places: dict[str, list[int]] = {}
+    for j, x in enumerate(b):
+        places.setdefault(x, []).append(j)
+    row = full
+    for x in a:
+        if x not in places:
+            continue
+        mask = where.get(x)
+        if mask is None:
+            bits = np.zeros(n, np.uint8)
+            bits[places[x]] = 1
+            mask = int.from_bytes(np.packbits(bits, bitorder="little").tobytes(), "little")
+            if 64 * len(places[x]) > n:  # frequent lines only are worth keeping
+                where[x] = mask
+        both = row & mask
+        row = ((row + both) | (row - both)) & full
+    bits = np.unpackbits(np.frombuffer(row.to_bytes(n // 8 + 1, "little"), np.uint8), bitorder="little")[:n]
+    return np.concatenate([[0], np.cumsum(1 - bits.astype(np.int64))])
+
+
+def shared(a: list[str], b: list[str], base: int = 0) -> set[int]:
+    """Indexes of a in a longest common subsequence of a and b.
+
+    Many equal lines would make a list of all their pairs quadratic: then a is halved, b is cut where the
+    halves' subsequences are longest together, and both parts are aligned (Hirschberg's method on rows of bits)."""
+    out, todo = set(), [(a, b, base)]
+    while todo:
+        a, b, base = todo.pop()
+        head = 0
+        while head < min(len(a), len(b)) and a[head] == b[head]:
+            head += 1
+        tail = 0
+        while tail < min(len(a), len(b)) - head and a[-1 - tail] == b[-1 - tail]:
+            tail += 1
+        out.update(range(base, base + head))
+        out.update(range(base + len(a) - tail, base + len(a)))
+        a, b, base = a[head : len(a) - tail], b[head : len(b) - tail], base + head
+        if not a or not b:
+            continue
+        where: dict[str, list[int]] = {}
+        for j, x in enumerate(b):
+            where.setdefault(x, []).append(j)
+        if len(a) == 1 or sum(len(where.get(x, ())) for x in a) <= LISTED:
+            out.update(base + i for i in _listed(a, b, where))
+            continue
+        half = len(a) // 2
+        cut = int((_lengths(a[:half], b) + _lengths(a[half:][::-1], b[::-1])[::-1]).argmax())
+        todo += [(a[:half], b[:cut], base), (a[half:], b[cut:], base + half)]
+    return out
+
+
+def compared(own: Blocks, partner: Blocks) -> tuple[set[int], bool]:
     """(indexes of own's blocks shared with the partner, whether the two are copies of one page).
 
     Copies share over half of the text of both, and what they don't share is empty on one side or
@@ -125,54 +230,85 @@ def _pairs(texts: Iterable[str]) -> set[tuple[str, ...]]:
     return {p for t in texts for w in [t.split()] for p in (zip(w, w[1:], strict=False) if len(w) > 1 else [tuple(w)])}
 
 
-def main_text(own: list[tuple[bool, str]], partner: list[tuple[bool, str]] | None) -> str:
-    gone, copy = compared(own, partner) if partner else (set(), False)
-    return " ".join(t for i, (_, t) in enumerate(own) if copy or i not in gone)
+def main_text(own: Blocks, before: Blocks | None = None, after: Blocks | None = None) -> str:
+    """The blocks that stay, beside the neighbours' blocks (None: no neighbour)."""
+    told = [gone for other in (before, after) if other is not None for gone, copy in [compared(own, other)] if not copy]
+    if not told:
+        return " ".join(t for _, t in own)
+    either, both = set().union(*told), told[0] & told[1] if len(told) == 2 else set()
+    inside = [i for i, (article, _) in enumerate(own) if article]
+    edge = set()
+    for run in (inside, inside[::-1]):
+        for i in run:
+            if i not in both:
+                break
+            edge.add(i)
+    return " ".join(t for i, (article, t) in enumerate(own) if i not in (edge if article else either))
 
 
-def texts(pages: Iterable[tuple]) -> Iterator[tuple[int, str, str]]:
-    """(page_id, url, text) of sorted pages (page_id, url, html, host): the partner is the last page before that is no copy, or else the first after."""
-    waiting: list[tuple] = []  # the copies that a host begins with
-    last: tuple | None = None  # host, blocks, partner
-    for page_id, url, page, host in pages:
-        own = blocks(page)
-        if last is None or last[0] != host:
-            yield from ((i, u, main_text(b, None)) for i, u, b in waiting)
-            waiting, last = [(page_id, url, own)], (host, own, None)
-            continue
-        if waiting:
-            first = waiting[0][2]
-            if own == first or compared(own, first)[1]:
-                own = first if own == first else own
-                waiting.append((page_id, url, own))
-                last = (host, own, None)
-                continue
-            yield from ((i, u, main_text(b, own)) for i, u, b in waiting)
-            waiting, partner = [], last[1]
-        else:
-            partner = last[2] if compared(own, last[1])[1] else last[1]
-        yield page_id, url, main_text(own, partner)
-        last = (host, own, partner)
-    yield from ((i, u, main_text(b, None)) for i, u, b in waiting)
+SORTED = "page_id long, url string, text string, place long, host string, html string, before string, after string, first boolean, last boolean"
 
 
-def extracted(pages: DataFrame) -> DataFrame:
-    """(page_id, url, text) of every page."""
-    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    rows = rows.withColumn("host", F.coalesce(F.expr("lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1))"), F.lit(""))).withColumn("path", F.coalesce(F.expr("regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)', 1)"), F.lit("")))
+def _paired(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts of a sorted partition's pages.  The first and the last one's neighbours may lie in another partition: these two
+    are handed on with their html and that of their neighbour here."""
+    from pyspark import TaskContext
+
+    place, rows, size = TaskContext.get().partitionId(), [], 0
+    window: list[tuple] = []  # the page before and the page at hand: (page_id, url, html, host, blocks, first)
+
+    def row(own: tuple, before: tuple | None, after: tuple | None, last: bool) -> tuple:
+        page_id, url, page, host, cut, first = own
+        before, after = (x if x and x[3] == host else None for x in (before, after))
+        if first or last:
+            return (page_id, url, None, place, host, page, before and before[2], after and after[2], first, last)
+        near = [x and x[4] for x in (before, after)]
+        return (page_id, url, main_text(cut, *near), place, None, None, None, None, False, False)
+
+    def batch_() -> pa.RecordBatch:
+        types = (pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.bool_(), pa.bool_())
+        names = [c.split()[0] for c in SORTED.split(", ")]
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+
+    for batch in batches:
+        for page_id, url, page, host in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            own = (page_id, url, page, host, blocks(page), not window)
+            if window:
+                rows.append(row(window[-1], window[-2] if len(window) > 1 else None, own, False))
+                size += len(page)
+            window = [*window[-1:], own]
+            if len(rows) >= 1000 or size > 1 << 24:
+                yield batch_()
+                rows, size = [], 0
+    if window:
+        rows.append(row(window[-1], window[-2] if len(window) > 1 else None, None, True))
+        yield batch_()
 
-    def pair(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows_ = (r for batch in batches for r in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True))
-        done = texts(rows_)
-        while some := list(itertools.islice(done, 1000)):
-            yield _rows(some)
 
-    def _rows(done: list[tuple]) -> pa.RecordBatch:
-        ids, urls, found = zip(*done, strict=True)
-        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(found, pa.string())], names=["page_id", "url", "text"])
+def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        ids, urls, own, before, after = (batch.column(i).to_pylist() for i in range(5))
+        texts = [main_text(blocks(page), *(None if x is None else blocks(x) for x in (b, a))) for page, b, a in zip(own, before, after, strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
-    parts = max(1, rows.rdd.getNumPartitions())
-    return rows.repartitionByRange(parts, "host", "path", "page_id").sortWithinPartitions("host", "path", "page_id").mapInArrow(pair, "page_id long, url string, text string")
+
+def extracted(pages: DataFrame, parts: int | None = None) -> DataFrame:
+    """(page_id, url, text) of every page."""
+    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
+    rows = rows.withColumn("host", F.coalesce(F.expr("lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1))"), F.lit(""))).withColumn("path", F.coalesce(F.expr("regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)', 1)"), F.lit("")))
+    parts = parts or max(1, rows.rdd.getNumPartitions())
+    order = ["host", "path", "page_id", "url", "html"]
+    done = written(rows.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("page_id", "url", "html", "host").mapInArrow(_paired, SORTED), "pages")
+    # two rows of each partition that has any; partitions without rows don't part neighbours
+    edges = done.where("first OR last")
+    at = edges.select("place").distinct().withColumn("k", F.expr("row_number() OVER (ORDER BY place)"))
+    edges = edges.join(at, "place")
+    left = edges.where("last").selectExpr("k + 1 AS k", "host AS host_l", "html AS html_l")
+    right = edges.where("first").selectExpr("k - 1 AS k", "host AS host_r", "html AS html_r")
+    near = edges.join(left, "k", "left").join(right, "k", "left")
+    hosts = "first AND host_l <=> host", "last AND host_r <=> host"
+    near = near.selectExpr("page_id", "url", "html", f"CASE WHEN NOT first THEN before WHEN {hosts[0]} THEN html_l END AS before", f"CASE WHEN NOT last THEN after WHEN {hosts[1]} THEN html_r END AS after")
+    return done.where("NOT first AND NOT last").select("page_id", "url", "text").unionByName(near.mapInArrow(_met, "page_id long, url string, text string"))
 
 
 def op9_page_text(spark, sf_dir: str) -> DataFrame:
