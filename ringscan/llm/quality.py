@@ -42,7 +42,7 @@ def measured(docs: DataFrame) -> DataFrame:
         struct(0L AS n, 0 AS upto), (s, p) -> struct(s.n + CAST(p + {WINDOW} - greatest(p, s.upto) AS BIGINT) AS n, p + {WINDOW} AS upto), s -> s.n) ELSE 0L END"""
     return grams.selectExpr(
         "doc_id", "CAST(size(w) AS BIGINT) AS n_words", f"CAST(length(translate(t, {_SPACES}, '')) AS BIGINT) AS word_chars",
-        "CAST(length(t) - length(translate(t, '#*$%&|<>[]', '')) - (length(t) - length(translate(t, '[]', ''))) AS BIGINT) AS n_symbols",
+        "CAST(length(t) - length(translate(t, '#*$%&|<>', '')) AS BIGINT) AS n_symbols",
         "CAST(size(lines) - size(array_distinct(lines)) AS BIGINT) AS n_dup_lines", f"{places} AS n_repeat_words",
         "CAST(length(t) - length(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '')) AS BIGINT) AS n_upper",
     )
@@ -63,7 +63,7 @@ def accuracies(votes: DataFrame) -> DataFrame:
     cast = "x.n * CASE WHEN x.votes[j - 1] IS NULL THEN 0D ELSE 1D END"
     # a rule's accuracy stays in [0.55, 0.99] (one of each counted beforehand), the prior in [0.05, 0.95]
     step = f"""transform(array({post}), e -> named_struct(
-        'prior', least(0.95D, greatest(0.05D, {add("x.n * x.a / (x.a + x.b)")} / {add("x.n")})),
+        'prior', least(0.95D, greatest(0.05D, try_divide({add("x.n * x.a / (x.a + x.b)")}, {add("x.n")}))),
         'acc', transform(sequence(1, {n}), j -> least(0.99D, greatest(0.55D, ({add(right)} + 1D) / ({add(cast)} + 2D))))))[0]"""
     start = f"named_struct('prior', 0.8D, 'acc', transform(sequence(1, {n}), j -> 0.8D))"
     return hist.selectExpr(f"aggregate(sequence(1, {ROUNDS}), {start}, (s, r) -> {step}) AS model").selectExpr("model.prior AS prior", "model.acc AS acc")
