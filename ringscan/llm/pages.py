@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import table
 
 #: Elements that are never main text, elements that end a block, elements without content,
 #: elements whose start closes an open paragraph, and elements that a paragraph outside of them doesn't see.
@@ -246,50 +246,77 @@ def main_text(own: Blocks, before: Blocks | None = None, after: Blocks | None =
     return " ".join(t for i, (article, t) in enumerate(own) if i not in (edge if article else either))
 
 
-SORTED = "page_id long, url string, text string, place long, host string, html string, before string, after string, first boolean, last boolean"
+TEXT = "page_id long, url string, text string"
+#: What a partition tells of its ends: to itself (OWN) the first and the last page, to the partition before it
+#: (AFTER) its first one, and to the partition after it (BEFORE) its last one.
+BEFORE, OWN, AFTER = -1, 0, 1
+EDGE = "place long, kind long, page_id long, url string, html string, host string, before string, after string, first boolean, last boolean"
+_EDGE = pa.schema([(c, pa.int64()) for c in ("place", "kind", "page_id")] + [(c, pa.string()) for c in ("url", "html", "host", "before", "after")] + [(c, pa.bool_()) for c in ("first", "last")])
+Row = tuple[int | None, str | None, str, str]
 
 
-def _paired(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Texts of a sorted partition's pages.  The first and the last one's neighbours may lie in another partition: these two
-    are handed on with their html and that of their neighbour here."""
-    from pyspark import TaskContext
+def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[Row]:
+    for batch in batches:
+        yield from zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True)
 
-    place, rows, size = TaskContext.get().partitionId(), [], 0
-    window: list[tuple] = []  # the page before and the page at hand: (page_id, url, html, host, blocks, first)
 
-    def row(own: tuple, before: tuple | None, after: tuple | None, last: bool) -> tuple:
-        page_id, url, page, host, cut, first = own
-        before, after = (x if x and x[3] == host else None for x in (before, after))
-        if first or last:
-            return (page_id, url, None, place, host, page, before and before[2], after and after[2], first, last)
-        near = [x and x[4] for x in (before, after)]
-        return (page_id, url, main_text(cut, *near), place, None, None, None, None, False, False)
+def _texts(found: list[tuple]) -> pa.RecordBatch:
+    ids, urls, texts = zip(*found, strict=True)
+    return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
 
-    def batch_() -> pa.RecordBatch:
-        types = (pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.bool_(), pa.bool_())
-        names = [c.split()[0] for c in SORTED.split(", ")]
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
 
-    for batch in batches:
-        for page_id, url, page, host in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-            own = (page_id, url, page, host, blocks(page), not window)
-            if window:
-                rows.append(row(window[-1], window[-2] if len(window) > 1 else None, own, False))
-                size += len(page)
-            window = [*window[-1:], own]
-            if len(rows) >= 1000 or size > 1 << 24:
-                yield batch_()
-                rows, size = [], 0
-    if window:
-        rows.append(row(window[-1], window[-2] if len(window) > 1 else None, None, True))
-        yield batch_()
-
-
-def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        ids, urls, own, before, after = (batch.column(i).to_pylist() for i in range(5))
-        texts = [main_text(blocks(page), *(None if x is None else blocks(x) for x in (b, a))) for page, b, a in zip(own, before, after, strict=True)]
-        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(urls, pa.string()), pa.array(texts, pa.string())], names=["page_id", "url", "text"])
+def _inner(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts of a sorted partition's pages (page_id, url, html, host) but for the first and the last one."""
+    found, size, window = [], 0, []
+    for page_id, url, page, host in _rows(batches):
+        window = [*window[-2:], (page_id, url, host, blocks(page))]
+        if len(window) == 3:
+            before, own, after = window
+            found.append((*own[:2], main_text(own[3], *(x[3] if x[2] == own[2] else None for x in (before, after)))))
+            size += len(page)
+        if len(found) >= 1000 or size > 1 << 24:
+            yield _texts(found)
+            found, size = [], 0
+    if found:
+        yield _texts(found)
+
+
+def _edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The ends of a sorted partition, with the html of their neighbours there if these are of the same host."""
+    from pyspark import TaskContext
+
+    place, first, last = TaskContext.get().partitionId(), [], []
+    for row in _rows(batches):
+        first = [*first, row] if len(first) < 2 else first
+        last = [*last[-1:], row]
+    if not first:
+        return
+    near = lambda own, x: x[2] if x[3] == own[3] else None
+    if len(last) == 1:
+        own = [(*first[0], None, None, True, True)]
+    else:
+        own = [(*first[0], None, near(*first), True, False), (*last[1], near(*last[::-1]), None, False, True)]
+    told = [(place, OWN, *x) for x in own] + [(place - 1, AFTER, *first[0], None, None, True, False), (place + 1, BEFORE, *last[-1], None, None, False, True)]
+    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*told, strict=True), _EDGE, strict=True)], schema=_EDGE)
+
+
+def _met(table: pa.Table) -> pa.Table:
+    """Texts of a partition's ends, beside the ends of the partitions around it: four rows at most."""
+    rows = table.to_pylist()
+    told = {r["kind"]: r for r in rows if r["kind"] != OWN}
+
+    def near(own: dict, kind: int) -> str | None:
+        other = told.get(kind)
+        return other["html"] if other and other["host"] == own["host"] else None
+
+    found = []
+    for r in rows:
+        if r["kind"] == OWN:
+            around = near(r, BEFORE) if r["first"] else r["before"], near(r, AFTER) if r["last"] else r["after"]
+            found.append((r["page_id"], r["url"], main_text(blocks(r["html"]), *(None if x is None else blocks(x) for x in around))))
+    if not found:
+        return pa.table({"page_id": pa.array([], pa.int64()), "url": pa.array([], pa.string()), "text": pa.array([], pa.string())})
+    return pa.Table.from_batches([_texts(found)])
 
 
 def extracted(pages: DataFrame, parts: int | None = None) -> DataFrame:
@@ -298,17 +325,11 @@ def extracted(pages: DataFrame, parts: int | None = None) -> DataFrame:
     rows = rows.withColumn("host", F.coalesce(F.expr("lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1))"), F.lit(""))).withColumn("path", F.coalesce(F.expr("regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)', 1)"), F.lit("")))
     parts = parts or max(1, rows.rdd.getNumPartitions())
     order = ["host", "path", "page_id", "url", "html"]
-    done = written(rows.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("page_id", "url", "html", "host").mapInArrow(_paired, SORTED), "pages")
-    # two rows of each partition that has any; partitions without rows don't part neighbours
-    edges = done.where("first OR last")
-    at = edges.select("place").distinct().withColumn("k", F.expr("row_number() OVER (ORDER BY place)"))
-    edges = edges.join(at, "place")
-    left = edges.where("last").selectExpr("k + 1 AS k", "host AS host_l", "html AS html_l")
-    right = edges.where("first").selectExpr("k - 1 AS k", "host AS host_r", "html AS html_r")
-    near = edges.join(left, "k", "left").join(right, "k", "left")
-    hosts = "first AND host_l <=> host", "last AND host_r <=> host"
-    near = near.selectExpr("page_id", "url", "html", f"CASE WHEN NOT first THEN before WHEN {hosts[0]} THEN html_l END AS before", f"CASE WHEN NOT last THEN after WHEN {hosts[1]} THEN html_r END AS after")
-    return done.where("NOT first AND NOT last").select("page_id", "url", "text").unionByName(near.mapInArrow(_met, "page_id long, url string, text string"))
+    # both readers of the sorted pages share one exchange
+    sorted_ = rows.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("page_id", "url", "html", "host")
+    # a range's upper bound is a row of it, so no range between others is empty
+    edges = sorted_.mapInArrow(_edges, EDGE).groupBy("place").applyInArrow(_met, TEXT)
+    return sorted_.mapInArrow(_inner, TEXT).unionByName(edges)
 
 
 def op9_page_text(spark, sf_dir: str) -> DataFrame:
