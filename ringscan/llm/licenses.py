@@ -80,8 +80,8 @@ TEMPLATES = {
 CONTAINED, BANDS = 0.8, 64
 #: Words of a shingle, by the words of the notice.
 SHORT, LONG, UP_TO = 2, 4, 8
-#: What parts words: all but letters, digits and full stops inside a word.
-_BETWEEN = r"(?:[^a-z0-9.]|[.](?![a-z0-9])|(?<![a-z0-9])[.])+"
+#: A word: letters and digits, and single full stops between them.
+_WORD = r"[a-z0-9]+(?:[.][a-z0-9]+)*"
 
 
 def _lowest(shingles: str, value: str) -> str:
@@ -89,8 +89,14 @@ def _lowest(shingles: str, value: str) -> str:
     return f"transform(sequence(0, {BANDS - 1}), b -> transform(array(array_min(transform({shingles}, s -> named_struct('h', xxhash64(s, b), 's', s)))), low -> {value})[0])"
 
 
-def _shingles(words: str, k: int) -> str:
-    return f"CASE WHEN size({words}) >= {k} THEN transform(sequence(1, size({words}) - {k - 1}), i -> xxhash64(slice({words}, i, {k}))) ELSE CAST(array() AS ARRAY<BIGINT>) END"
+def _next(array: str, by: int) -> str:
+    """Hashes of every element with the one that many places on: of words pairs, of pairs runs of four words."""
+    left = f"greatest(0, size({array}) - {by})"
+    return f"zip_with(slice({array}, 1, {left}), slice({array}, {by + 1}, {left}), (a, b) -> xxhash64(a, b))"
+
+
+def words_of(text: str) -> list[str]:
+    return re.findall(_WORD, text.lower())
 
 
 def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> list:
@@ -99,7 +105,7 @@ def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> list:
     every = []
     for name, notices in sorted(known.items()):
         for notice in [notices] if isinstance(notices, str) else notices:
-            words = [w for w in re.split(_BETWEEN, notice.lower()) if w]
+            words = words_of(notice)
             if len(words) < 2:
                 raise ValueError(f"a notice needs two words: {notice!r}")
             k = SHORT if len(words) <= UP_TO else LONG
@@ -109,7 +115,8 @@ def templates(spark, known: dict[str, str | Iterable[str]] = TEMPLATES) -> list:
         near = [sorted(map(list, own - s)) for n, _, j, s in every if n != name and j == k and len(own & s) >= CONTAINED * len(own) and own - s]
         rows.append((name, width, k, sorted(map(list, own)), near))
     df = spark.createDataFrame(rows, "license string, width int, k int, own array<array<string>>, near array<array<array<string>>>")
-    df = df.selectExpr("license", "width", "k", "transform(own, x -> xxhash64(x)) AS sh", "transform(near, a -> transform(a, x -> xxhash64(x))) AS apart")
+    hashed = f"CASE WHEN k = {SHORT} THEN xxhash64(x[0], x[1]) ELSE xxhash64(xxhash64(x[0], x[1]), xxhash64(x[2], x[3])) END"
+    df = df.selectExpr("license", "width", "k", f"transform(own, x -> {hashed}) AS sh", f"transform(near, a -> transform(a, x -> {hashed})) AS apart")
     return df.selectExpr("*", f"array_distinct({_lowest('sh', 'low.s')}) AS lowest", f"{_lowest('sh', 'xxhash64(low.h, b)')} AS bands").orderBy("license", "sh").collect()
 
 
@@ -123,17 +130,21 @@ def _windows(width: int, k: int, lowest: set[int]) -> str:
     places = f"filter(sequence(0, size(sh{k}) - 1), p -> array_contains(own, sh{k}[p]))"
     starts = f"filter(array_distinct(flatten(transform({places}, p -> array(p div {width}, p div {width} - 1)))), j -> j >= 0)"
     cut = f"transform({starts}, j -> named_struct('width', {width}, 'sh', slice(sh{k}, CAST(j * {width} + 1 AS INT), {2 * width - k + 1})))"
-    return f"transform(array(array_intersect(sh{k}, {_longs(sorted(lowest))})), own -> CASE WHEN size(own) > 0 THEN {cut} ELSE CAST(array() AS ARRAY<STRUCT<width: INT, sh: ARRAY<BIGINT>>>) END)[0]"
+    none = "CAST(array() AS ARRAY<STRUCT<width: INT, sh: ARRAY<BIGINT>>>)"
+    return f"CASE WHEN size(low{k}) > 0 THEN transform(array(array_intersect(low{k}, {_longs(sorted(lowest))})), own -> CASE WHEN size(own) > 0 THEN {cut} ELSE {none} END)[0] ELSE {none} END"
 
 
 def scan(docs: DataFrame, known: dict[str, str | Iterable[str]] = TEMPLATES) -> DataFrame:
     """(doc_id, licenses, n_licenses): the licences of each document with a verified window, sorted."""
     notices = templates(docs.sparkSession, known)
-    words = keyed(docs).select("doc_id", F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), _BETWEEN), lambda w: w != "").alias("w"))
+    words = keyed(docs).selectExpr("doc_id", f"regexp_extract_all(lower(coalesce(text, '')), '{_WORD}', 0) AS w")
     kinds = sorted({(r.width, r.k) for r in notices})
-    shingled = words.selectExpr("doc_id", *(f"{_shingles('w', k)} AS sh{k}" for k in sorted({k for _, k in kinds})))
-    cut = [_windows(width, k, {s for r in notices if (r.width, r.k) == (width, k) for s in r.lowest}) for width, k in kinds]
-    windows = shingled.selectExpr("doc_id", f"concat({', '.join(cut)}) AS windows")
+    lowest = {kind: {s for r in notices if (r.width, r.k) == kind for s in r.lowest} for kind in kinds}
+    shingled = words.selectExpr("doc_id", f"{_next('w', 1)} AS sh{SHORT}").selectExpr("*", f"{_next(f'sh{SHORT}', 2)} AS sh{LONG}")
+    # one look at all classes' shingles first: most rows hold none
+    shingled = shingled.selectExpr("*", *(f"array_intersect(sh{k}, {_longs(sorted(set().union(*(v for (_, j), v in lowest.items() if j == k))))}) AS low{k}" for k in (SHORT, LONG)))
+    cut = [_windows(width, k, lowest[width, k]) for width, k in kinds]
+    windows = shingled.selectExpr("doc_id", f"concat({', '.join(cut) or 'CAST(array() AS ARRAY<STRUCT<width: INT, sh: ARRAY<BIGINT>>>)'}) AS windows")
     banded = windows.selectExpr("doc_id", f"transform(windows, x -> named_struct('width', x.width, 'sh', x.sh, 'bands', {_lowest('x.sh', 'xxhash64(low.h, b)')})) AS windows")
     met = [
         f"CASE WHEN exists(windows, x -> x.width = {r.width} AND arrays_overlap(x.bands, {_longs(r.bands)}) AND size(array_intersect(x.sh, {_longs(r.sh)})) >= {CONTAINED * len(r.sh)}"

@@ -206,18 +206,21 @@ def test_licences_by_bands_equal_all_windows(spark):
     """Every window compared with every notice, without bands."""
     import re
 
+    def cut(text):  # a full stop inside a word belongs to it
+        return [w for w in re.split(r"(?:[^a-z0-9.]|[.](?![a-z0-9])|(?<![a-z0-9])[.])+", text.lower()) if w]
+
     own = table(spark, "/root/testdata/sf0.01", "documents")
     notices = []
     for name, some in licenses.TEMPLATES.items():
         for notice in some:
-            words = [w for w in re.split(licenses._BETWEEN, notice.lower()) if w]
+            words = cut(notice)
             k = licenses.SHORT if len(words) <= licenses.UP_TO else licenses.LONG
             notices.append((name, 1 << (len(words) - 1).bit_length(), k, {tuple(words[i : i + k]) for i in range(len(words) - k + 1)}))
     near = [[s2 for n2, _, k2, s2 in notices if n2 != n and k2 == k and len(s & s2) >= 0.8 * len(s) and s - s2] for n, _, k, s in notices]
     got = {r.doc_id: r.licenses for r in licenses.scan(own).collect()}
     some = 0
     for d in own.collect():
-        words = [w for w in re.split(licenses._BETWEEN, (d.text or "").lower()) if w]
+        words = cut(d.text or "")
         found = set()
         for (name, width, k, sh), like in zip(notices, near, strict=True):
             grams = [tuple(words[i : i + k]) for i in range(len(words) - k + 1)]
@@ -274,7 +277,10 @@ def test_near_copies_are_all_found(spark):
     assert got == {i: find(i) for i in range(len(texts))}
 
 
-def test_substrings_equal_brute_force_on_a_table(docs):
+@pytest.mark.parametrize(("shard", "hot"), [(20_000, 50_000), (3, 50_000), (3, 4), (20_000, 0)])
+def test_substrings_equal_brute_force_on_a_table(docs, monkeypatch, shard, hot):
+    monkeypatch.setattr(substrings, "SHARD", shard)
+    monkeypatch.setattr(substrings, "HOT", hot)
     cut = lambda t: [w for w in "".join(" " if c in " \t\n\x0b\x0c\r" else c for c in t or "").split(" ") if w]
     words = {d.doc_id: cut(d.text) for d in docs.collect()}
     seen = Counter(tuple(w[i : i + 35]) for w in words.values() for i in range(len(w) - 34))
