@@ -4,7 +4,9 @@ Every window of ``LENGTH`` words contains an anchor, the smallest hash among its
 words; windows of one document that have one anchor form a segment.  Equal windows have equal
 anchors, so segments are dealt to shards by the anchor, and only those whose anchor occurs twice
 go on.  Equal segments are one entry with a multiplicity.  A shard's FM-index is searched
-backwards with all its segments; a window whose matches weigh two or more is repeated.
+backwards with all its segments; a window whose matches weigh two or more is repeated.  A task cuts its
+anchors into shards of about ``SHARD`` segments, so that no index grows with the input; the windows of anchors with
+more than ``HOT`` segments (a passage that very many texts share) are counted one by one by their hashes instead.
 
 A document's row is known by its id and its text's hash, so rows of one id with different texts don't
 mix.  Segments are equal by two 64-bit hashes, windows by the 64-bit hashes of their words one by one.
@@ -29,6 +31,8 @@ from .common import ROW, dropped, matched, rows, table, written
 from .fmindex import FMIndex
 
 LENGTH, ANCHOR = 35, 12
+#: Segments of an index, and of an anchor that still goes into one.
+SHARD, HOT = 20_000, 50_000
 
 
 def segments(words: K.Words) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -83,12 +87,44 @@ def _payload(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(h, pa.int64()), pa.array(s, pa.int64()), pa.array(c, pa.int64()), pa.array(w, pa.binary())], names=["h", "s", "c", "w"])
 
 
+def _windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Every window of the segments asked for: segment, place in it, hash, and the segment's multiplicity."""
+    for batch in K.slices(batches):
+        words = K.Words(*K.flat(batch.column(1)))
+        hashes, cols = K.windows(words.hash, LENGTH), [[] for _ in range(5)]
+        for r, own in enumerate(batch.column(4).to_pylist()):
+            for x in own:
+                a, n = int(words.first[r]) + x["at"], x["n"]
+                for col, v in zip(cols, (np.full(n, x["h"]), np.full(n, x["s"]), np.arange(n), hashes[a : a + n].view(np.int64), np.full(n, x["c"])), strict=True):
+                    col.append(v)
+        if cols[0]:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in cols], names=["h", "s", "place", "v", "c"])
+
+
+def _shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """The rows of a task, sorted by anchor, in tables of whole anchors with about SHARD rows each."""
+    kept, size = [], 0
+    for batch in batches:
+        kept.append(batch)
+        size += batch.num_rows
+        if size >= SHARD:
+            t = pa.Table.from_batches(kept)
+            h = t["h"].to_numpy()
+            cut = int(np.searchsorted(h, h[-1]))  # where the last anchor begins
+            if cut:
+                yield t.slice(0, cut)
+            kept, size = t.slice(cut).to_batches(), len(t) - cut
+    if size:
+        yield pa.Table.from_batches(kept)
+
+
 def _searched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for t in _shards(b for b in batches if b.num_rows):
+        yield from _indexed(t)
+
+
+def _indexed(t: pa.Table) -> Iterator[pa.RecordBatch]:
     """One shard: builds its index and streams its segments."""
-    got = [b for b in batches if b.num_rows]
-    if not got:
-        return
-    t = pa.Table.from_batches(got)
     data, off = K.flat(t["w"])
     words = np.frombuffer(data.tobytes(), np.uint64)
     size = np.diff(off) // 8
@@ -115,18 +151,27 @@ def _searched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([t["h"].combine_chunks(), t["s"].combine_chunks(), lists], names=["h", "s", "hits"])
 
 
+def _asked(alive: DataFrame) -> DataFrame:
+    """Of each row that stands for different segments, what is asked of it."""
+    entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct(*ROW, "at", "n")).alias("r"))
+    return entry.groupBy("r.key", "r.hash").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
+
+
 def repeated(docs: DataFrame) -> DataFrame:
     """(key, hash, hits): the word indexes at which a repeated window of the row starts."""
     text = rows(docs)
     found = written(text.mapInArrow(_located, "h long, s long, key long, hash long, at long, n long, m long"), "segments")
-    twice = found.groupBy("h").agg(F.sum("m").alias("k")).where("k > 1").select("h")
-    alive = written(found.join(twice, "h", "left_semi"), "alive")
+    twice = found.groupBy("h").agg(F.sum("m").alias("k"), F.count("*").alias("rows")).where("k > 1").selectExpr("h", f"rows > {HOT} AS hot")
+    alive = written(found.join(twice, "h"), "alive")
     dropped(found)
-    entry = alive.groupBy("h", "s").agg(F.count("*").alias("c"), F.min(F.struct("key", "hash", "at", "n")).alias("r"))
-    asked = entry.groupBy("r.key", "r.hash").agg(F.collect_list(F.struct("h", "s", "c", F.col("r.at").alias("at"), F.col("r.n").alias("n"))).alias("own"))
+    asked = _asked(alive.where("NOT hot"))
     payload = text.join(asked, ROW).select("doc_id", "text", *ROW, "own").mapInArrow(_payload, "h long, s long, c long, w binary").dropDuplicates(["h", "s"])
     shards = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    hits = payload.repartition(shards, "h").mapInArrow(_searched, "h long, s long, hits array<long>").where("size(hits) > 0")
+    hits = payload.repartition(shards, "h").sortWithinPartitions("h").mapInArrow(_searched, "h long, s long, hits array<long>").where("size(hits) > 0")
+    if alive.where("hot").limit(1).count():
+        windows = text.join(_asked(alive.where("hot")), ROW).select("doc_id", "text", *ROW, "own").mapInArrow(_windows, "h long, s long, place long, v long, c long").dropDuplicates(["h", "s", "place"])
+        often = windows.groupBy("v").agg(F.sum("c").alias("c")).where("c > 1").select("v")
+        hits = hits.unionByName(windows.join(often, "v", "left_semi").groupBy("h", "s").agg(F.collect_set("place").alias("hits")))
     places = alive.join(hits, ["h", "s"]).select(*ROW, F.expr("transform(hits, x -> x + at)").alias("p"))
     return places.groupBy(*ROW).agg(F.array_sort(F.flatten(F.collect_set("p"))).alias("hits"))
 
