@@ -55,8 +55,8 @@ _WHITE = "\t-\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3
 #: a full stop or the like.  The pattern of a byte-level BPE never joins characters across a unit's end,
 #: so the ids of units, one after the other, are the ids of the text.
 _UNIT = re.compile(f"[{_WHITE}]*[^{_WHITE}.,;:!?]*[A-Za-z\xdf-\xf6\xf8-\xff](?![^{_WHITE}.,;:!?])|[{_WHITE}]*[^{_WHITE}]+|[{_WHITE}]+")
-#: Units that a task keeps with their ids before it starts anew.
-KEPT_UNITS = 1 << 20
+#: Units that a task keeps with their ids before it starts anew, and units encoded in one call.
+KEPT_UNITS, TOGETHER = 1 << 20, 1000
 
 
 class _Units(dict):
@@ -72,9 +72,11 @@ class Encoder:
 
     def __init__(self, name: str):
         self.own = tokenizer(name)
-        added = [t.content for t in self.own.get_added_tokens_decoder().values()]
+        added = self.own.get_added_tokens_decoder()
         # the library finds added tokens before it cuts a text: texts that hold one are encoded whole
-        self.added = re.compile("|".join(map(re.escape, added))) if added else None
+        self.added = re.compile("|".join(re.escape(t.content) for t in added.values())) if added else None
+        # and one that takes nothing of what is beside it parts many units in one call
+        self.part = next(((t.content, i) for i, t in added.items() if t.special and not (t.lstrip or t.rstrip or t.single_word)), None)
         self._clear()
 
     def _clear(self) -> None:
@@ -83,9 +85,17 @@ class Encoder:
 
     def _learn(self) -> None:
         new = list(itertools.islice(self.place, self.known, None))
-        got = [x.ids for x in self.own.encode_batch_fast(new, add_special_tokens=False)]
-        self.ids = np.concatenate([self.ids, np.fromiter(itertools.chain.from_iterable(got), np.uint32)])
-        self.first = np.concatenate([self.first, self.first[-1] + np.cumsum(np.fromiter(map(len, got), np.int64, len(got)), dtype=np.int64)])
+        if self.part:
+            text, part = self.part
+            got = self.own.encode_batch_fast([text.join(new[i : i + TOGETHER]) + text for i in range(0, len(new), TOGETHER)], add_special_tokens=False)
+            ids = np.concatenate([np.array(x.ids, np.uint32) for x in got])
+            ends = np.flatnonzero(ids == part)
+            ids, sizes = ids[ids != part], np.diff(ends, prepend=-1) - 1
+        else:
+            own = [x.ids for x in self.own.encode_batch_fast(new, add_special_tokens=False)]
+            ids, sizes = np.fromiter(itertools.chain.from_iterable(own), np.uint32), np.fromiter(map(len, own), np.int64, len(own))
+        self.ids = np.concatenate([self.ids, ids])
+        self.first = np.concatenate([self.first, self.first[-1] + np.cumsum(sizes, dtype=np.int64)])
         self.known = len(self.place)
 
     def __call__(self, texts: list[str]) -> list[np.ndarray]:
