@@ -26,14 +26,14 @@ RULES = (
     ("capitals", "CASE WHEN 3 * n_upper > word_chars THEN 0 WHEN 8 * n_upper <= word_chars THEN 1 END"),
 )
 WINDOW, ROUNDS = 8, 25
-_GAP = "[\\\\x20\\\\x09-\\\\x0D]+"
+_WORD = "[^\\\\x20\\\\x09-\\\\x0D]+"
 _SPACES = "concat(' ', char(9), char(10), char(11), char(12), char(13))"
 
 
 def measured(docs: DataFrame) -> DataFrame:
     """The base measures of each document."""
     text = keyed(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("t"))
-    words = text.selectExpr("doc_id", "t", f"filter(split(t, '{_GAP}'), x -> x <> '') AS w", f"filter(split(t, '\\n'), x -> translate(x, {_SPACES}, '') <> '') AS lines")
+    words = text.selectExpr("doc_id", "t", f"regexp_extract_all(t, '{_WORD}', 0) AS w", f"filter(split(t, '\\n'), x -> translate(x, {_SPACES}, '') <> '') AS lines")
     grams = words.selectExpr("*", f"CASE WHEN size(w) >= {WINDOW} THEN transform(sequence(1, size(w) - {WINDOW - 1}), i -> xxhash64(slice(w, i, {WINDOW}))) ELSE array() END AS g")
     # only texts with a repeated window pay for finding the places it covers
     places = f"""CASE WHEN size(array_distinct(g)) < size(g) THEN aggregate(
