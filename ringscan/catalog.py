@@ -212,6 +212,7 @@ QUERIES = {
     "edges_selective_upper": _edges("events", "selective", side="upper"),
     "edges_selective_any_key": _edges("events", "selective", ship=1),
     "edges_selective_by_as": _edges("events", "selective", prune="as"),
+    "edges_selective_bitmap": _edges("events", "selective", buckets=4096),
     "edges_parts": _edges("parts"),
     "edges_documents": _edges("documents"),
     "edges_prefiltered": lambda s, d: pruned.build(prefilter.multi_as(planted.prefiltered(s, d))),
@@ -252,6 +253,7 @@ QUERIES = {
     "ring_fixed_threshold": lambda s, d: rings.fixed(_edges("planted")(s, d), 3, M).select("user", "comp", "size"),
     "ring_nodes": _nodes("roamers"),
     "ring_members": _rings(),
+    "ring_members_from_logins": lambda s, d: rings.detect(planted.logins(s, d), planted.emails(s, d), M)["rings"],
     "ring_members_roamers": _rings("roamers"),
     "ring_totals": _of_rings(lambda m, s, d: totals.ring_totals(m, rings.ring_ips(m, planted.logins(s, d)))),
     "ring_ips": _of_rings(lambda m, s, d: rings.ring_ips(m, planted.logins(s, d))),

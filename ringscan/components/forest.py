@@ -22,11 +22,12 @@ def max_spanning(edges: DataFrame, fan_in: int = 8) -> DataFrame:
     """The edges (u1, u2, w) of a maximum spanning forest; of equal weights the smaller (u1, u2) is taken."""
     own = edges.selectExpr("CAST(least(u1, u2) AS BIGINT) AS u1", "CAST(greatest(u1, u2) AS BIGINT) AS u2", "CAST(w AS BIGINT) AS w").where("u1 <> u2 AND w IS NOT NULL")
     own = star.checkpointed(own.mapInArrow(local.strongest, WEIGHTED))
-    parts = own.rdd.getNumPartitions()
-    while parts > 1:
-        parts = 1 if own.count() <= star.SMALL else -(-parts // fan_in)
+    parts = max(1, -(-own.count() // star.SMALL))
+    while True:
         own = star.checkpointed(own.coalesce(parts).mapInArrow(local.strongest, WEIGHTED))
-    return own
+        if parts == 1:
+            return own
+        parts = 1 if own.count() <= star.SMALL else -(-parts // fan_in)
 
 
 def _peeled(t_start: int):

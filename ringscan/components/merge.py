@@ -21,7 +21,7 @@ def _oriented(edges: DataFrame) -> DataFrame:
 
 def single(edges: DataFrame) -> DataFrame:
     """(user, comp) by one task."""
-    return _oriented(edges).coalesce(1).mapInArrow(local.label, LABEL)
+    return _oriented(edges).repartition(1).mapInArrow(local.label, LABEL)
 
 
 def run(edges: DataFrame, parts: int = 8, fan_in: int = 2) -> DataFrame:

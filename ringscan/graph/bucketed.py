@@ -28,4 +28,4 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", buckets: int |
     rows = keyed.pairs(logins, weight).withColumn("bucket", F.expr(f"CAST(pmod(xxhash64(u1, u2), {buckets}) AS INT)"))
     full = rows.groupBy("bucket").agg(F.count("*").alias("c")).where(f"c >= {w_min}").select("bucket")
     full = F.broadcast(full) if buckets <= SENT else full
-    return weighed(rows.join(full, "bucket", "left_semi").select("u1", "u2", "unit").distinct(), w_min)
+    return weighed(rows.join(full, "bucket", "left_semi").select("u1", "u2", "unit"), w_min)

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 UNIT = {"as": "asn", "ip": "ip", "ipday": "struct(ip, day)", "prefix": "shiftright(ip, 8)"}
 
 
 def weighed(pairs: DataFrame, w_min: int) -> DataFrame:
-    """Pairs (u1, u2, unit) to edges of at least that weight."""
-    return pairs.groupBy("u1", "u2").agg({"unit": "count"}).selectExpr("u1", "u2", "`count(unit)` AS w").where(f"w >= {w_min}")
+    """Pairs (u1, u2, unit), repeated or not, to edges of at least that many units: the pairs move once, to their pair's place."""
+    return pairs.repartition("u1", "u2").distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
 
 
 def units(logins: DataFrame, weight: str) -> DataFrame:

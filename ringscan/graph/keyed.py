@@ -17,12 +17,12 @@ def pairs(logins: DataFrame, weight: str = "as") -> DataFrame:
 def build(logins: DataFrame, w_min: int = 2, weight: str = "as", local_dedup: bool = True) -> DataFrame:
     """Edges (u1, u2, w).  A unit that two address-days share counts once, so the count is over distinct units.
 
-    With ``local_dedup`` a task drops its own repeated pairs of one unit before they move (a partial aggregate);
-    without, every pair moves."""
+    With ``local_dedup`` a task drops its own repeated pairs of one unit before they move (a partial aggregate by pair
+    and unit, counted after a second move); without, every pair moves, once."""
     made = pairs(logins, weight)
-    if not local_dedup:
-        made = made.repartition("u1", "u2")
-    return weighed(made.distinct(), w_min)
+    if local_dedup:
+        return made.distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
+    return weighed(made, w_min)
 
 
 def dedup_gain(logins: DataFrame, weight: str = "as") -> DataFrame:

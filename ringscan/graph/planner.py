@@ -23,6 +23,11 @@ def estimate(logins: DataFrame, w_min: int = 2) -> DataFrame:
     return keys.crossJoin(users).selectExpr("*", f"{method} AS method")  # one row each
 
 
+def tasks(estimate: DataFrame, pairs_a_task: int = 20_000_000, records_a_task: int = 2_000_000) -> DataFrame:
+    """One row n_tasks: partitions so that neither the pairs nor the records of one outgrow a task's memory."""
+    return estimate.selectExpr(f"CAST(greatest(1, ceil(n_pairs / {pairs_a_task}), ceil(n_records / {records_a_task})) AS BIGINT) AS n_tasks")
+
+
 def build(logins: DataFrame, w_min: int = 2, weight: str = "as", method: str = "auto") -> DataFrame:
     """Edges (u1, u2, w) by the method named, or by the one that the estimate chooses."""
     if method == "auto":

@@ -36,4 +36,4 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2
     left = x.selectExpr("user AS ua", "ip", "day", "unit", "i", "explode(sequence(i, b - 1)) AS j")
     right = x.selectExpr("user AS ub", "ip", "day", "i AS j", "explode(sequence(0, i)) AS i")
     met = left.join(right, ["ip", "day", "i", "j"]).where("i < j OR ua < ub").selectExpr("least(ua, ub) AS u1", "greatest(ua, ub) AS u2", "unit")
-    return weighed(met.distinct(), w_min)
+    return weighed(met, w_min)

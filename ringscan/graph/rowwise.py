@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import units, weighed
+from .common import units
 
 
 def build(logins: DataFrame, w_min: int = 2, weight: str = "as") -> DataFrame:
@@ -15,4 +15,4 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as") -> DataFrame:
     keys = units(logins, weight).groupBy("ip", "day").agg(F.sort_array(F.collect_list(F.struct("user", "unit"))).alias("l")).where("size(l) > 1")
     lists = keys.selectExpr("posexplode(l) AS (at, e)", "l").selectExpr("e.user AS u1", "e.unit AS unit", "transform(slice(l, at + 2, size(l)), x -> x.user) AS later").where("size(later) > 0")
     here = lists.repartition("u1").selectExpr("u1", "explode(later) AS u2", "unit")
-    return weighed(here.distinct(), w_min)
+    return here.distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")

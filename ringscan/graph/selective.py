@@ -10,15 +10,22 @@ from ringscan.components.star import checkpointed
 from .common import units, weighed
 
 
-def summaries(x: DataFrame) -> DataFrame:
-    """Each place's distinct address-days."""
+def summaries(x: DataFrame, buckets: int | None = None) -> DataFrame:
+    """Each place's distinct address-days, or only the hashed buckets they fall into (a bitmap of that many bits)."""
+    if buckets:
+        return x.select("pid", _bucket(buckets)).distinct()
     return x.select("pid", "ip", "day").distinct()
 
 
-def _chosen(x: DataFrame, w_min: int, side: str, records: str, prune: str) -> DataFrame:
-    s = summaries(x).withColumnRenamed("pid", "dest")
+def _bucket(buckets: int):
+    return F.expr(f"pmod(xxhash64(ip, day), {buckets}L)").alias("bucket")
+
+
+def _chosen(x: DataFrame, w_min: int, side: str, records: str, prune: str, buckets: int | None = None) -> DataFrame:
+    s = summaries(x, buckets).withColumnRenamed("pid", "dest")
+    own, key = (x.select("*", _bucket(buckets)), ["bucket"]) if buckets else (x, ["ip", "day"])
     rule = {"both": "pid <> dest", "upper": "dest < pid", "parity": "(dest < pid) = ((pid + dest) % 2 = 0) AND dest <> pid"}[side]
-    match = x.join(s, ["ip", "day"]).where(rule)
+    match = own.join(s, key).where(rule)
     if w_min <= 1:
         users = match.select("user", "dest").distinct()
     else:
@@ -29,24 +36,25 @@ def _chosen(x: DataFrame, w_min: int, side: str, records: str, prune: str) -> Da
     return match if w_min <= 1 else match.join(users, ["user", "dest"], "left_semi")
 
 
-def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "as", side: str = "parity", records: str = "matching", prune: str = "keys") -> DataFrame:
+def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "as", side: str = "parity", records: str = "matching", prune: str = "keys", buckets: int | None = None) -> DataFrame:
     """Records labelled with the place they go to.
 
     side: ``both`` places get the other's, or the ``upper`` one's go to the lower, or ``parity`` deals this evenly.
     records: those ``matching`` the place's summary, or a user's ``whole`` list.  prune: a user is chosen by w_min
-    shared ``keys``, or (tighter) by w_min units (``as``) among them; w_min 1 chooses by any shared key."""
+    shared ``keys``, or (tighter) by w_min units (``as``) among them; w_min 1 chooses by any shared key.  With ``buckets`` the
+    summaries are bitmaps: they take less room, and ship some records too many, never too few."""
     x = units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)"))
-    return _chosen(x, w_min, side, records, prune)
+    return _chosen(x, w_min, side, records, prune, buckets)
 
 
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40, side: str = "parity", records: str = "matching", prune: str = "keys", ship: int | None = None) -> DataFrame:
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40, side: str = "parity", records: str = "matching", prune: str = "keys", ship: int | None = None, buckets: int | None = None) -> DataFrame:
     """Edges (u1, u2, w): remote records and the place's own meet on (place, address-day).
 
     ``ship`` is the threshold of the selection where it isn't w_min (1: every user that shares anything)."""
     x = checkpointed(units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
-    remote = _chosen(x, w_min if ship is None else ship, side, records, prune).select("user", "ip", "day", "unit", "dest")
+    remote = _chosen(x, w_min if ship is None else ship, side, records, prune, buckets).select("user", "ip", "day", "unit", "dest")
     own = x.selectExpr("user AS v", "ip", "day", "pid AS dest")
     # one meeting of shipped and own records with the place's own
     here = remote.selectExpr("*", "true AS far").unionByName(x.selectExpr("user", "ip", "day", "unit", "pid AS dest", "false AS far"))
     met = here.join(own, ["dest", "ip", "day"]).where("far OR user < v").selectExpr("least(user, v) AS u1", "greatest(user, v) AS u2", "unit")
-    return weighed(met.distinct(), w_min)
+    return weighed(met, w_min)

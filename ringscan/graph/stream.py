@@ -46,4 +46,4 @@ def follow(stream: DataFrame, folder: str, checkpoint: str, weight: str = "as"):
 
 def edges(spark: SparkSession, folder: str, w_min: int = 2) -> DataFrame:
     """The edges of all that was taken."""
-    return weighed(spark.read.schema(PAIR).parquet(f"{folder}/pairs").select("u1", "u2", "unit").distinct(), w_min)
+    return weighed(spark.read.schema(PAIR).parquet(f"{folder}/pairs").select("u1", "u2", "unit"), w_min)

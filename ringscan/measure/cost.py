@@ -29,6 +29,19 @@ def timed(spark: SparkSession, step: Callable[[], DataFrame]) -> dict[str, float
     return {"sec": round(took, 3), "shuffle_mb": round(sum(x[0] for x in new) / 1e6, 3), "shuffle_rows": sum(x[1] for x in new), "spill_mb": round(sum(x[2] for x in new) / 1e6, 3)}
 
 
+def task_seconds(spark: SparkSession, step: Callable[[], DataFrame]) -> dict[str, float]:
+    """Of the longest stage of running a step: tasks, and the least, mean and most seconds of one."""
+    before = _stages(spark)
+    step().write.format("noop").mode("overwrite").save()
+    store, best = spark.sparkContext._jsc.sc().statusStore(), {"tasks": 0, "least": 0.0, "mean": 0.0, "most": 0.0}
+    for stage, attempt in _stages(spark).keys() - before.keys():
+        tasks = store.taskList(stage, attempt, 1 << 20)
+        took = [t.duration().get() / 1000 for t in (tasks.apply(i) for i in range(tasks.size())) if t.duration().isDefined()]
+        if sum(took) > best["tasks"] * best["mean"]:
+            best = {"tasks": len(took), "least": min(took), "mean": round(sum(took) / len(took), 3), "most": max(took)}
+    return best
+
+
 #: Settings of a session builder that compress what moves (fixed at start: they can't be changed in a running session).
 COMPRESSION = {"off": {"spark.shuffle.compress": "false", "spark.shuffle.spill.compress": "false"}, "lz4": {"spark.io.compression.codec": "lz4"}, "zstd": {"spark.io.compression.codec": "zstd"}}
 

@@ -187,7 +187,7 @@ _MERGED = f"{_log('events')} SELECT ip, CAST(day AS VARCHAR) AS day, string_agg(
 ORACLES: dict[str, str] = {
     # graph
     **{f"edges_{b}_{log}": _EDGE_OF[log] for b in ("keyed", "selective", "pruned", "bucketed", "rowwise", "auto") for log in ("events", "lineitem", "planted")},
-    **{f"edges_{v}": _EDGE_OF["events"] for v in ("brute_events", "keyed_moving_all", "selective_literal", "selective_upper", "selective_any_key", "selective_by_as")},
+    **{f"edges_{v}": _EDGE_OF["events"] for v in ("brute_events", "keyed_moving_all", "selective_literal", "selective_upper", "selective_any_key", "selective_by_as", "selective_bitmap")},
     "edges_parts": _EDGE_OF["parts"],
     "edges_documents": _EDGE_OF["documents"],
     "edges_prefiltered": _EDGE_OF["prefiltered"],
@@ -224,6 +224,7 @@ ORACLES: dict[str, str] = {
     "ring_fixed_threshold": user(f"{tree('planted')} SELECT u AS $user, comp, size FROM big WHERE t = 3"),
     "ring_nodes": f"{tree('roamers')} SELECT t, comp, parent, size, s1 FROM nodes",
     "ring_members": user(f"{ring()} SELECT ring, u AS $user FROM ring"),
+    "ring_members_from_logins": user(f"{ring()} SELECT ring, u AS $user FROM ring"),
     "ring_members_roamers": user(f"{ring('roamers')} SELECT ring, u AS $user FROM ring"),
     "ring_totals": f"{ring()}, {_RING_IPS} SELECT (SELECT count(DISTINCT ring) FROM ring) AS n_rings, (SELECT count(DISTINCT u) FROM ring) AS n_accounts, (SELECT count(DISTINCT ip) FROM ri) AS n_ips",
     "ring_ips": f"{ring()}, {_RING_IPS} SELECT ring, ip FROM ri",

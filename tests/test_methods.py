@@ -103,7 +103,7 @@ def test_a_pruned_parent_makes_its_child_a_root_and_chains_end_at_the_top_or_the
 ROWS = [(u, (u * u + d * 3) % 7, d, ((u * u + d * 3) % 7) % 4) for u in range(25) for d in range(6)]
 
 
-@pytest.mark.parametrize("build", [brute.build, bucketed.build, rowwise.build, planner.build, lambda x: pruned.build(x, block=3), lambda x: keyed.build(x, local_dedup=False), lambda x: selective.build(x, ship=1), lambda x: selective.build(x, prune="as", parts=5)])
+@pytest.mark.parametrize("build", [brute.build, bucketed.build, rowwise.build, planner.build, lambda x: pruned.build(x, block=3), lambda x: keyed.build(x, local_dedup=False), lambda x: selective.build(x, ship=1), lambda x: selective.build(x, prune="as", parts=5), lambda x: selective.build(x, buckets=3, parts=5), lambda x: selective.build(x, buckets=3, side="both", records="whole")])
 def test_more_builders_equal_all_pairs(spark, build):
     keys = {}
     for u, ip, day, asn in ROWS:
@@ -296,3 +296,49 @@ def test_similar_users_cluster_by_their_addresses(spark):
 def test_cost_of_a_step(spark):
     got = cost.timed(spark, lambda: spark.range(10_000).repartition(4, "id"))
     assert got["shuffle_rows"] == 10_000 and got["shuffle_mb"] > 0 and got["sec"] > 0
+
+
+def test_tasks_of_a_step_and_their_number(spark):
+    got = cost.task_seconds(spark, lambda: spark.range(1000).repartition(3, "id").selectExpr("id * 2 AS x"))
+    assert got["tasks"] >= 1 and got["least"] <= got["mean"] <= got["most"]
+    row = planner.tasks(planner.estimate(spark.createDataFrame(ROWS, LOGIN)), pairs_a_task=100).first()
+    assert row.n_tasks == -(-planner.estimate(spark.createDataFrame(ROWS, LOGIN)).first().n_pairs // 100)
+
+
+def test_simulated_logins_as_a_source(spark):
+    from ringscan.simulate import source
+
+    source.register(spark)
+    for strategy in ("random", "queue"):
+        log = spark.read.format("ringsim").option("strategy", strategy).option("accounts", "100").option("bots", "5").option("days", "3").load()
+        assert log.count() == 300 and log.where("ip >= 5").count() == 0
+        assert sorted(map(tuple, log.collect())) == sorted(map(tuple, log.collect()))
+
+
+def test_windows_over_logins(spark, tmp_path):
+    from ringscan.streaming import windows
+
+    rows = [(1, 7, "2024-01-01 00:00:00"), (1, 7, "2024-01-01 00:00:00"), (1, 7, "2024-01-01 00:20:00"), (1, 7, "2024-01-01 02:00:00"), (2, 7, "2024-01-02 00:00:00"), (3, 7, "2024-01-09 00:00:00")]
+    log = spark.createDataFrame(rows, "user long, ip long, ts string").withColumn("ts", F.col("ts").cast("timestamp"))
+    assert windows.deduplicated(log).count() == 5
+    assert sorted((r.user, r.n_logins) for r in windows.spells(log).collect()) == [(1, 1), (1, 3), (2, 1), (3, 1)]
+    assert sorted(r.n_logins for r in windows.counts(log).collect()) == [1, 1, 4]
+    assert sum(r.n_logins for r in windows.counts(log, "1 day", "12 hours").collect()) == 12
+    late, early = windows.split_late(log, datetime.datetime(2024, 1, 2))[::-1]
+    assert (late.count(), early.count()) == (4, 2)
+    log.coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream_ = spark.readStream.schema(log.schema).parquet(str(tmp_path / "in"))
+    for name, df in (("once", windows.deduplicated(stream_)), ("spell", windows.spells(stream_))):
+        df.writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    assert spark.table("once").count() == 5 and spark.table("spell").count() >= 3
+
+
+def test_login_files_by_the_declared_schema(spark, tmp_path):
+    from ringscan import sources
+
+    log = spark.sql("SELECT 1L AS user, 2L AS ip, TIMESTAMP'2024-01-01 10:00:00' AS ts")
+    for form in ("parquet", "csv", "json"):
+        log.write.format(form).save(str(tmp_path / form))
+        got = sources.with_networks(sources.login_files(spark, str(tmp_path / form), form), spark.sql("SELECT 2L AS ip, 9L AS asn"))
+        assert tuple(got.first()) == (1, 2, datetime.date(2024, 1, 1), 9)
+    assert sources.login_stream(spark, str(tmp_path / "parquet")).isStreaming
