@@ -324,7 +324,8 @@ def extracted(pages: DataFrame, parts: int | None = None) -> DataFrame:
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
     rows = rows.withColumn("host", F.coalesce(F.expr("lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1))"), F.lit(""))).withColumn("path", F.coalesce(F.expr("regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://[^/?#]*([^?#]*)', 1)"), F.lit("")))
     parts = parts or max(1, rows.rdd.getNumPartitions())
-    order = ["host", "path", "page_id", "url", "html"]
+    # samples of what pages are ordered by go to the driver: a hash stands for the html
+    rows, order = rows.withColumn("hash", F.xxhash64("html")), ["host", "path", "page_id", "url", "hash"]
     # both readers of the sorted pages share one exchange
     sorted_ = rows.repartitionByRange(parts, *order).sortWithinPartitions(*order).select("page_id", "url", "html", "host")
     # a range's upper bound is a row of it, so no range between others is empty
