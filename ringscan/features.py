@@ -18,8 +18,10 @@ def prefix(ip: str, bits: int = 24) -> Column:
 
 
 def asn_asof(logins: DataFrame, networks: DataFrame) -> DataFrame:
-    """Logins (user, ip, day) with the network their address had on the day, from (ip, since, asn): an as-of join by
-    one sort of both, null before an address's first entry."""
-    both = logins.selectExpr("ip", "day", "user", "CAST(NULL AS BIGINT) AS asn", "1 AS own").unionByName(networks.selectExpr("ip", "since AS day", "CAST(NULL AS BIGINT) AS user", "CAST(asn AS BIGINT) AS asn", "0 AS own"))
-    by = Window.partitionBy("ip").orderBy("day", "own").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("asn", F.last("asn", ignorenulls=True).over(by)).where("own = 1").select("user", "ip", "day", "asn")
+    """Logins (user, ip, day) with the network their address had on the day, from (ip, since, asn); null before an
+    address's first entry.  Entries become spans of days (few an address), and logins, of which one address
+    may have very many, only join them."""
+    by = Window.partitionBy("ip").orderBy("since")
+    spans = networks.groupBy("ip", "since").agg(F.max("asn").cast("long").alias("asn")).withColumn("until", F.lead("since").over(by))
+    l, s = logins.select("user", "ip", "day").alias("l"), spans.alias("s")
+    return l.join(s, F.expr("l.ip = s.ip AND l.day >= s.since AND (s.until IS NULL OR l.day < s.until)"), "left").selectExpr("l.user", "l.ip", "l.day", "s.asn")
