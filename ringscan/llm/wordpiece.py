@@ -97,14 +97,15 @@ def counted(docs: DataFrame, name: str = VOCABULARY) -> DataFrame:
         for batch in K.slices(batches):
             words = K.Words(*K.flat(batch.column(1)))
             raw = words.data.tobytes()
-            some, first, back = np.unique(words.hash, return_index=True, return_inverse=True)
+            _, first, back = np.unique(words.hash, return_index=True, return_inverse=True)
             if len(known) > 500_000:
                 known.clear()
-            sizes = np.zeros(len(some), np.int64)
-            for i, (h, at) in enumerate(zip(some.tolist(), first.tolist(), strict=True)):
-                if h not in known:
-                    known[h] = own.length(raw[words.start[at] : words.end[at]])
-                sizes[i] = known[h]
+            sizes = np.zeros(len(first), np.int64)
+            for i, (a, b) in enumerate(zip(words.start[first].tolist(), words.end[first].tolist(), strict=True)):
+                n = known.get(raw[a:b])
+                if n is None:
+                    n = known[raw[a:b]] = own.length(raw[a:b])
+                sizes[i] = n
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(words.counts, pa.int64()), pa.array(K.per_row(sizes[back], words.first, words.last), pa.int64())], names=["doc_id", "n_words", "n_tokens"])
 
     return keyed(docs).mapInArrow(count, "doc_id long, n_words long, n_tokens long")
