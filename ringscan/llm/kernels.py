@@ -129,9 +129,17 @@ class Words:
 
 
 def hash_spans(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64-bit hashes of disjoint ascending non-empty byte spans."""
-    if not len(start):
-        return np.zeros(0, np.uint64)
+    """64-bit hashes of disjoint ascending non-empty byte spans, SLICE_BYTES of them at a time: a very long text takes no more room."""
+    out = np.empty(len(start), np.uint64)
+    ends, at = np.cumsum(end - start), 0
+    while at < len(start):
+        upto = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + SLICE_BYTES, "right")))
+        out[at:upto] = _hashed(data, start[at:upto], end[at:upto])
+        at = upto
+    return out
+
+
+def _hashed(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     size = end - start
     total = int(size.sum())
     heads = np.zeros(len(size), np.int64)
