@@ -27,27 +27,25 @@ class WaveletMatrix:
             bit = (symbols >> shift) & 1
             self.levels.append((shift, Bits(bit.astype(np.uint8)), self.n - int(bit.sum())))
             symbols = np.concatenate([symbols[bit == 0], symbols[bit == 1]])
-        self.first: dict[int, int] = {}
 
-    def rank(self, symbol: np.ndarray, at: np.ndarray, base: np.ndarray) -> np.ndarray:
-        """How often each symbol stands before each place; base: start(symbol)."""
-        return self._down(symbol, at) - base
-
-    def _down(self, symbol: np.ndarray, at: np.ndarray) -> np.ndarray:
+    def down(self, symbol: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Where each symbol's places before ``at`` end on the last level: they begin at start(symbol)."""
         for shift, bits, zeros in self.levels:
             ones = bits.rank(at)
             at = np.where((symbol >> shift) & 1, zeros + ones, at - ones)
         return at
 
     def start(self, symbol: np.ndarray) -> np.ndarray:
-        return self._down(symbol, np.zeros(len(symbol), np.int64))
+        return self.down(symbol, np.zeros(len(symbol), np.int64))
 
 
 def _ranks(first: np.ndarray, second: np.ndarray) -> np.ndarray:
-    """Dense ranks of pairs."""
-    order = np.lexsort((second, first))
+    """Dense ranks of pairs of ranks (below 2**31, so that a pair is one number)."""
+    pair = first * (int(second.max(initial=0)) + 1) + second
+    order = np.argsort(pair)
+    pair = pair[order]
     new = np.ones(len(first), np.int64)
-    new[1:] = (first[order][1:] != first[order][:-1]) | (second[order][1:] != second[order][:-1])
+    new[1:] = pair[1:] != pair[:-1]
     out = np.empty(len(first), np.int64)
     out[order] = np.cumsum(new)
     return out
@@ -65,7 +63,8 @@ class FMIndex:
             by *= 2
         order = np.argsort(rank[by], kind="stable")
         self.bwt = WaveletMatrix(text[order - 1])
-        self.count = np.concatenate([[0], np.cumsum(np.bincount(text))])
+        # suffixes with smaller first symbols, less where the symbol begins on the last level: the same for all steps
+        self.offset = np.concatenate([[0], np.cumsum(np.bincount(text))[:-1]]) - self.bwt.start(np.arange(int(text.max(initial=0)) + 1))
         self.weight = np.concatenate([[0], np.cumsum(weight[order])])
         # the suffixes that share depth - 1 symbols with each: what a match shrinks to when its last symbol goes
         short, done, have = depth - 1, 0, None
@@ -80,9 +79,8 @@ class FMIndex:
 
     def extend(self, low: np.ndarray, high: np.ndarray, symbol: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Backward search step: the suffixes that start with symbol and go on in [low, high)."""
-        base = self.bwt.start(symbol)
-        c = self.count[symbol]
-        return c + self.bwt.rank(symbol, low, base), c + self.bwt.rank(symbol, high, base)
+        both = self.bwt.down(np.concatenate([symbol, symbol]), np.concatenate([low, high])) + np.tile(self.offset[symbol], 2)
+        return both[: len(low)], both[len(low) :]
 
     def window_weights(self, text: np.ndarray, last: np.ndarray, windows: np.ndarray, depth: int) -> list[np.ndarray]:
         """Matching statistics, capped at depth, of streamed segments: for each segment whose last symbol is
