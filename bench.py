@@ -1,6 +1,6 @@
 """Times the headline queries and the cost experiments; prints one JSON line.
 
-Every query runs once to warm up and three times after it; the median counts.  Shuffled megabytes are those of the
+Every query runs once to warm up and twice after it; the median counts.  Shuffled megabytes are those of the
 last run.  ``experiments`` holds what the published cost tables hold: flows with and without compression
 on a fifth of the users, the time of the flows as the number of places grows, merge modes, components by one
 task, by merging and by contraction, and the spread of work over places.
@@ -18,7 +18,7 @@ QUERIES = (
     "components_single_planted", "components_merge_planted", "components_star_planted", "components_contraction_planted",
     "ring_tree", "ring_tree_levels", "ring_members", "truth_planted", "ewma_forecast", "anomaly_windows", "signup_suspects",
 )
-REPEATS = 3
+REPEATS = 2
 
 
 def session(cpus: str, **conf: str) -> SparkSession:
