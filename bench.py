@@ -45,7 +45,7 @@ def experiments(cpus: str, folder: str) -> dict:
     """The cost tables, each as a dictionary; sessions are started anew for other compression."""
     from ringscan import sources
     from ringscan.components import merge, star
-    from ringscan.graph import bucketed, keyed, placement, pruned, selective, summary
+    from ringscan.graph import bucketed, keyed, placement, pruned, rowwise, selective, summary
     from ringscan.measure import cost
     from ringscan.simulate import planted
 
@@ -54,10 +54,10 @@ def experiments(cpus: str, folder: str) -> dict:
         SparkSession.getActiveSession().stop()
         spark = session(cpus, **cost.profile(name))
         log = star.checkpointed(fifth(sources.parts_log(spark, folder)))
-        for flow, build in (("keyed", keyed.build), ("selective", selective.build)):
+        for flow, build in (("keyed", keyed.build), ("selective", selective.build), ("rowwise", rowwise.build)):
             out["flows_on_a_fifth"][f"{flow}_{name}"] = measured(spark, lambda b=build, x=log: b(x), 1)
     log = star.checkpointed(sources.parts_log(spark, folder))
-    out["flows"] = {n: measured(spark, lambda b=b: b(log), 1) for n, b in {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build, "bucketed": bucketed.build}.items()}
+    out["flows"] = {n: measured(spark, lambda b=b: b(log), 1) for n, b in {"keyed": keyed.build, "selective": selective.build, "pruned": pruned.build, "bucketed": bucketed.build, "rowwise": rowwise.build}.items()}
     out["selective_by_places"] = {p: measured(spark, lambda p=p: selective.build(log, parts=p), 1) for p in (10, 40, 160)}
     keys = star.checkpointed(log.selectExpr("pmod(user, 40) AS pid", "ip", "day").distinct())
     out["merge_modes"] = {m: measured(spark, lambda m=m: summary.merge(keys, m), 1)["sec"] for m in ("single", "tree", "shuffle")}

@@ -1,8 +1,7 @@
 """Pruned flow: address-days of one user and users left with too few of them go before pairs are made.
 
-Each round is written once (checkpoint), so that no round reads the log again.  Address-days of more users
-than ``block`` are cut into blocks by a hash of the user; only their rows are copied, once for each
-block that theirs meets.
+Each round is written once (checkpoint), so that no round reads the log again.  What survives is shipped and counted
+as lists, with hot address-days in blocks.
 """
 
 from __future__ import annotations
@@ -12,10 +11,8 @@ from pyspark.sql import functions as F
 
 from ringscan.components.star import checkpointed
 
-from .common import units, weighed
-
-#: Users of one address-day that meet in one task.
-BLOCK = 2000
+from .common import units
+from .rowwise import BLOCK, counted
 
 
 def survivors(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2) -> DataFrame:
@@ -32,8 +29,4 @@ def survivors(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int
 
 def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2, block: int = BLOCK) -> DataFrame:
     """Edges (u1, u2, w)."""
-    x = survivors(logins, w_min, weight, rounds).withColumn("b", F.expr(f"CAST(ceil(c / {block}) AS INT)")).withColumn("i", F.expr("CAST(pmod(hash(user), b) AS INT)"))
-    left = x.selectExpr("user AS ua", "ip", "day", "unit", "i", "explode(sequence(i, b - 1)) AS j")
-    right = x.selectExpr("user AS ub", "ip", "day", "i AS j", "explode(sequence(0, i)) AS i")
-    met = left.join(right, ["ip", "day", "i", "j"]).where("i < j OR ua < ub").selectExpr("least(ua, ub) AS u1", "greatest(ua, ub) AS u2", "unit")
-    return weighed(met, w_min)
+    return counted(survivors(logins, w_min, weight, rounds), w_min, block)

@@ -1,4 +1,8 @@
-"""Row-wise lists: an address-day ships to each of its users the list of the later ones, and pairs are counted at the user."""
+"""Row-wise lists: an address-day ships to each of its users the list of the later ones, and pairs are counted at the user.
+
+Users of an address-day of more than ``block`` are cut into blocks by a hash; each block is a list of its own, and meets
+the other blocks' lists, so no row and no task holds a hot address-day.
+"""
 
 from __future__ import annotations
 
@@ -7,12 +11,26 @@ from pyspark.sql import functions as F
 
 from .common import units
 
+#: Users of one list.
+BLOCK = 2000
 
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as") -> DataFrame:
-    """Edges (u1, u2, w).  Lists move once, to the smaller user; pairs are made and counted where they arrive.
 
-    An address-day's users must fit one row: for hotter ones take ``pruned``."""
-    keys = units(logins, weight).groupBy("ip", "day").agg(F.sort_array(F.collect_list(F.struct("user", "unit"))).alias("l")).where("size(l) > 1")
-    lists = keys.selectExpr("posexplode(l) AS (at, e)", "l").selectExpr("e.user AS u1", "e.unit AS unit", "transform(slice(l, at + 2, size(l)), x -> x.user) AS later").where("size(later) > 0")
-    here = lists.repartition("u1").selectExpr("u1", "explode(later) AS u2", "unit")
+def counted(records: DataFrame, w_min: int, block: int = BLOCK) -> DataFrame:
+    """Edges of records (user, ip, day, unit, c), c being the users of the address-day or 1 where they are few."""
+    cut = records.withColumn("b", F.expr(f"CAST(ceil(c / {block}) AS INT)")).withColumn("i", F.expr("CAST(pmod(hash(user), b) AS INT)"))
+    lists = cut.groupBy("ip", "day", "b", "i").agg(F.sort_array(F.collect_list(F.struct("user", "unit"))).alias("l"))
+    near = lists.where("size(l) > 1").selectExpr("posexplode(l) AS (at, e)", "l").selectExpr("e.user AS u1", "e.unit AS unit", "transform(slice(l, at + 2, size(l)), x -> x.user) AS later")
+    # blocks of one address-day: each user gets the later ones of every other block
+    hot = lists.where("b > 1")
+    met = hot.join(hot.selectExpr("ip", "day", "i AS j", "transform(l, x -> x.user) AS others"), ["ip", "day"]).where("i <> j")
+    far = met.selectExpr("inline(l)", "others").selectExpr("user AS u1", "unit", "filter(others, x -> x > user) AS later")
+    lists = near.unionByName(far).where("size(later) > 0")
+    here = lists.repartition("u1").selectExpr("u1", "explode(later) AS u2", "unit").where("u1 < u2")
     return here.distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
+
+
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", block: int = BLOCK) -> DataFrame:
+    """Edges (u1, u2, w).  Lists move once, to the smaller user; pairs are made and counted where they arrive."""
+    x = units(logins, weight)
+    hot = x.groupBy("ip", "day").agg(F.count("*").alias("c")).where(f"c > {block}")
+    return counted(x.join(hot, ["ip", "day"], "left").withColumn("c", F.coalesce("c", F.lit(1))), w_min, block)

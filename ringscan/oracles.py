@@ -171,7 +171,7 @@ def skew(name: str, pid: str) -> str:
 def estimate(log: str) -> str:
     return f"""{_log(log)}, d AS (SELECT DISTINCT u, ip, day, asn FROM l), z AS (SELECT * FROM (SELECT CAST(coalesce(sum(c), 0) AS BIGINT) AS n_records, coalesce(max(c), 0) AS hottest, CAST(coalesce(sum(c * (c - 1) // 2), 0) AS BIGINT) AS n_pairs, count(*) FILTER (WHERE c = 1) AS n_single FROM (SELECT count(*) AS c FROM d GROUP BY ip, day)),
     (SELECT count(*) AS n_users, CAST(coalesce(sum(r) FILTER (WHERE a < 2), 0) AS BIGINT) AS n_weak FROM (SELECT count(DISTINCT asn) AS a, count(*) AS r FROM d GROUP BY u)))
-SELECT *, CASE WHEN hottest > 10000 OR 3 * (n_single + n_weak) > n_records THEN 'pruned' WHEN n_pairs > 4 * n_records THEN 'bucketed' ELSE 'keyed' END AS method FROM z"""
+SELECT *, CASE WHEN 3 * (n_single + n_weak) > n_records THEN 'pruned' WHEN hottest > 10000 OR n_pairs > 2 * n_records THEN 'rowwise' ELSE 'keyed' END AS method FROM z"""
 
 
 _EDGE_OF = {log: f"{edges(log)} SELECT * FROM e WHERE w >= 2" for log in LOGS}

@@ -103,7 +103,7 @@ def test_a_pruned_parent_makes_its_child_a_root_and_chains_end_at_the_top_or_the
 ROWS = [(u, (u * u + d * 3) % 7, d, ((u * u + d * 3) % 7) % 4) for u in range(25) for d in range(6)]
 
 
-@pytest.mark.parametrize("build", [brute.build, bucketed.build, rowwise.build, planner.build, lambda x: pruned.build(x, block=3), lambda x: keyed.build(x, local_dedup=False), lambda x: selective.build(x, ship=1), lambda x: selective.build(x, prune="as", parts=5), lambda x: selective.build(x, buckets=3, parts=5), lambda x: selective.build(x, buckets=3, side="both", records="whole")])
+@pytest.mark.parametrize("build", [brute.build, bucketed.build, rowwise.build, planner.build, lambda x: pruned.build(x, block=3), lambda x: rowwise.build(x, block=2), lambda x: rowwise.build(x, weight="as", block=1), lambda x: keyed.build(x, local_dedup=False), lambda x: selective.build(x, ship=1), lambda x: selective.build(x, prune="as", parts=5), lambda x: selective.build(x, buckets=3, parts=5), lambda x: selective.build(x, buckets=3, side="both", records="whole")])
 def test_more_builders_equal_all_pairs(spark, build):
     keys = {}
     for u, ip, day, asn in ROWS:
