@@ -1,4 +1,10 @@
-"""A corpus pipeline over documents: each stage reads all that its predecessor kept."""
+"""A corpus pipeline over documents: each stage reads all that its predecessor kept.
+
+Rows are known by their id and text.  Null and empty texts and null ids pass every filter as rows without words do
+(of repeated rows near-dedup keeps one), and end as pieces that hold the end id alone; an empty table gives no pieces; other
+columns of the table don't take part.  No SQL expresses the toxicity scores and the token ids: ``tests/llm/test_pipeline.py``
+compares the stages with plain Python versions instead.
+"""
 
 from __future__ import annotations
 
