@@ -33,6 +33,8 @@ SHINGLE, PERMUTATIONS, ROWS = 5, 64, 4
 SPARE = 1 << 62
 #: Rounds in which one pivot of each bucket meets the bucket, before what is left is met by its rarest shingles.
 ROUNDS = 2
+#: Sizes of one class differ by less than this factor.
+SIZE_STEP = 1.05
 _MULT = (K.mix(np.arange(1, PERMUTATIONS + 1, dtype=np.uint64)) | np.uint64(1)).tolist()
 
 
@@ -116,8 +118,12 @@ def _prefix_pairs(rest: DataFrame, sets: DataFrame) -> DataFrame:
     rare = rest.join(own, "cls").selectExpr("cls", "n", "comp", "n - size(l) AS only", f"posexplode(slice(l, 1, {room})) AS (at, e)")
     # what leaves no room even for the smallest set under its shingle meets none of them
     mixed = _mixed(written(rare.selectExpr("e.sh AS sh", "cls", "n", "comp", "n - only - at AS after"), "prefix"), "sh").where("7 * after >= 3 * (n + low)")
-    stray = mixed.where("comp <> main").selectExpr("sh", "cls AS x", "n AS nx", "comp AS cx", "after AS ax")
-    return stray.join(mixed, "sh").where("cx <> comp AND 7 * least(after, ax) >= 3 * (n + nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
+    # a pair shares 3 / 7 of both sizes' sum after its first shingle: that bounds the partner's size, and strays ask only classes of such sizes
+    size_class = lambda n, margin: f"CAST(floor(ln({n}) / ln({SIZE_STEP}D) {margin}) AS INT)"
+    classes = f"sequence({size_class('0.75D * n', '- 1E-9')}, {size_class('greatest(0.75D * n, 7D * after / 3D - n)', '+ 1E-9')})"
+    stray = mixed.where("comp <> main AND 7 * after >= 3 * n + 2.25D * n").selectExpr("sh", "cls AS x", "n AS nx", "comp AS cx", "after AS ax", f"explode({classes}) AS k")
+    own = mixed.selectExpr("sh", "cls", "n", "comp", "after", f"{size_class('n', '')} AS k")
+    return stray.join(own, ["sh", "k"]).where("cx <> comp AND 7 * least(after, ax) >= 3 * (n + nx)").selectExpr("least(x, cls) AS u1", "greatest(x, cls) AS u2").distinct()
 
 
 def _classes(signed: DataFrame) -> DataFrame:
