@@ -17,7 +17,7 @@ from .rowwise import BLOCK, counted
 
 def survivors(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2) -> DataFrame:
     """The records (user, ip, day, unit, c) that can still make an edge; c counts the users of the address-day."""
-    x = units(logins, weight)
+    x = units(logins, weight) if w_min > 1 else checkpointed(units(logins, weight))
     for i in range(rounds + 1):
         shared = x.groupBy("ip", "day").agg(F.count("*").alias("c")).where("c > 1")
         x = x.join(shared, ["ip", "day"])
