@@ -8,8 +8,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def gnp(spark: SparkSession, n: int, p: float, seed: int = 1) -> DataFrame:
-    """(u1, u2): each vertex draws the gaps to its larger neighbours (geometric), so that no pair without an edge is made."""
+def gnp(spark: SparkSession, n: int, p: float, seed: int = 1, vertices: DataFrame | None = None) -> DataFrame:
+    """(u1, u2): each vertex draws the gaps to its larger neighbours (geometric), so that no pair without an edge is made.
+
+    Vertices are the numbers below n, or the places (one column) of a table's rows."""
 
     def skip(batches) -> Iterator:
         import numpy as np
@@ -30,7 +32,7 @@ def gnp(spark: SparkSession, n: int, p: float, seed: int = 1) -> DataFrame:
             if a:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a), pa.int64()), pa.array(np.concatenate(b), pa.int64())], names=["u1", "u2"])
 
-    return spark.range(n).mapInArrow(skip, "u1 long, u2 long")
+    return (spark.range(n) if vertices is None else vertices).mapInArrow(skip, "u1 long, u2 long")
 
 
 def regime(edges: DataFrame, n: int) -> DataFrame:
