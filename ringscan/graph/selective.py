@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ringscan.components.star import checkpointed
 
-from .common import units, weighed
+from . import blocks
+from .common import units
 
 
 def summaries(x: DataFrame, buckets: int | None = None) -> DataFrame:
@@ -22,18 +25,19 @@ def _bucket(buckets: int):
 
 
 def _chosen(x: DataFrame, w_min: int, side: str, records: str, prune: str, buckets: int | None = None) -> DataFrame:
-    s = summaries(x, buckets).withColumnRenamed("pid", "dest")
+    """Records with the list of places (dests) that they go to."""
+    s = summaries(x, buckets)
     own, key = (x.select("*", _bucket(buckets)), ["bucket"]) if buckets else (x, ["ip", "day"])
     rule = {"both": "pid <> dest", "upper": "dest < pid", "parity": "(dest < pid) = ((pid + dest) % 2 = 0) AND dest <> pid"}[side]
-    match = own.join(s, key).where(rule)
-    if w_min <= 1:
-        users = match.select("user", "dest").distinct()
-    else:
-        count = {"keys": F.count("*"), "as": F.countDistinct("unit")}[prune]
-        users = match.groupBy("user", "dest").agg(count.alias("c")).where(f"c >= {w_min}").select("user", "dest")
+    holders = s.groupBy(*key).agg(F.collect_list("pid").alias("dests"))
+    match = own.join(holders, key).withColumn("dests", F.expr(f"filter(dests, dest -> {rule})")).where("size(dests) > 0").drop("bucket")
+    match = match.repartition("user")  # what follows stays with the user
+    count = F.count("*") if prune == "keys" or w_min <= 1 else F.countDistinct("unit")
+    by = match.selectExpr("user", "unit", "explode(dests) AS dest").groupBy("user", "dest").agg(count.alias("c")).where(f"c >= {w_min}")
+    users = by.groupBy("user").agg(F.collect_list("dest").alias("wanted"))
     if records == "whole":
-        return x.join(users, "user")
-    return match if w_min <= 1 else match.join(users, ["user", "dest"], "left_semi")
+        return x.join(users.withColumnRenamed("wanted", "dests"), "user")
+    return match.join(users, "user").withColumn("dests", F.expr("array_intersect(dests, wanted)")).drop("wanted").where("size(dests) > 0")
 
 
 def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "as", side: str = "parity", records: str = "matching", prune: str = "keys", buckets: int | None = None) -> DataFrame:
@@ -44,17 +48,27 @@ def shipped(logins: DataFrame, parts: int = 240, w_min: int = 2, weight: str = "
     shared ``keys``, or (tighter) by w_min units (``as``) among them; w_min 1 chooses by any shared key.  With ``buckets`` the
     summaries are bitmaps: they take less room, and ship some records too many, never too few."""
     x = units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)"))
-    return _chosen(x, w_min, side, records, prune, buckets)
+    return _chosen(x, w_min, side, records, prune, buckets).selectExpr("*", "explode(dests) AS dest").drop("dests")
 
 
 def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40, side: str = "parity", records: str = "matching", prune: str = "keys", ship: int | None = None, buckets: int | None = None) -> DataFrame:
-    """Edges (u1, u2, w): remote records and the place's own meet on (place, address-day).
-
-    ``ship`` is the threshold of the selection where it isn't w_min (1: every user that shares anything)."""
-    x = checkpointed(units(logins, weight).withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
-    remote = _chosen(x, w_min if ship is None else ship, side, records, prune, buckets).select("user", "ip", "day", "unit", "dest")
-    own = x.selectExpr("user AS v", "ip", "day", "pid AS dest")
-    # one meeting of shipped and own records with the place's own
-    here = remote.selectExpr("*", "true AS far").unionByName(x.selectExpr("user", "ip", "day", "unit", "pid AS dest", "false AS far"))
-    met = here.join(own, ["dest", "ip", "day"]).where("far OR user < v").selectExpr("least(user, v) AS u1", "greatest(user, v) AS u2", "unit")
-    return weighed(met, w_min)
+    """Edges (u1, u2, w): remote records and the place's own meet on (place, address-day), as lists, and are counted there.
+
+    ``ship`` is the threshold of the selection where it isn't w_min (1: every user that shares anything).  All records
+    that two users share are at one place, so no pair moves."""
+    x = checkpointed(units(logins, weight).where("day IS NOT NULL").withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
+    least_ship = w_min if ship is None else ship
+    once = side == "both" and least_ship <= w_min  # an edge's users are shipped both ways: the larger one's place tells it
+    unit = blocks.shipped_unit(x)
+    n = x.agg(F.count("*").alias("n"), F.min("user").alias("least"), F.max("user").alias("most")).first()
+    if not n["n"]:
+        return x.selectExpr("user AS u1", "user AS u2", "1L AS w").limit(0)
+    # a place's shipped users are dealt to so many tasks, each with all of the place's own
+    tasks = math.ceil(n["n"] / blocks.RECORDS)
+    kind = "INT" if n["most"] - n["least"] < 1 << 31 else "BIGINT"
+    who, at = f"CAST(user - {n['least']}L AS {kind}) AS user", f"CAST(pid * {tasks} + pmod(hash(user), {tasks}) AS INT)"
+    far = _chosen(x, least_ship, side, records, prune, buckets).selectExpr("user", "ip", "day", "unit", "explode(dests) AS pid")
+    lists = lambda df, place, s: df.selectExpr("ip", "day", *unit, f"{place} AS place", who).groupBy("place", "ip", "day", *unit).agg(F.collect_list("user").alias("users")).withColumn("side", F.lit(s))
+    sent = lists(far, at, 0).unionByName(lists(x, at, 3)).unionByName(lists(x, f"explode(transform(sequence(0, {tasks - 1}), t -> CAST(pid * {tasks} + t AS INT)))", 1))
+    met = sent.repartitionById(parts * tasks, "place").mapInArrow(blocks.places(w_min, int(n["least"]), both_ways=not once), blocks.EDGES)
+    return met if once or side != "both" else met.distinct()

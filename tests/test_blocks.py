@@ -2,7 +2,7 @@ import random
 
 import pytest
 
-from ringscan.graph import blocks, keyed, pruned, rowwise
+from ringscan.graph import blocks, keyed, pruned, rowwise, selective
 
 LOGIN = "user long, ip long, day long, asn long"
 
@@ -56,3 +56,15 @@ def test_a_hot_log_moves_no_list_for_each_user(spark):
     log = hot_log(spark)
     plan = rowwise.build(log)._jdf.queryExecution().toString()
     assert "MapInArrow" in plan and "explode(later" not in plan
+
+
+@pytest.mark.parametrize("how", [{}, {"side": "both", "records": "whole"}, {"side": "both", "ship": 3}, {"side": "upper"}, {"ship": 1}, {"prune": "as"}, {"buckets": 64}, {"weight": "ipday"}])
+def test_places_count_their_edges_and_no_pair_moves(spark, how, monkeypatch):
+    log = hot_log(spark, 60).where("asn < 9")
+    w_min = max(2, how.get("ship", 2))
+    want = sorted(map(tuple, keyed.build(log, w_min, how.get("weight", "as")).collect()))
+    monkeypatch.setattr(blocks, "RECORDS", 150)  # several tasks a place
+    got = selective.build(log, w_min, parts=4, **how)
+    assert sorted(map(tuple, got.collect())) == want and want
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.index("MapInArrow") < plan.index("Aggregate") if how.get("side") != "both" else "MapInArrow" in plan
