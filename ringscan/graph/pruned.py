@@ -27,6 +27,6 @@ def survivors(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int
         x = checkpointed(x.drop("c").join(wide, "user", "left_semi")) if w_min > 1 else x.drop("c")
 
 
-def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2, block: int = BLOCK) -> DataFrame:
-    """Edges (u1, u2, w)."""
-    return counted(survivors(logins, w_min, weight, rounds), w_min, block)
+def build(logins: DataFrame, w_min: int = 2, weight: str = "as", rounds: int = 2, block: int = BLOCK, tell: str = "edges") -> DataFrame:
+    """Edges (u1, u2, w), or what is told of them (``blocks.TOLD``)."""
+    return counted(survivors(logins, w_min, weight, rounds), w_min, block, tell)
