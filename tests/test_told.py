@@ -23,3 +23,13 @@ def test_places_tell_degrees(spark, monkeypatch, pairs, builder):
 def test_a_log_of_few_pairs_tells_the_same(spark):
     log = hot_log(spark).where("ip >= 100")
     assert rows(rowwise.build(log, 1, tell="degrees")) == rows(stats.degrees(keyed.build(log, 1)))
+
+
+def test_months_send_no_edges(spark, monkeypatch):
+    from ringscan.catalog import QUERIES
+
+    monkeypatch.setattr(rowwise, "HOT", 0)
+    got = QUERIES["month_overlap"](spark, "/root/testdata/sf0.001")
+    assert "MapInArrow" in (plan := got._jdf.queryExecution().toString()) and "explode(array(u1" not in plan
+    monkeypatch.setattr(rowwise, "HOT", 10**9)
+    assert rows(got) == rows(QUERIES["month_overlap"](spark, "/root/testdata/sf0.001"))
