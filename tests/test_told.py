@@ -33,3 +33,16 @@ def test_months_send_no_edges(spark, monkeypatch):
     assert "MapInArrow" in (plan := got._jdf.queryExecution().toString()) and "explode(array(u1" not in plan
     monkeypatch.setattr(rowwise, "HOT", 10**9)
     assert rows(got) == rows(QUERIES["month_overlap"](spark, "/root/testdata/sf0.001"))
+
+
+@pytest.mark.parametrize("most", [10**8, 20_000])
+def test_a_table_function_counts_places(spark, monkeypatch, most):
+    from ringscan.sql import register
+
+    monkeypatch.setattr(blocks, "PAIRS", most)
+    log = hot_log(spark).where("asn < 9")
+    for w_min in (1, 3):
+        got = register.edges(log, w_min)
+        assert rows(got) == rows(keyed.build(log, w_min))
+        assert "ring_edges" in got._jdf.queryExecution().toString().lower() or "RingEdges" in got._jdf.queryExecution().toString()
+    assert rows(register.edges(log.where("user IS NULL"))) == []
