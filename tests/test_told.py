@@ -46,3 +46,14 @@ def test_a_table_function_counts_places(spark, monkeypatch, most):
         assert rows(got) == rows(keyed.build(log, w_min))
         assert "ring_edges" in got._jdf.queryExecution().toString().lower() or "RingEdges" in got._jdf.queryExecution().toString()
     assert rows(register.edges(log.where("user IS NULL"))) == []
+
+
+@pytest.mark.parametrize("most", [10**8, 20_000])
+def test_places_tell_weights(spark, monkeypatch, most):
+    monkeypatch.setattr(blocks, "PAIRS", most)
+    log = hot_log(spark).where("asn < 9")
+    named = log.selectExpr("user", "concat('a', ip) AS ip", "day", "concat('n', asn) AS asn")
+    want = rows(stats.weight_distribution(keyed.build(log, 1)))
+    for x in (log, named):
+        got = rowwise.build(x, 1, tell="weights")
+        assert rows(got) == want and "u1" not in got._jdf.queryExecution().toString()
