@@ -57,3 +57,19 @@ def test_places_tell_weights(spark, monkeypatch, most):
     for x in (log, named):
         got = rowwise.build(x, 1, tell="weights")
         assert rows(got) == want and "u1" not in got._jdf.queryExecution().toString()
+
+
+@pytest.mark.parametrize(("most", "gather", "levels"), [(10**8, 10**6, 24), (20_000, 500, 24), (20_000, 500, 1)])
+def test_places_tell_forests(spark, monkeypatch, most, gather, levels):
+    """A place drops what its own heavier edges join already; the forest of all is the same."""
+    from ringscan.components import forest, local
+
+    monkeypatch.setattr(blocks, "PAIRS", most)
+    log = hot_log(spark).where("asn < 9")
+    every = pruned.build(log)
+    want = rows(forest.max_spanning(every))
+    monkeypatch.setattr(local, "GATHER", gather)
+    monkeypatch.setattr(blocks, "LEVELS", levels)
+    few = pruned.build(log, tell="forest")
+    assert rows(forest.max_spanning(few)) == want
+    assert set(rows(few)) <= set(rows(every)) and few.count() < every.count()
