@@ -68,3 +68,26 @@ def test_places_count_their_edges_and_no_pair_moves(spark, how, monkeypatch):
     assert sorted(map(tuple, got.collect())) == want and want
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert plan.index("MapInArrow") < plan.index("Aggregate") if how.get("side") != "both" else "MapInArrow" in plan
+
+
+@pytest.mark.parametrize("sent", [200_000, 0])  # summaries to every task, or joined by their address-day
+@pytest.mark.parametrize("how", [{"prune": "as"}, {"side": "both", "records": "whole"}, {"side": "upper"}, {"buckets": 64, "ship": 1}])
+def test_selection_deals_records_in_parts_and_explodes_none(spark, how, sent, monkeypatch):
+    log = hot_log(spark, 40).where("asn < 9").union(spark.createDataFrame([(u, 900 + i, 1, a) for u in (1, 2) for i, a in enumerate((None, 3))], LOGIN))
+    want = sorted(map(tuple, keyed.build(log).collect()))
+    monkeypatch.setattr(selective, "SENT", sent)
+    monkeypatch.setattr(selective, "DEALT", 30)
+    monkeypatch.setattr(blocks, "RECORDS", 150)
+    got = selective.build(log, parts=4, **how)
+    assert sorted(map(tuple, got.collect())) == want and (1, 2, 2) in want  # a network that is not known is one, too
+    assert "explode" not in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_a_user_of_many_records_is_dealt_at_once(spark, monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(selective, "DEALT", 4)
+    users = [1, 2, 2] + [3] * 11 + [4, 5, 5, 6]
+    got = [t["user"].to_pylist() for t in selective._by_users(pa.table({"user": users}).to_batches(max_chunksize=2))]
+    assert sum(got, []) == users and len(got) > 1
+    assert not any(set(a) & set(b) for i, a in enumerate(got) for b in got[:i])
