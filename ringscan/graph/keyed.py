@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ringscan.components.star import checkpointed
+
+from . import blocks, moving
 from .common import units, weighed
 
 
@@ -18,11 +21,15 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", local_dedup: bo
     """Edges (u1, u2, w).  A unit that two address-days share counts once, so the count is over distinct units.
 
     With ``local_dedup`` a task drops its own repeated pairs of one unit before they move (a partial aggregate by pair
-    and unit, counted after a second move); without, every pair moves, once."""
-    made = pairs(logins, weight)
+    and unit, counted after a second move); without, every pair moves, once, and users that are numbers move packed."""
     if local_dedup:
-        return made.distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
-    return weighed(made, w_min)
+        return pairs(logins, weight).distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
+    if dict(logins.dtypes)["user"] in ("tinyint", "smallint", "int", "bigint"):
+        x = checkpointed(units(logins, weight))  # read twice
+        n = blocks.totals(x.join(x.groupBy("ip", "day").agg(F.count("*").alias("c")).where("c > 1"), ["ip", "day"]))
+        if n["n"]:
+            return moving.build(x, w_min, n)
+    return weighed(pairs(logins, weight), w_min)
 
 
 def dedup_gain(logins: DataFrame, weight: str = "as") -> DataFrame:

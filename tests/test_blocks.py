@@ -2,7 +2,7 @@ import random
 
 import pytest
 
-from ringscan.graph import blocks, keyed, pruned, rowwise, selective
+from ringscan.graph import blocks, common, keyed, moving, pruned, rowwise, selective
 
 LOGIN = "user long, ip long, day long, asn long"
 
@@ -91,3 +91,34 @@ def test_a_user_of_many_records_is_dealt_at_once(spark, monkeypatch):
     got = [t["user"].to_pylist() for t in selective._by_users(pa.table({"user": users}).to_batches(max_chunksize=2))]
     assert sum(got, []) == users and len(got) > 1
     assert not any(set(a) & set(b) for i, a in enumerate(got) for b in got[:i])
+
+
+@pytest.mark.parametrize(("weight", "w_min"), [("as", 2), ("ip", 1), ("ipday", 3)])
+def test_the_keyed_flow_moves_every_pair_packed(spark, weight, w_min, monkeypatch):
+    log = hot_log(spark, 80).union(spark.createDataFrame([(u, 900 + i, 1, a) for u in (1, 2) for i, a in enumerate((None, 3))], LOGIN))
+    want = sorted(map(tuple, keyed.build(log, w_min, weight).collect()))
+    for moved, paired, packed in ((10**8, 1 << 19, 1 << 22), (2_000, 100, 50)):  # one place and message a task, and many
+        monkeypatch.setattr(moving, "MOVED", moved)
+        monkeypatch.setattr(moving, "PAIRED", paired)
+        monkeypatch.setattr(moving, "PACKED", packed)
+        got = keyed.build(log, w_min, weight, local_dedup=False)
+        assert sorted(map(tuple, got.collect())) == want and want
+        assert "MapInArrow" in got._jdf.queryExecution().optimizedPlan().toString()  # before, each pair was a row of a shuffle
+
+
+def test_messages_hold_every_pair_in_less_than_a_byte(spark):
+    import pyarrow as pa
+
+    log = spark.createDataFrame([(7 * u, ip, d, ip % 5) for u in range(400) for ip in range(2) for d in range(3)] + [(7, 1, 1, 8)], LOGIN)
+    x = common.units(log, "as")
+    n = blocks.totals(x.withColumn("c", x["user"] * 0 + 400))
+    made, _, kind = moving.messages(x, n)
+    rows = made.toArrow()
+    got, size = [], 0
+    for p in set(rows["place"].to_pylist()):
+        own = rows.filter(pa.array([q == p for q in rows["place"].to_pylist()]))
+        user, _, m, later = moving.opened(own, kind)
+        got += zip(user.repeat(m).tolist(), later.tolist(), strict=True)
+        size += sum(len(b) for b in own["pairs"].to_pylist())
+    assert sorted(got) == sorted(map(tuple, keyed.pairs(log).select("u1", "u2").collect()))
+    assert size < len(got)
