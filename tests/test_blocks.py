@@ -122,3 +122,19 @@ def test_messages_hold_every_pair_in_less_than_a_byte(spark):
         size += sum(len(b) for b in own["pairs"].to_pylist())
     assert sorted(got) == sorted(map(tuple, keyed.pairs(log).select("u1", "u2").collect()))
     assert size < len(got)
+
+
+def test_a_round_that_drops_nothing_is_the_last(spark, monkeypatch):
+    rounds = []
+    monkeypatch.setattr(pruned, "stored", lambda df: rounds.append(1) or common.stored(df))
+    log = hot_log(spark, 60).where("asn < 9")
+    want = pruned.survivors(log, 2, rounds=2)
+    del rounds[:]
+    got = pruned.survivors(log, 2, rounds=6)
+    assert len(rounds) <= 4 and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
+
+
+def test_stored_rows_come_back(spark):
+    rows = spark.sql("SELECT id AS user, IF(id = 3, NULL, CONCAT('a', id)) AS ip, DATE'2024-01-05' AS day, STRUCT(id AS ip, IF(id = 2, NULL, DATE'2024-01-06') AS day) AS unit FROM range(9)")
+    assert sorted(map(str, common.stored(rows).collect())) == sorted(map(str, rows.collect()))
+    assert common.stored(rows.where("user < 0")).count() == 0
