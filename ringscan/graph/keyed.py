@@ -5,10 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ringscan.components.star import checkpointed
-
 from . import blocks, moving
-from .common import units, weighed
+from .common import stored, units, weighed
 
 
 def pairs(logins: DataFrame, weight: str = "as") -> DataFrame:
@@ -25,7 +23,7 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", local_dedup: bo
     if local_dedup:
         return pairs(logins, weight).distinct().groupBy("u1", "u2").agg(F.count("*").alias("w")).where(f"w >= {w_min}")
     if dict(logins.dtypes)["user"] in ("tinyint", "smallint", "int", "bigint"):
-        x = checkpointed(units(logins, weight))  # read twice
+        x = stored(units(logins, weight))  # read twice
         n = blocks.totals(x.join(x.groupBy("ip", "day").agg(F.count("*").alias("c")).where("c > 1"), ["ip", "day"]))
         if n["n"]:
             return moving.build(x, w_min, n)

@@ -1,6 +1,7 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from ringscan.graph import blocks, common, keyed, moving, pruned, rowwise, selective
 
@@ -134,7 +135,31 @@ def test_a_round_that_drops_nothing_is_the_last(spark, monkeypatch):
     assert len(rounds) <= 4 and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
 
 
+@pytest.mark.parametrize("build", [rowwise.build, pruned.build, lambda x: keyed.build(x, local_dedup=False)])
+def test_records_are_kept_in_few_bytes(spark, build):
+    from pathlib import Path
+
+    log = spark.range(40_000).selectExpr("id % 20000 AS user", "id % 7 + 50 * (id div 20000) AS ip", "DATE'2024-01-05' AS day", "id % 7 AS asn").where("user % 10 < 3")
+    common.stored(log.limit(1))  # sets the folder
+    top = Path(spark.sparkContext.getCheckpointDir().removeprefix("file:"))
+    size = lambda: sum(p.stat().st_size for p in top.rglob("part-*"))
+    before = size()
+    build(log)
+    assert size() - before < 40 * 12_000  # one copy of the records took 56 bytes each as rows
+
+
 def test_stored_rows_come_back(spark):
     rows = spark.sql("SELECT id AS user, IF(id = 3, NULL, CONCAT('a', id)) AS ip, DATE'2024-01-05' AS day, STRUCT(id AS ip, IF(id = 2, NULL, DATE'2024-01-06') AS day) AS unit FROM range(9)")
     assert sorted(map(str, common.stored(rows).collect())) == sorted(map(str, rows.collect()))
     assert common.stored(rows.where("user < 0")).count() == 0
+
+
+def test_lists_go_only_where_their_address_day_has_users_to_meet(spark):
+    log = spark.createDataFrame([(u, u // 2, 1, 1) for u in range(400)] + [(5, 2, 1, 2), (9, 900, 1, 1)], LOGIN)  # two users an address-day, one with two networks, and one alone
+    x = common.units(log, "as").withColumn("c", F.lit(2))
+    lists, _ = blocks.sent(x, blocks.totals(x), ranges=8)
+    assert lists.count() <= 2 * 200 + 1  # every list went to eight places before
+    far = spark.createDataFrame([(u % 400, 7 + u % 3, u % 5, u % 4) for u in range(0, 4000, 7)], LOGIN).union(log)
+    x = common.units(far, "as").withColumn("c", F.lit(2))
+    got = blocks.build(x, 1, blocks.totals(x), ranges=8)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, keyed.build(far, 1).collect()))
