@@ -11,10 +11,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ringscan.components.star import checkpointed
-
 from . import blocks
-from .common import units
+from .common import stored, units
 
 #: Records dealt at once, and address-days of the places' summaries up to which every task gets them whole.
 DEALT, SENT = 1 << 19, 200_000
@@ -160,7 +158,7 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40
 
     ``ship`` is the threshold of the selection where it isn't w_min (1: every user that shares anything).  All records
     that two users share are at one place, so no pair moves."""
-    x = checkpointed(units(logins, weight).where("day IS NOT NULL").withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
+    x = stored(units(logins, weight).where("day IS NOT NULL").withColumn("pid", F.expr(f"CAST(pmod(user, {parts}) AS BIGINT)")))  # read several times
     least_ship = w_min if ship is None else ship
     once = side == "both" and least_ship <= w_min  # an edge's users are shipped both ways: the larger one's place tells it
     n = x.count()
@@ -170,7 +168,7 @@ def build(logins: DataFrame, w_min: int = 2, weight: str = "as", parts: int = 40
     tasks = math.ceil(n / blocks.RECORDS)
     key, whole = ["ip", "day", *blocks.shipped_unit(x)], records == "whole"
     own, by = (x.withColumn("bucket", _bucket(buckets)), ["bucket"]) if buckets else (x, ["ip", "day"])
-    of_places = checkpointed(own.groupBy("pid", *by).agg(F.count("*").alias("c")))
+    of_places = stored(own.groupBy("pid", *by).agg(F.count("*").alias("c")))
     held = of_places.groupBy(*by).agg(F.sum("c").alias("c"), F.expr("array_join(transform(collect_list(pid), p -> CAST(p AS STRING)), ',')").alias("dests"))
     held = (held if whole else held.where("c > 1")).drop("c")  # what one record alone has makes no pair
     own = own.select("user", *key, *(by if buckets else []))

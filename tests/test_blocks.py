@@ -135,7 +135,7 @@ def test_a_round_that_drops_nothing_is_the_last(spark, monkeypatch):
     assert len(rounds) <= 4 and sorted(map(str, got.collect())) == sorted(map(str, want.collect()))
 
 
-@pytest.mark.parametrize("build", [rowwise.build, pruned.build, lambda x: keyed.build(x, local_dedup=False)])
+@pytest.mark.parametrize("build", [rowwise.build, pruned.build, selective.build, lambda x: keyed.build(x, local_dedup=False)])
 def test_records_are_kept_in_few_bytes(spark, build):
     from pathlib import Path
 
