@@ -65,7 +65,7 @@ def mail_means(emails: DataFrame) -> DataFrame:
 
 def scores(tree: DataFrame, emails: DataFrame, per_day: float = 3) -> DataFrame:
     """(level, comp, parent, size, s1): s1 is the share of a node's users with a mean of more than that many mails a day."""
-    return tree.join(mail_means(emails), "user", "left").groupBy("level", "comp", "parent", "size").agg(F.round(F.avg(F.when(F.col("m") > per_day, 1.0).otherwise(0.0)), 6).alias("s1"))
+    return tree.join(mail_means(emails).hint("merge"), "user", "left").groupBy("level", "comp", "parent", "size").agg(F.round(F.avg(F.when(F.col("m") > per_day, 1.0).otherwise(0.0)), 6).alias("s1"))
 
 
 def prune(nodes: DataFrame, s: float = S) -> DataFrame:
@@ -150,13 +150,18 @@ def detect(logins: DataFrame, emails: DataFrame, m: int = M, s: float = S, build
     return {"edges": edges, "tree": tree, "nodes": nodes, "rings": members(tree, grouped(prune(nodes, s)))}
 
 
+def _mailed(members: DataFrame, emails: DataFrame) -> DataFrame:
+    """The mails of members.  They are merged: Spark takes mails exploded from a table for as small as that table, and would broadcast them."""
+    return members.join(emails.hint("merge"), "user")
+
+
 def _masses(counts: DataFrame) -> DataFrame:
     return counts.selectExpr("ring", "bin", "round(n / sum(n) OVER (PARTITION BY ring), 6) AS mass")
 
 
 def emails_per_day(members: DataFrame, emails: DataFrame, grain: str = "user_day") -> DataFrame:
     """h1: mass of each number of mails a day (of user-days with mails, or of users by the floor of their mean) of each ring."""
-    a_day = members.join(emails, "user").groupBy("ring", "user", "day").agg(F.sum("n").alias("n"))
+    a_day = _mailed(members, emails).groupBy("ring", "user", "day").agg(F.sum("n").alias("n"))
     if grain == "user_day":
         b = a_day.selectExpr("ring", "CAST(n AS BIGINT) AS bin")
     else:
@@ -167,7 +172,7 @@ def emails_per_day(members: DataFrame, emails: DataFrame, grain: str = "user_day
 def histogram(members: DataFrame, emails: DataFrame, width: int = 500, scale: str = "linear") -> DataFrame:
     """h2: mass of each email-size bin of each ring; on the log scale a bin is a power of two."""
     bin_ = f"CAST(floor(size / {width}) AS BIGINT)" if scale == "linear" else "CAST(floor(log2(greatest(size, 1))) AS BIGINT)"
-    return _masses(members.join(emails, "user").groupBy("ring", F.expr(bin_).alias("bin")).agg(F.sum("n").alias("n")))
+    return _masses(_mailed(members, emails).groupBy("ring", F.expr(bin_).alias("bin")).agg(F.sum("n").alias("n")))
 
 
 def peakness(h2: DataFrame, band: int = 1, mode: str = "mode_band", min_lift: float = 3.0) -> DataFrame:
